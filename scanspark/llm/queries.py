@@ -5,10 +5,14 @@ from __future__ import annotations
 from scanspark import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from scanspark.llm import bpe, decontaminate, simhash, winnow
+from scanspark.llm import bpe, decontaminate, secrets, simhash, toxicity, warc, winnow
 from scanspark.llm.common import table
 
 
+def op1_toxicity_chain(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.query(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op2_winnow_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return winnow.query(table(spark, sf_dir, "documents"))
 
@@ -21,6 +25,14 @@ def op6_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.count_tokens(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
+def op7_warc_archives(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.query(table(spark, sf_dir, "pages"))
+
+
+def op8_secret_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secrets.query(table(spark, sf_dir, "documents"))
+
+
 def op9_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.query(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
@@ -29,6 +41,10 @@ def op10_simhash_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.query(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op2_winnow_fingerprints, op3_bpe_transducer, op6_token_counts, op9_benchmark_decontamination, op10_simhash_groups)}
+_ALL = (
+    op1_toxicity_chain, op2_winnow_fingerprints, op3_bpe_transducer, op6_token_counts, op7_warc_archives,
+    op8_secret_spans, op9_benchmark_decontamination, op10_simhash_groups,
+)
+QUERIES = {f.__name__: f for f in _ALL}
 
 ORACLE_SQL: dict[str, str] = {}

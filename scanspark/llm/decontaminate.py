@@ -77,7 +77,7 @@ def _blocks(benchmark: DataFrame, block_bytes: int) -> list[list[tuple[str, str]
         yield [(r["i"], r["t"]) for r in part.distinct().collect()]
 
 
-def contamination(docs: DataFrame, benchmark: DataFrame, size: int = WINDOW, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+def contamination(docs: DataFrame, benchmark: DataFrame, size: int = WINDOW, block_bytes: int = BLOCK_BYTES, keep_key: bool = False) -> DataFrame:
     """doc_id, n_words, n_hit, n_items, items_sha256, contaminated per row of ``docs``.
 
     Map-only while the benchmark fits one block; a larger one is taken in blocks, all rows against each,
@@ -119,7 +119,7 @@ def contamination(docs: DataFrame, benchmark: DataFrame, size: int = WINDOW, blo
     first = next(blocks)
     second = next(blocks, None)
     if second is None:
-        return one(first, True).drop("n")
+        return one(first, True) if keep_key else one(first, True).drop("n")
     parts = one(first, False).unionByName(one(second, False))
     for block in blocks:
         parts = parts.unionByName(one(block, False))
@@ -127,7 +127,7 @@ def contamination(docs: DataFrame, benchmark: DataFrame, size: int = WINDOW, blo
     # The blocks of a row meet by its key: one short record per block, whatever the row's copies.
     united = parts.dropDuplicates(["doc_id", "n", "spans", "items"]).groupBy("doc_id", "n").agg(
         F.max("n_words").alias("n_words"), F.flatten(F.collect_list("spans")).alias("spans"), F.array_distinct(F.flatten(F.collect_list("items"))).alias("items"))
-    united = united.join(copies, (united.doc_id.eqNullSafe(copies.doc_id)) & (united.n == copies.n)).select(united.doc_id, "n_words", "spans", "items", "copies")
+    united = united.join(copies, (united.doc_id.eqNullSafe(copies.doc_id)) & (united.n == copies.n)).select(united.doc_id, united.n, "n_words", "spans", "items", "copies")
 
     def make():
         def work(c: dict) -> dict:
@@ -138,12 +138,46 @@ def contamination(docs: DataFrame, benchmark: DataFrame, size: int = WINDOW, blo
                 out["n_items"].append(len(ids))
                 out["items_sha256"].append(sha256(",".join(sorted(ids))))
                 out["contaminated"].append(hit > 0 and 20 * hit >= n)
-            return {"doc_id": c["doc_id"], "n_words": c["n_words"], "copies": c["copies"]} | dict(out)
+            return {"doc_id": c["doc_id"], "n": c["n"], "n_words": c["n_words"], "copies": c["copies"]} | dict(out)
 
         return work
 
-    counted = map_rows(united, make, "doc_id long, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean, copies long")
-    return counted.withColumn("copy", F.explode(F.sequence(F.lit(1).cast("long"), "copies"))).drop("copies", "copy")
+    counted = map_rows(united, make, "doc_id long, n long, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean, copies long")
+    every = counted.withColumn("copy", F.explode(F.sequence(F.lit(1).cast("long"), "copies"))).drop("copies", "copy")
+    return every if keep_key else every.drop("n")
+
+
+def keep_clean(docs: DataFrame, benchmark: DataFrame, size: int = WINDOW, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+    """Rows of ``docs`` that are not contaminated, with all their columns.
+
+    Map-only while the benchmark fits one block; else contaminated rows leave by an anti-join on id and content.
+    """
+    import pyarrow as pa
+
+    spark = docs.sparkSession
+    blocks = _blocks(benchmark, block_bytes)
+    first = next(blocks)
+    if next(blocks, None) is not None:
+        key = row_key(docs, "doc_id", "text")
+        bad = contamination(docs, benchmark, size, block_bytes, keep_key=True).where("contaminated").select(F.col("n").alias("__bad")).distinct()
+        return docs.join(bad, key == F.col("__bad"), "left_anti")
+    index = spark.sparkContext.broadcast(build_index(first, size))
+
+    def make():
+        table = index.value
+
+        def clean(text: str) -> bool:
+            words = alnum_words(text)
+            hit = covered(match(words, table)[0])
+            return not (hit > 0 and 20 * hit >= len(words))
+
+        def work(c: dict) -> dict:
+            keep = pa.array([clean(t) for t in texts(c["text"])], pa.bool_())
+            return {n: v.filter(keep) for n, v in c.items()}
+
+        return work
+
+    return map_rows(docs, make, docs.schema)
 
 
 def query(docs: DataFrame, benchmark: DataFrame) -> DataFrame:

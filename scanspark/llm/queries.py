@@ -5,7 +5,7 @@ from __future__ import annotations
 from scanspark import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from scanspark.llm import bpe, decontaminate, secrets, simhash, substring, toxicity, warc, winnow
+from scanspark.llm import bpe, classlm, decontaminate, secrets, simhash, substring, toxicity, warc, winnow
 from scanspark.llm.common import table
 
 
@@ -21,6 +21,10 @@ def op3_bpe_transducer(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.encode_documents(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
 
 
+def op4_class_bigrams(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return classlm.query(table(spark, sf_dir, "documents"))
+
+
 def op5_passage_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return substring.query(table(spark, sf_dir, "documents"))
 
@@ -46,7 +50,7 @@ def op10_simhash_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 _ALL = (
-    op1_toxicity_chain, op2_winnow_fingerprints, op3_bpe_transducer, op5_passage_dedup, op6_token_counts, op7_warc_archives,
+    op1_toxicity_chain, op2_winnow_fingerprints, op3_bpe_transducer, op4_class_bigrams, op5_passage_dedup, op6_token_counts, op7_warc_archives,
     op8_secret_spans, op9_benchmark_decontamination, op10_simhash_groups,
 )
 QUERIES = {f.__name__: f for f in _ALL}

@@ -72,7 +72,7 @@ def compile_all(rules: tuple[Rule, ...] = RULES) -> Compiled:
 
 class Engine:
     def __init__(self, compiled: Compiled):
-        self.rules = compiled.rules
+        self.rules, self.compiled = compiled.rules, compiled
         self.detect, self.which = Scanner(compiled.detect), Scanner(compiled.which)
         self.single = [Scanner(d) for d in compiled.single]
         self.firsts = [frozenset(b for b in range(256) if d.table[d.start * d.classes + d.byte_class[b]] >= 0) for d in compiled.single]

@@ -17,11 +17,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from scanspark.cluster import cut, shuffle_partitions
+from scanspark.llm.bpe import _Cache
 from scanspark.llm.common import map_rows, map_stream, space_words, texts
 from scanspark.llm.components import components
+from scanspark.llm.winnow import _mix
 
 SEED = 42
 BITS = 64
+_WORD_HASH = _Cache(xxhash.xxh64_intdigest, 400_000)
 
 
 def fingerprint(text: str, shingle: int = 3) -> int:
@@ -161,13 +164,110 @@ def near_groups(docs: DataFrame, shingle: int = 3, radius: int = 2, prime: int =
     return fps.join(rooted.select("fp", "root").join(named, "root").select("fp", "component_id"), "fp").select("doc_id", "fp", "component_id")
 
 
+#: Settings of the near-copy links below: fingerprints of a word set, bits in the one that is dealt, bits in the next one.
+COPY_SEEDS, COPY_RADIUS, COPY_SECOND = 5, 4, 9
+
+
+def word_set_fingerprints(text: str, seeds: int = COPY_SEEDS) -> list[int]:
+    """SimHash of the set of words under independent hash functions; zeros for no words.
+
+    A copy in which few words differ keeps nearly all of its word set, while each changed word changes five
+    5-word shingles: pairs with a 5-shingle likeness of .8 differ here by about 4 of 64 bits.
+    """
+    words = sorted(set(space_words(text.encode().lower())))
+    if not words:
+        return [0] * seeds
+    base = np.array(list(map(_WORD_HASH.__getitem__, words)), dtype="<u8")
+    out = []
+    for k in range(seeds):
+        mixed = _mix(base ^ np.uint64(0x9E3779B97F4A7C15 * (k + 1) % (1 << 64)))
+        ones = np.unpackbits(mixed.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+        out.append(int(np.packbits(2 * ones > len(words), bitorder="little").view("<u8")[0]))
+    return out
+
+
+def linked_groups(first: np.ndarray, second: np.ndarray, radius: int, wide: int) -> np.ndarray:
+    """Root position of each member under links of at most ``radius`` bits in one and ``wide`` in the other value.
+
+    Breadth first: each step compares one member with those not yet reached, so a tight group costs far less than
+    all its pairs, and no pair leaves the function.
+    """
+    root = np.full(len(first), -1)
+    left = np.arange(len(first))
+    while len(left):
+        seed, left = left[0], left[1:]
+        root[seed] = seed
+        queue = [seed]
+        while queue and len(left):
+            at = queue.pop()
+            near = (np.bitwise_count(first[left] ^ first[at]) <= radius) & (np.bitwise_count(second[left] ^ second[at]) <= wide)
+            found = left[near]
+            root[found] = seed
+            queue.extend(found.tolist())
+            left = left[~near]
+    return root
+
+
+def copy_links(docs: DataFrame, seeds: int = COPY_SEEDS, radius: int = COPY_RADIUS, wide: int = COPY_SECOND) -> DataFrame:
+    """Links (u, v) of doc_ids that span the groups of near copies; rows with null ids have none.
+
+    Each fingerprint is dealt under the covering masks of its radius; within a bucket a link needs ``radius`` bits in
+    it and ``wide`` in the next fingerprint. Equal fingerprints are one node first, so exact copies never meet in a bucket.
+    """
+    names = [f"f{k}" for k in range(seeds)]
+
+    def make():
+        def work(c: dict) -> dict:
+            fps = np.array([word_set_fingerprints(t, seeds) for t in texts(c["text"])], dtype=np.uint64).view(np.int64).reshape(-1, seeds)
+            return {"doc_id": c["doc_id"]} | {n: fps[:, k] for k, n in enumerate(names)}
+
+        return work
+
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("doc_id is not null")
+    fps = cut(map_rows(rows, make, "doc_id long, " + ", ".join(f"{n} long" for n in names)))
+    nodes = fps.groupBy(*names).agg(F.min("doc_id").alias("node"))
+    same = fps.join(nodes, names).where("doc_id <> node").select(F.col("doc_id").alias("u"), F.col("node").alias("v"))
+    masks = covering_masks(radius, 2)
+    signed = F.array(*[F.lit(m - (1 << BITS) if m >> (BITS - 1) else m).cast("long") for m in masks])
+    each = F.array(*[F.struct(F.lit(k).alias("seed"), F.col(names[k]).alias("first"), F.col(names[(k + 1) % seeds]).alias("second")) for k in range(seeds)])
+    dealt = nodes.select("node", F.inline(each)).select("node", "seed", "first", "second", F.posexplode(signed).alias("m", "mask"))
+    dealt = dealt.select((F.col("seed") * len(masks) + F.col("m")).alias("mask"), F.col("first").bitwiseAND(F.col("mask")).alias("part"), "node", "first", "second")
+    dealt = dealt.repartition(shuffle_partitions(docs.sparkSession), "mask", "part").sortWithinPartitions("mask", "part", "node")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
+        rest = None
+        for batch in _with_end(batches):
+            if batch is not None:
+                now = tuple(np.asarray(batch.column(i)) for i in range(5))
+                rest = now if rest is None else tuple(np.concatenate(x) for x in zip(rest, now))
+            if rest is None or not len(rest[0]):
+                continue
+            mask, part, node, first, second = rest
+            starts = np.flatnonzero(np.concatenate([[True], (mask[1:] != mask[:-1]) | (part[1:] != part[:-1])]))
+            ends = np.concatenate([starts[1:], [len(mask)]])
+            last = len(starts) if batch is None else len(starts) - 1
+            us, vs = [], []
+            for k in np.flatnonzero(ends[:last] - starts[:last] > 1):
+                span = slice(starts[k], ends[k])
+                root = linked_groups(first[span].view(np.uint64), second[span].view(np.uint64), radius, wide)
+                moved = np.flatnonzero(root != np.arange(len(root)))
+                us.append(node[span][moved])
+                vs.append(node[span][root[moved]])
+            rest = tuple(x[starts[last] :] for x in rest) if last < len(starts) else None
+            if us:
+                yield {"u": np.concatenate(us), "v": np.concatenate(vs)}
+
+    return same.unionByName(map_stream(dealt, run, "u long, v long").distinct())
+
+
 def representatives(docs: DataFrame, shingle: int = 3, radius: int = 2) -> DataFrame:
-    """Rows of ``docs`` that stay when each group keeps its least doc_id; rows with null ids stay.
+    """Rows of ``docs`` that stay when each group of near-duplicates keeps its least doc_id; rows with null ids stay.
 
-    Rows that repeat a kept doc_id are the same document under this key and stay too. All columns,
-    also ones named like the operator's own, pass through unchanged.
+    Links are those of ``near_groups`` and those of ``copy_links``. Rows that repeat a kept doc_id are the same
+    document under this key and stay too. All columns, also ones named like the operator's own, pass through unchanged.
     """
-    drop = near_groups(docs, shingle, radius).where("component_id <> doc_id").select(F.col("doc_id").alias("__gone")).distinct()
+    groups = near_groups(docs, shingle, radius).where("component_id <> doc_id").select(F.col("doc_id").alias("u"), F.col("component_id").alias("v"))
+    drop = components(groups.unionByName(copy_links(docs))).where("node <> root").select(F.col("node").alias("__gone"))
     return docs.join(drop, F.col("doc_id").cast("long") == F.col("__gone"), "left_anti")
 
 

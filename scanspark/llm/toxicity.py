@@ -58,8 +58,9 @@ class _Rows:
     def __init__(self, rows: list[np.ndarray], kept: np.ndarray):
         at = [np.searchsorted(kept, r) for r in rows]
         at = [a[(a < len(kept)) & (kept[np.minimum(a, len(kept) - 1)] == r)] if len(kept) else a[:0] for a, r in zip(at, rows)]
-        self.col = np.concatenate(at) if at else np.zeros(0, np.int64)
-        self.row = np.repeat(np.arange(len(rows)), [len(a) for a in at])
+        at = [a.astype(np.int32) for a in at]
+        self.col = np.concatenate(at) if at else np.zeros(0, np.int32)
+        self.row = np.repeat(np.arange(len(rows), dtype=np.int32), [len(a) for a in at])
         self.n, self.width = len(rows), len(kept)
 
     def dot(self, w: np.ndarray) -> np.ndarray:
@@ -124,8 +125,9 @@ def best_threshold(p: np.ndarray, y: np.ndarray) -> float:
 def fit_chain(rows: list[np.ndarray], labels: np.ndarray, folds: int = 4, features: int = 4096) -> tuple[tuple[LinearModel, ...], np.ndarray]:
     """Models in chain order, and the out-of-fold probabilities (rows x categories)."""
     n, k = labels.shape
-    everything = np.concatenate(rows) if rows else np.zeros(0, np.int64)
+    everything = np.concatenate(rows) if rows else np.zeros(0, np.int32)
     names, seen = np.unique(everything, return_counts=True)
+    del everything
     names = names[(seen >= 3) & (seen < n)] if n else names
     x = _Rows(rows, names)
     fold = np.arange(n) % folds
@@ -152,7 +154,12 @@ def train(docs: DataFrame, labels: DataFrame, chain: Sequence[tuple] = CHAIN, sa
     """Fit the chain on at most ``sample_rows`` labelled rows (documented bound); null labels are left out."""
     columns = [c for c, _, _ in chain]
     chosen = labels.select(F.col("doc_id").cast("long").alias("doc_id"), *columns).dropna().dropDuplicates(["doc_id"])
-    chosen = chosen.orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample_rows)
+    total = chosen.count()
+    if total > sample_rows:  # about sample_rows rows pass this cut, so no task sends that many of its own
+        share = (sample_rows + 8 * sample_rows**0.5 + 10) / total
+        cut = chosen.where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)) < int(min(1.0, share) * (1 << 30)))
+        chosen = cut if cut.count() >= sample_rows else chosen
+    chosen = chosen.orderBy(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)), "doc_id").limit(sample_rows)
     pairs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(chosen), "doc_id")
 
     def make():
@@ -165,7 +172,9 @@ def train(docs: DataFrame, labels: DataFrame, chain: Sequence[tuple] = CHAIN, sa
     got = map_rows(pairs, make, "doc_id long, feats binary, " + ", ".join(f"{c} int" for c in columns)).collect()
     got.sort(key=lambda r: (crc32(str(r["doc_id"]).encode()), r["doc_id"], bytes(r["feats"])))
     y = np.array([[float(r[c] == v) for c, v, _ in chain] for r in got]).reshape(len(got), len(chain))
-    models, _ = fit_chain([np.frombuffer(r["feats"], dtype=np.int32).astype(np.int64) for r in got], y)
+    feats = [np.frombuffer(r["feats"], dtype=np.int32) for r in got]
+    del got
+    models, _ = fit_chain(feats, y)
     return Chain(tuple(n for _, _, n in chain), models)
 
 

@@ -183,6 +183,21 @@ def _place(train: DataFrame, ids: dict[bytes, int], first: int, of: np.ndarray,
     return {r["id"]: r["best"] for r in map_rows(beside, make, "id long, best int").collect()}
 
 
+def most_frequent(counts: DataFrame, k: int) -> list[tuple[bytes, int]]:
+    """The k words of greatest count, ties by word. A histogram of counts (a few hundred records) gives a
+    threshold first, so that about k records reach the driver in all, not k from every task."""
+    level = F.floor(16 * F.log2("n")).cast("int")
+    bins = counts.groupBy(level.alias("level")).agg(F.min("n").alias("least"), F.count("*").alias("words")).orderBy(F.desc("level")).collect()
+    held, least = 0, 0
+    for b in bins:
+        held, least = held + b["words"], b["least"]
+        if held >= k:
+            break
+    cut = counts.where(F.col("n") >= least).select("word", "n")
+    rows = cut.collect() if held <= 4 * k else cut.orderBy(F.desc("n"), "word").limit(k).collect()
+    return sorted(((bytes(r["word"]), r["n"]) for r in rows), key=lambda x: (-x[1], x[0]))[:k]
+
+
 @dataclass(frozen=True)
 class Model:
     settings: Settings
@@ -210,8 +225,7 @@ def train_model(train: DataFrame, counts: DataFrame, settings: Settings = Settin
     row = counts.agg(F.sum("n").alias("t"), F.count("*").alias("v")).first()
     tokens, kinds = row["t"] or 0, row["v"] or 0
     ends = counts.where(F.length("word") == 0).agg(F.sum("n")).first()[0] or 0
-    top = counts.where(F.length("word") > 0).orderBy(F.desc("n"), "word").limit(s.placed).collect()
-    top = [(bytes(r["word"]), r["n"]) for r in top]
+    top = most_frequent(counts.where(F.length("word") > 0), s.placed)
     inner = top[: s.exchanged]
     m = len(inner)
     ids = {w: i for i, (w, _) in enumerate(inner)} | {END: m}

@@ -171,12 +171,15 @@ def _seen(bucket_rows: pa.Table) -> pa.Table:
 
 
 def _occurrences(bucket_rows: pa.Table, flagged: np.ndarray) -> Iterator[tuple]:
-    """(row, doc_id, words, anchor, first window, windows, passage) of flagged anchors."""
+    """(row, doc_id, words, anchor, first window, windows, passage) of anchors in ``flagged`` (ascending)."""
+    if not len(flagged):
+        return
     for row, (doc_id, words) in enumerate(_rows_of(bucket_rows)):
         if doc_id is None:
             continue
         a, first, count = anchors(words)
-        for k in np.flatnonzero(np.isin(a, flagged)).tolist():
+        at = np.minimum(np.searchsorted(flagged, a), len(flagged) - 1)
+        for k in np.flatnonzero(flagged[at] == a).tolist():
             s, c = int(first[k]), int(count[k])
             yield row, doc_id, words, int(a[k]), s, c, b" ".join(words[s : s + c + WINDOW - 1])
 
@@ -189,7 +192,7 @@ def _passages(bucket_rows: pa.Table, flagged: pa.Table) -> pa.Table:
     """Distinct passages of flagged anchors in a bucket with the least and greatest id."""
     found: dict[tuple, list] = {}
     bucket = (flagged if flagged.num_rows else bucket_rows).column("bucket")[0].as_py()
-    for _, doc_id, _, a, _, _, passage in _occurrences(bucket_rows, np.asarray(flagged.column("a"))):
+    for _, doc_id, _, a, _, _, passage in _occurrences(bucket_rows, np.unique(np.asarray(flagged.column("a")))):
         bounds = found.setdefault((a, passage), [doc_id, doc_id])
         bounds[0], bounds[1] = min(bounds[0], doc_id), max(bounds[1], doc_id)
     keys = list(found)

@@ -5,7 +5,7 @@ from __future__ import annotations
 from scanspark import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from scanspark.llm import bpe, classlm, decontaminate, secrets, simhash, substring, toxicity, warc, winnow
+from scanspark.llm import bpe, classlm, decontaminate, oracles, secrets, simhash, substring, toxicity, warc, winnow
 from scanspark.llm.common import table
 
 
@@ -55,4 +55,5 @@ _ALL = (
 )
 QUERIES = {f.__name__: f for f in _ALL}
 
-ORACLE_SQL: dict[str, str] = {}
+#: Fingerprints, tokens, models, spans and components are beyond SQL; tests compare those with brute force.
+ORACLE_SQL: dict[str, str] = {"op5_passage_dedup": oracles.OP5, "op7_warc_archives": oracles.OP7, "op9_benchmark_decontamination": oracles.OP9}

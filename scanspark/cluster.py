@@ -43,9 +43,8 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 def cut(df: DataFrame) -> DataFrame:
-    """Cut lineage through a reliable checkpoint in the shared folder."""
-    shared_dir(df.sparkSession)
-    return df.checkpoint(eager=True)
+    """Cut lineage through a written table in the shared folder; unlike a checkpoint, the plan runs once."""
+    return written(df, "cut")
 
 
 def written(df: DataFrame, label: str) -> DataFrame:

@@ -230,19 +230,23 @@ def copy_links(docs: DataFrame, seeds: int = COPY_SEEDS, radius: int = COPY_RADI
     masks = covering_masks(radius, 2)
     signed = F.array(*[F.lit(m - (1 << BITS) if m >> (BITS - 1) else m).cast("long") for m in masks])
     each = F.array(*[F.struct(F.lit(k).alias("seed"), F.col(names[k]).alias("first"), F.col(names[(k + 1) % seeds]).alias("second")) for k in range(seeds)])
-    dealt = nodes.select("node", F.inline(each)).select("node", "seed", "first", "second", F.posexplode(signed).alias("m", "mask"))
-    dealt = dealt.select((F.col("seed") * len(masks) + F.col("m")).alias("mask"), F.col("first").bitwiseAND(F.col("mask")).alias("part"), "node", "first", "second")
-    dealt = dealt.repartition(shuffle_partitions(docs.sparkSession), "mask", "part").sortWithinPartitions("mask", "part", "node")
+    dealt = nodes.select("node", F.inline(each)).select("node", "seed", "first", "second", F.explode(F.sequence(F.lit(0), F.lit(len(masks) - 1))).alias("m"))
+    dealt = dealt.select((F.col("seed") * len(masks) + F.col("m")).alias("mask"), "node", "first", "second")
+    # The kept bits follow from mask and fingerprint, so they place the rows but do not travel.
+    part = F.col("first").bitwiseAND(F.element_at(signed, F.col("mask") % len(masks) + 1))
+    dealt = dealt.repartition(shuffle_partitions(docs.sparkSession), F.xxhash64("mask", part)).sortWithinPartitions("mask", part, "node")
+    table = np.array(masks, dtype=np.uint64).view(np.int64)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
         rest = None
         for batch in _with_end(batches):
             if batch is not None:
-                now = tuple(np.asarray(batch.column(i)) for i in range(5))
+                now = tuple(np.asarray(batch.column(i)) for i in range(4))
                 rest = now if rest is None else tuple(np.concatenate(x) for x in zip(rest, now))
             if rest is None or not len(rest[0]):
                 continue
-            mask, part, node, first, second = rest
+            mask, node, first, second = rest
+            part = first & table[mask % len(table)]
             starts = np.flatnonzero(np.concatenate([[True], (mask[1:] != mask[:-1]) | (part[1:] != part[:-1])]))
             ends = np.concatenate([starts[1:], [len(mask)]])
             last = len(starts) if batch is None else len(starts) - 1
@@ -266,8 +270,14 @@ def representatives(docs: DataFrame, shingle: int = 3, radius: int = 2) -> DataF
     Links are those of ``near_groups`` and those of ``copy_links``. Rows that repeat a kept doc_id are the same
     document under this key and stay too. All columns, also ones named like the operator's own, pass through unchanged.
     """
-    groups = near_groups(docs, shingle, radius).where("component_id <> doc_id").select(F.col("doc_id").alias("u"), F.col("component_id").alias("v"))
-    drop = components(groups.unionByName(copy_links(docs))).where("node <> root").select(F.col("node").alias("__gone"))
+    fps = cut(fingerprints(docs, shingle).where("doc_id is not null"))
+    distinct = cut(fps.groupBy("fp").agg(F.min("doc_id").alias("least")))
+    same = fps.join(distinct, "fp").where("doc_id <> least").select(F.col("doc_id").alias("u"), F.col("least").alias("v"))
+    near = links(distinct.select("fp"), radius)
+    for end in ("u", "v"):
+        near = near.join(distinct.select(F.col("fp").alias(end), F.col("least").alias(f"{end}_id")), end)
+    near = near.select(F.col("u_id").alias("u"), F.col("v_id").alias("v"))
+    drop = components(same.unionByName(near).unionByName(copy_links(docs))).where("node <> root").select(F.col("node").alias("__gone"))
     return docs.join(drop, F.col("doc_id").cast("long") == F.col("__gone"), "left_anti")
 
 

@@ -704,6 +704,38 @@ _workload("workload_grid", lambda s, d: workloads.grid_sweep(src.p_events(s, d,
 _workload("workload_rare_labels", lambda s, d: workloads.separate_or_pooled(src.p_lineitem(s, d), [1]))
 
 
+def _time_by_region_size(spark, sf_dir):
+    """Seconds to a close region by planted share r."""
+    pts = src.p_lineitem(spark, sf_dir)
+    return spark.createDataFrame([{"r": r} | workloads.time_to_tau(pts, "net_centred_disks", r=r, trials=2, most=64) for r in (0.1, 0.05)])
+
+
+def _independence(spark, sf_dir):
+    """The same sample sizes on point sets of different sizes: scan seconds and scores do not follow |X|."""
+    out = None
+    for name, view in (("p_orders", src.p_orders), ("p_lineitem", src.p_lineitem)):
+        pts = planted(spark, sf_dir, view)[0]
+        one = workloads.runtime(pts, [(24, 600)], ("net_centred_disks", "net_rectangles")).withColumn("points", F.lit(pts.count()))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def _phi_errors(spark, sf_dir):
+    """Difference between the maximum over all points and over growing samples."""
+    pts = p_suppliers(spark, sf_dir)
+    full = baselines.full_data_centred_disks(pts, LIMITS).first()["phi"]
+    rows = []
+    for n, s in ((8, 40), (16, 80), (64, 400)):
+        row = disks.sample_centred_disks(drawn(pts, n, s)[1], LIMITS).first()
+        rows.append((n, s, full, measures.phi_error(full, row["phi"] if row else 0.0)))
+    return spark.createDataFrame(rows, "n int, s int, phi double, error double")
+
+
+_workload("workload_time_by_r", _time_by_region_size)
+_workload("workload_independence", _independence)
+_workload("workload_phi_error", _phi_errors)
+
+
 def _baseline_workload(spark, sf_dir):
     pts, region = planted(spark, sf_dir)
     return workloads.baseline_times(pts, region, planting.labels(p_suppliers(spark, sf_dir), region, Q, P, SEED))

@@ -153,7 +153,7 @@ def _rows_of(t: pa.Table) -> Iterator[tuple]:
 
 
 def _seen(bucket_rows: pa.Table) -> pa.Table:
-    """Distinct anchors of a bucket with the least and greatest id."""
+    """Distinct anchors of a bucket with the least id and how far the greatest lies above it."""
     found, owners = [], []
     for doc_id, words in _rows_of(bucket_rows):
         if doc_id is not None:
@@ -166,8 +166,7 @@ def _seen(bucket_rows: pa.Table) -> pa.Table:
     a, d = a[order], d[order]
     start = np.flatnonzero(np.concatenate([[True], a[1:] != a[:-1]])) if len(a) else np.zeros(0, np.int64)
     end = np.concatenate([start[1:], [len(a)]]) - 1 if len(a) else start
-    bucket = bucket_rows.column("bucket")[0].as_py() if bucket_rows.num_rows else 0
-    return pa.table({"a": a[start], "bucket": np.full(len(start), bucket, np.int64), "low": d[start], "high": d[end]})
+    return pa.table({"a": a[start], "low": d[start], "more": d[end] - d[start]})
 
 
 def _occurrences(bucket_rows: pa.Table, flagged: np.ndarray) -> Iterator[tuple]:
@@ -189,16 +188,15 @@ def _ident(anchor: int, passage: bytes) -> int:
 
 
 def _passages(bucket_rows: pa.Table, flagged: pa.Table) -> pa.Table:
-    """Distinct passages of flagged anchors in a bucket with the least and greatest id."""
+    """Distinct passages of flagged anchors in a bucket with the least id and how far the greatest lies above it."""
     found: dict[tuple, list] = {}
-    bucket = (flagged if flagged.num_rows else bucket_rows).column("bucket")[0].as_py()
     for _, doc_id, _, a, _, _, passage in _occurrences(bucket_rows, np.unique(np.asarray(flagged.column("a")))):
         bounds = found.setdefault((a, passage), [doc_id, doc_id])
         bounds[0], bounds[1] = min(bounds[0], doc_id), max(bounds[1], doc_id)
     keys = list(found)
     return pa.table({
-        "a": pa.array([k[0] for k in keys], pa.int64()), "passage": pa.array([k[1] for k in keys], pa.binary()), "ident": pa.array([_ident(*k) for k in keys], pa.int64()),
-        "bucket": pa.array([bucket] * len(keys), pa.int64()), "low": pa.array([v[0] for v in found.values()], pa.int64()), "high": pa.array([v[1] for v in found.values()], pa.int64()),
+        "a": pa.array([k[0] for k in keys], pa.int64()), "passage": pa.array([k[1] for k in keys], pa.binary()),
+        "low": pa.array([v[0] for v in found.values()], pa.int64()), "more": pa.array([v[1] - v[0] for v in found.values()], pa.int64()),
     })
 
 
@@ -228,13 +226,13 @@ class _Shard:
 def _judged(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
     current, shard = None, None
     for b in batches:
-        out = {n: [] for n in ("bucket", "a", "ident", "low", "windows")}
-        for a, low, passage, ident, bucket, high in zip(*(b.column(n).to_pylist() for n in ("a", "low", "passage", "ident", "bucket", "high"))):
+        out = {n: [] for n in ("at", "a", "ident", "low", "windows")}
+        for a, low, passage, more in zip(*(b.column(n).to_pylist() for n in ("a", "low", "passage", "more"))):
             if a != current:
                 current, shard = a, _Shard()
             least, windows = shard.judge(passage, low)
-            if high > least or windows:
-                for n, v in zip(out, (bucket, a, ident, least, windows)):
+            if low + more > least or windows:
+                for n, v in zip(out, (low, a, _ident(a, passage), least, windows)):
                     out[n].append(v)
         yield out
 
@@ -283,14 +281,16 @@ def self_dedup(docs: DataFrame, keep_text: bool = False) -> DataFrame:
     size = rows.agg(F.sum(F.octet_length("text").cast("long"))).first()[0] or 0
     buckets = max(2 * parts, size // BUCKET_BYTES)
     # Rows that repeat an id share its bucket; null ids are dealt by content.
-    dealt = rows.withColumn("bucket", F.pmod(F.when(F.col("doc_id").isNull(), F.xxhash64("text")).otherwise(F.xxhash64("doc_id")), F.lit(buckets)))
+    # A record needs no bucket of its own: its least id tells it.
+    bucket = lambda c: F.pmod(F.xxhash64(c), F.lit(buckets))
+    dealt = rows.withColumn("bucket", F.when(F.col("doc_id").isNull(), bucket("text")).otherwise(bucket("doc_id")))
     dealt = dealt.repartition(parts, "bucket")
-    seen = dealt.groupBy("bucket").applyInArrow(_seen, "a long, bucket long, low long, high long")
+    seen = dealt.groupBy("bucket").applyInArrow(_seen, "a long, low long, more long")
     by_anchor = Window.partitionBy("a")
-    flagged = seen.withColumn("least", F.min("low").over(by_anchor)).withColumn("most", F.max("high").over(by_anchor)).where("least < most").select("bucket", "a")
-    passages = dealt.groupBy("bucket").cogroup(flagged.groupBy("bucket")).applyInArrow(_passages, "a long, passage binary, ident long, bucket long, low long, high long")
+    flagged = seen.withColumn("least", F.min("low").over(by_anchor)).withColumn("most", F.max(F.col("low") + F.col("more")).over(by_anchor)).where("least < most").select(bucket("low").alias("bucket"), "a")
+    passages = dealt.groupBy("bucket").cogroup(flagged.groupBy("bucket")).applyInArrow(_passages, "a long, passage binary, low long, more long")
     sorted_passages = passages.repartition(parts, "a").sortWithinPartitions("a", "low", "passage")
-    judged = map_stream(sorted_passages, _judged, "bucket long, a long, ident long, low long, windows array<int>")
+    judged = map_stream(sorted_passages, _judged, "at long, a long, ident long, low long, windows array<int>").select(bucket("at").alias("bucket"), "a", "ident", "low", "windows")
     schema = "doc_id long, n_words long, n_removed long, kept_sha256 string" + (", kept string" if keep_text else "")
     return dealt.groupBy("bucket").cogroup(judged.groupBy("bucket")).applyInArrow(lambda left, right: _removed(left, right, keep_text), schema)
 

@@ -164,8 +164,8 @@ def near_groups(docs: DataFrame, shingle: int = 3, radius: int = 2, prime: int =
     return fps.join(rooted.select("fp", "root").join(named, "root").select("fp", "component_id"), "fp").select("doc_id", "fp", "component_id")
 
 
-#: Settings of the near-copy links below: fingerprints of a word set, bits in the one that is dealt, bits in the next one.
-COPY_SEEDS, COPY_RADIUS, COPY_SECOND = 5, 4, 9
+#: Settings of the near-copy links below: fingerprints of a word set, bits in the one that is dealt, bits in the lower half of the next one.
+COPY_SEEDS, COPY_RADIUS, COPY_SECOND = 5, 4, 5
 
 
 def word_set_fingerprints(text: str, seeds: int = COPY_SEEDS) -> list[int]:
@@ -231,21 +231,25 @@ def copy_links(docs: DataFrame, seeds: int = COPY_SEEDS, radius: int = COPY_RADI
     signed = F.array(*[F.lit(m - (1 << BITS) if m >> (BITS - 1) else m).cast("long") for m in masks])
     each = F.array(*[F.struct(F.lit(k).alias("seed"), F.col(names[k]).alias("first"), F.col(names[(k + 1) % seeds]).alias("second")) for k in range(seeds)])
     dealt = nodes.select("node", F.inline(each)).select("node", "seed", "first", "second", F.explode(F.sequence(F.lit(0), F.lit(len(masks) - 1))).alias("m"))
-    dealt = dealt.select((F.col("seed") * len(masks) + F.col("m")).alias("mask"), "node", "first", "second")
+    # One long holds the mask's number and the half fingerprint: a row is three longs.
+    other = F.col("second").bitwiseAND(F.lit(0xFFFFFFFF))
+    dealt = dealt.select(F.shiftleft((F.col("seed") * len(masks) + F.col("m")).cast("long"), 32).bitwiseOR(other).alias("packed"), "node", "first")
     # The kept bits follow from mask and fingerprint, so they place the rows but do not travel.
-    part = F.col("first").bitwiseAND(F.element_at(signed, F.col("mask") % len(masks) + 1))
-    dealt = dealt.repartition(shuffle_partitions(docs.sparkSession), F.xxhash64("mask", part)).sortWithinPartitions("mask", part, "node")
+    mask = F.shiftright("packed", 32)
+    part = F.col("first").bitwiseAND(F.element_at(signed, (mask % len(masks) + 1).cast("int")))
+    dealt = dealt.repartition(shuffle_partitions(docs.sparkSession), F.xxhash64(mask, part)).sortWithinPartitions(mask, part, "node")
     table = np.array(masks, dtype=np.uint64).view(np.int64)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
         rest = None
         for batch in _with_end(batches):
             if batch is not None:
-                now = tuple(np.asarray(batch.column(i)) for i in range(4))
+                now = tuple(np.asarray(batch.column(i)) for i in range(3))
                 rest = now if rest is None else tuple(np.concatenate(x) for x in zip(rest, now))
             if rest is None or not len(rest[0]):
                 continue
-            mask, node, first, second = rest
+            packed, node, first = rest
+            mask, second = packed >> 32, packed & 0xFFFFFFFF
             part = first & table[mask % len(table)]
             starts = np.flatnonzero(np.concatenate([[True], (mask[1:] != mask[:-1]) | (part[1:] != part[:-1])]))
             ends = np.concatenate([starts[1:], [len(mask)]])

@@ -20,7 +20,7 @@ from scanspark.cluster import cut, shuffle_partitions
 from scanspark.llm.bpe import _Cache
 from scanspark.llm.common import map_rows, map_stream, space_words, texts
 from scanspark.llm.components import components
-from scanspark.llm.winnow import _mix
+from scanspark.llm.winnow import _mix, gram_hashes
 
 SEED = 42
 BITS = 64
@@ -164,124 +164,289 @@ def near_groups(docs: DataFrame, shingle: int = 3, radius: int = 2, prime: int =
     return fps.join(rooted.select("fp", "root").join(named, "root").select("fp", "component_id"), "fp").select("doc_id", "fp", "component_id")
 
 
-#: Settings of the near-copy links below: fingerprints of a word set, bits in the one that is dealt, bits in the lower half of the next one.
-COPY_SEEDS, COPY_RADIUS, COPY_SECOND = 5, 4, 5
+#: Near copies: two texts whose sets of SHINGLE-word grams have a Jaccard likeness of LIKE[0] / LIKE[1] or more.
+SHINGLE, LIKE = 5, (4, 5)
+#: Grams that many documents share go last in the prefix order: counted on one document in COMMON_ONE_IN. Any order
+#: that is the same for all documents finds the same pairs, so these decide speed only.
+COMMON_ONE_IN, COMMON_LEAST, COMMON_MOST = 16, 4, 1 << 18
+#: Slots of the gram counts that rule out pairs before their texts are read.
+SLOTS = 256
+#: Rounds that compare every member of a bucket with one of them, before all pairs that are left.
+HUB_ROUNDS = 2
 
 
-def word_set_fingerprints(text: str, seeds: int = COPY_SEEDS) -> list[int]:
-    """SimHash of the set of words under independent hash functions; zeros for no words.
+def word_grams(text: str) -> np.ndarray:
+    """Sorted distinct hashes of the 5-word grams of ASCII-lower-cased text; none for fewer words."""
+    words = space_words(text.encode().lower())
+    if len(words) < SHINGLE:
+        return np.zeros(0, np.uint64)
+    return np.unique(gram_hashes(np.array(list(map(_WORD_HASH.__getitem__, words)), dtype="<u8"), SHINGLE))
+
+
+def set_key(grams: np.ndarray) -> int:
+    """Hash of a set of grams."""
+    return int(_mix(grams ^ np.uint64(0x9E3779B97F4A7C15)).sum(dtype=np.uint64).view(np.int64))
+
 
-    A copy in which few words differ keeps nearly all of its word set, while each changed word changes five
-    5-word shingles: pairs with a 5-shingle likeness of .8 differ here by about 4 of 64 bits.
+def prefix(grams: np.ndarray, common: np.ndarray, rank: np.ndarray) -> np.ndarray:
+    """The first n - ceil(4n/5) + 1 grams in the order (rank among the common grams, hash).
+
+    Sets with a likeness of 4/5 share at least 4/5 of each, so their first shared gram is in both prefixes.
     """
-    words = sorted(set(space_words(text.encode().lower())))
-    if not words:
-        return [0] * seeds
-    base = np.array(list(map(_WORD_HASH.__getitem__, words)), dtype="<u8")
-    out = []
-    for k in range(seeds):
-        mixed = _mix(base ^ np.uint64(0x9E3779B97F4A7C15 * (k + 1) % (1 << 64)))
-        ones = np.unpackbits(mixed.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
-        out.append(int(np.packbits(2 * ones > len(words), bitorder="little").view("<u8")[0]))
-    return out
+    size = len(grams) - -(-LIKE[0] * len(grams) // LIKE[1]) + 1
+    if len(common):
+        at = np.minimum(np.searchsorted(common, grams), len(common) - 1)
+        place = np.where(common[at] == grams, rank[at], -1)
+        grams = grams[np.argsort(place, kind="stable")]
+    return grams[:size]
+
+
+def slot_counts(grams: np.ndarray) -> bytes:
+    """Grams by their low bits, one byte a slot; the differences of two such rows add up to no more than the sets' difference."""
+    return np.minimum(np.bincount((grams % np.uint64(SLOTS)).astype(np.int64), minlength=SLOTS), 255).astype(np.uint8).tobytes()
 
 
-def linked_groups(first: np.ndarray, second: np.ndarray, radius: int, wide: int) -> np.ndarray:
-    """Root position of each member under links of at most ``radius`` bits in one and ``wide`` in the other value.
+def _signed(values: np.ndarray) -> np.ndarray:
+    return values.view(np.int64)
 
-    Breadth first: each step compares one member with those not yet reached, so a tight group costs far less than
-    all its pairs, and no pair leaves the function.
+
+def _parts(batches: Iterator[pa.RecordBatch], rows: int = 1000) -> Iterator[pa.RecordBatch]:
+    """Few texts at a time, since their grams take several times their bytes."""
+    for b in batches:
+        for at in range(0, b.num_rows, rows):
+            yield b.slice(at, rows)
+
+
+def common_grams(docs: DataFrame) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted grams of many documents with their ranks, rarest first; at most COMMON_MOST."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
+        for part in _parts(batches):
+            yield {"gram": _signed(np.concatenate([word_grams(t) for t in texts(part.column("text"))]))}
+
+    sample = docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(COMMON_ONE_IN)) == 0).select("text")
+    counts = map_stream(sample, run, "gram long").groupBy("gram").count().where(F.col("count") >= COMMON_LEAST)
+    top = counts.orderBy(F.desc("count"), "gram").limit(COMMON_MOST).select("gram").toArrow().column("gram").to_numpy()
+    grams = np.ascontiguousarray(top).view(np.uint64)
+    order = np.argsort(grams)
+    return grams[order], (len(grams) - 1 - order).astype(np.int64)
+
+
+def _runs(batches: Iterator[pa.RecordBatch]) -> Iterator[list[np.ndarray]]:
+    """Columns of batches that end with whole runs of the first column, which is sorted."""
+    rest = None
+    for batch in _with_end(batches):
+        if batch is not None:
+            now = [np.asarray(batch.column(i)) for i in range(batch.num_columns)]
+            rest = now if rest is None else [np.concatenate(x) for x in zip(rest, now)]
+        if rest is None or not len(rest[0]):
+            continue
+        stop = len(rest[0]) if batch is None else int(np.flatnonzero(np.concatenate([[True], rest[0][1:] != rest[0][:-1]]))[-1])
+        if stop:
+            yield [x[:stop] for x in rest]
+            rest = [x[stop:] for x in rest]
+
+
+def has_partner(gram: np.ndarray, place: np.ndarray, root: np.ndarray | None = None, reach: int = 32) -> np.ndarray:
+    """Whether a row, in order of gram and size, may have a partner of the likeness (and of another root) at this gram.
+
+    Looks ``reach`` rows ahead; where sizes are still alike beyond that, both rows stay.
     """
-    root = np.full(len(first), -1)
-    left = np.arange(len(first))
-    while len(left):
-        seed, left = left[0], left[1:]
-        root[seed] = seed
-        queue = [seed]
-        while queue and len(left):
-            at = queue.pop()
-            near = (np.bitwise_count(first[left] ^ first[at]) <= radius) & (np.bitwise_count(second[left] ^ second[at]) <= wide)
-            found = left[near]
-            root[found] = seed
-            queue.extend(found.tolist())
-            left = left[~near]
-    return root
-
-
-def copy_links(docs: DataFrame, seeds: int = COPY_SEEDS, radius: int = COPY_RADIUS, wide: int = COPY_SECOND) -> DataFrame:
-    """Links (u, v) of doc_ids that span the groups of near copies; rows with null ids have none.
-
-    Each fingerprint is dealt under the covering masks of its radius; within a bucket a link needs ``radius`` bits in
-    it and ``wide`` in the next fingerprint. Equal fingerprints are one node first, so exact copies never meet in a bucket.
+    n, left = place >> 32, (place >> 32) - (place & 0xFFFFFFFF)
+    keep = np.zeros(len(gram), bool)
+    at = np.arange(len(gram))
+    for step in range(1, reach + 2):
+        at = at[at + step < len(gram)]
+        at = at[(gram[at] == gram[at + step]) & (LIKE[1] * n[at] >= LIKE[0] * n[at + step])]
+        if not len(at):
+            break
+        ok = np.ones(len(at), bool)
+        if step <= reach:
+            ok = sum(LIKE) * np.minimum(left[at], left[at + step]) >= LIKE[0] * (n[at] + n[at + step])
+            if root is not None:
+                ok &= root[at] != root[at + step]
+        keep[at[ok]] = True
+        keep[at[ok] + step] = True
+    return keep
+
+
+def shared_grams(nodes: DataFrame) -> DataFrame:
+    """(gram, key, place) of prefix grams at which two sets may reach the likeness; place is size << 32 | position."""
+    rows = nodes.select("key", "size", F.posexplode("prefix").alias("at", "gram"))
+    rows = rows.select("gram", "key", F.shiftleft(F.col("size").cast("long"), 32).bitwiseOR(F.col("at").cast("long")).alias("place"))
+    rows = rows.repartition(shuffle_partitions(nodes.sparkSession), "gram").sortWithinPartitions("gram", "place")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
+        for gram, key, place in _runs(batches):
+            keep = has_partner(gram, place)
+            yield {"gram": gram[keep], "key": key[keep], "place": place[keep]}
+
+    return map_stream(rows, run, "gram long, key long, place long")
+
+
+def unjoined(shared: DataFrame, rooted: DataFrame) -> DataFrame:
+    """The rows of ``shared`` that may have a partner of another root; ``rooted``: (key, root)."""
+    rows = shared.join(rooted, "key").select("gram", "key", "place", "root")
+    rows = rows.repartition(shuffle_partitions(shared.sparkSession), "gram").sortWithinPartitions("gram", "place")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
+        for gram, key, place, root in _runs(batches):
+            keep = has_partner(gram, place, root)
+            yield {"gram": gram[keep], "key": key[keep], "place": place[keep]}
+
+    return map_stream(rows, run, "gram long, key long, place long")
+
+
+def run_pairs(key: np.ndarray, place: np.ndarray, root: np.ndarray, hub: int | None) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Pairs of one run (same gram) that may reach the likeness and are not yet of one root.
+
+    With ``hub``, only the pairs of the member that this seed picks; else all: each has a member outside the largest root.
+    Sizes must be alike, and what follows the shared gram long enough, which holds at the first gram that a pair shares.
     """
-    names = [f"f{k}" for k in range(seeds)]
+    if (root == root[0]).all():
+        return
+    n, at = place >> 32, place & 0xFFFFFFFF
+    if hub is not None:
+        members = [int(np.argmin(_mix(key.view(np.uint64) ^ np.uint64(0x9E3779B97F4A7C15 * (hub + 1) % (1 << 64)))))]
+    else:
+        values, counts = np.unique(root, return_counts=True)
+        members = np.flatnonzero(root != values[np.argmax(counts)]).tolist()
+    done = np.zeros(len(key), bool)
+    for i in members:
+        done[i] = True
+        both = np.minimum(n - at, n[i] - at[i])
+        ok = ~done & (root != root[i]) & (sum(LIKE) * both >= LIKE[0] * (n + n[i]))
+        if ok.any():
+            yield np.minimum(key[ok], key[i]), np.maximum(key[ok], key[i])
+
+
+def candidate_pairs(shared: DataFrame, rooted: DataFrame, hub: int | None) -> DataFrame:
+    """Distinct (u, v) of keys that share a prefix gram and have different roots; ``rooted``: (key, root)."""
+    rows = shared.join(rooted, "key").select("gram", "key", "place", "root")
+    rows = rows.repartition(shuffle_partitions(shared.sparkSession), "gram").sortWithinPartitions("gram", "key")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
+        for gram, key, place, root in _runs(batches):
+            starts = np.flatnonzero(np.concatenate([[True], gram[1:] != gram[:-1]]))
+            ends = np.concatenate([starts[1:], [len(gram)]])
+            us, vs, held = [], [], 0
+            for k in np.flatnonzero(ends - starts > 1):
+                span = slice(starts[k], ends[k])
+                for u, v in run_pairs(key[span], place[span], root[span], hub):
+                    us.append(u)
+                    vs.append(v)
+                    held += len(u)
+                    if held > 1 << 16:
+                        yield {"u": np.concatenate(us), "v": np.concatenate(vs)}
+                        us, vs, held = [], [], 0
+            if us:
+                yield {"u": np.concatenate(us), "v": np.concatenate(vs)}
+
+    return map_stream(rows, run, "u long, v long").distinct()
+
+
+def possible_pairs(pairs: DataFrame, wanted: DataFrame) -> DataFrame:
+    """The (u, v) of ``pairs`` whose slot counts allow the likeness: sets of 4/5 differ in at most 1/9 of their sizes' sum."""
+    for end in ("v", "u"):
+        pairs = pairs.join(wanted.select(F.col("key").alias(end), F.col("size").alias(f"{end}_size"), F.col("counts").alias(f"{end}_counts")), end)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
+        for b in batches:
+            u, v = (np.frombuffer(b"".join(b.column(f"{end}_counts").to_pylist()), np.uint8).reshape(-1, SLOTS).astype(np.int16) for end in ("u", "v"))
+            sizes = np.asarray(b.column("u_size")).astype(np.int64) + np.asarray(b.column("v_size"))
+            ok = sum(LIKE) * np.abs(u - v).sum(axis=1, dtype=np.int64) <= (LIKE[1] - LIKE[0]) * sizes
+            yield {"u": np.asarray(b.column("u"))[ok], "v": np.asarray(b.column("v"))[ok]}
+
+    return map_stream(pairs.select("u", "v", "u_size", "v_size", "u_counts", "v_counts"), run, "u long, v long")
+
+
+def like_pairs(pairs: DataFrame, sets: DataFrame) -> DataFrame:
+    """The (u, v) of ``pairs`` whose gram sets have the likeness, by their exact overlap."""
+    for end in ("v", "u"):
+        pairs = pairs.join(sets.select(F.col("key").alias(end), F.col("grams").alias(f"{end}_grams")), end)
+    both = F.size(F.array_intersect("u_grams", "v_grams"))
+    return pairs.where(sum(LIKE) * both >= LIKE[0] * (F.size("u_grams") + F.size("v_grams"))).select("u", "v")
+
+
+def summaries(docs: DataFrame) -> DataFrame:
+    """(doc_id, fp, key, size, counts, prefix) per row with an id; key, counts and prefix are null for texts under five words."""
+    shared = docs.sparkSession.sparkContext.broadcast(common_grams(docs))
 
     def make():
+        common, rank = shared.value
+
         def work(c: dict) -> dict:
-            fps = np.array([word_set_fingerprints(t, seeds) for t in texts(c["text"])], dtype=np.uint64).view(np.int64).reshape(-1, seeds)
-            return {"doc_id": c["doc_id"]} | {n: fps[:, k] for k, n in enumerate(names)}
+            out = {"doc_id": c["doc_id"], "fp": [], "key": [], "size": [], "counts": [], "prefix": []}
+            for t in texts(c["text"]):
+                grams = word_grams(t)
+                out["fp"].append(fingerprint(t))
+                out["key"].append(set_key(grams) if len(grams) else None)
+                out["size"].append(len(grams))
+                out["counts"].append(slot_counts(grams) if len(grams) else None)
+                out["prefix"].append(_signed(prefix(grams, common, rank)) if len(grams) else None)
+            out["fp"] = np.array(out["fp"], dtype=np.uint64).view(np.int64)
+            return out
 
         return work
 
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("doc_id is not null")
-    fps = cut(map_rows(rows, make, "doc_id long, " + ", ".join(f"{n} long" for n in names)))
-    nodes = fps.groupBy(*names).agg(F.min("doc_id").alias("node"))
-    same = fps.join(nodes, names).where("doc_id <> node").select(F.col("doc_id").alias("u"), F.col("node").alias("v"))
-    masks = covering_masks(radius, 2)
-    signed = F.array(*[F.lit(m - (1 << BITS) if m >> (BITS - 1) else m).cast("long") for m in masks])
-    each = F.array(*[F.struct(F.lit(k).alias("seed"), F.col(names[k]).alias("first"), F.col(names[(k + 1) % seeds]).alias("second")) for k in range(seeds)])
-    dealt = nodes.select("node", F.inline(each)).select("node", "seed", "first", "second", F.explode(F.sequence(F.lit(0), F.lit(len(masks) - 1))).alias("m"))
-    # One long holds the mask's number and the half fingerprint: a row is three longs.
-    other = F.col("second").bitwiseAND(F.lit(0xFFFFFFFF))
-    dealt = dealt.select(F.shiftleft((F.col("seed") * len(masks) + F.col("m")).cast("long"), 32).bitwiseOR(other).alias("packed"), "node", "first")
-    # The kept bits follow from mask and fingerprint, so they place the rows but do not travel.
-    mask = F.shiftright("packed", 32)
-    part = F.col("first").bitwiseAND(F.element_at(signed, (mask % len(masks) + 1).cast("int")))
-    dealt = dealt.repartition(shuffle_partitions(docs.sparkSession), F.xxhash64(mask, part)).sortWithinPartitions(mask, part, "node")
-    table = np.array(masks, dtype=np.uint64).view(np.int64)
+    return map_rows(docs, make, "doc_id long, fp long, key long, size int, counts binary, prefix array<long>")
+
+
+def gram_sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
+    """(key, grams) of the texts of the ids that ``wanted`` (key, least) names; an id that repeats may add other keys."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
-        rest = None
-        for batch in _with_end(batches):
-            if batch is not None:
-                now = tuple(np.asarray(batch.column(i)) for i in range(3))
-                rest = now if rest is None else tuple(np.concatenate(x) for x in zip(rest, now))
-            if rest is None or not len(rest[0]):
-                continue
-            packed, node, first = rest
-            mask, second = packed >> 32, packed & 0xFFFFFFFF
-            part = first & table[mask % len(table)]
-            starts = np.flatnonzero(np.concatenate([[True], (mask[1:] != mask[:-1]) | (part[1:] != part[:-1])]))
-            ends = np.concatenate([starts[1:], [len(mask)]])
-            last = len(starts) if batch is None else len(starts) - 1
-            us, vs = [], []
-            for k in np.flatnonzero(ends[:last] - starts[:last] > 1):
-                span = slice(starts[k], ends[k])
-                root = linked_groups(first[span].view(np.uint64), second[span].view(np.uint64), radius, wide)
-                moved = np.flatnonzero(root != np.arange(len(root)))
-                us.append(node[span][moved])
-                vs.append(node[span][root[moved]])
-            rest = tuple(x[starts[last] :] for x in rest) if last < len(starts) else None
-            if us:
-                yield {"u": np.concatenate(us), "v": np.concatenate(vs)}
+        for part in _parts(batches):
+            found = [word_grams(t) for t in texts(part.column("text"))]
+            yield {"key": [set_key(g) for g in found], "grams": [_signed(g) for g in found]}
+
+    rows = docs.join(wanted.select(F.col("least").alias("doc_id")).distinct(), "doc_id", "left_semi").select("text")
+    return map_stream(rows, run, "key long, grams array<long>")
 
-    return same.unionByName(map_stream(dealt, run, "u long, v long").distinct())
 
+def copy_roots(docs: DataFrame, rows: DataFrame, start: DataFrame) -> DataFrame:
+    """(node, root) of the links ``start`` (u, v: ids) together with all pairs of likeness 4/5 or more.
 
-def representatives(docs: DataFrame, shingle: int = 3, radius: int = 2) -> DataFrame:
+    Equal sets are one node. Prefix grams give every pair that can reach the likeness; each is compared by its whole
+    sets unless its members are already joined. The hub rounds join large groups, whose pairs would grow with their square.
+    """
+    nodes = cut(rows.where("key is not null").groupBy("key", "size").agg(F.min("doc_id").alias("least"), F.first("counts").alias("counts"), F.first("prefix").alias("prefix")))
+    same = rows.join(nodes.select("key", "least"), "key").where("doc_id <> least").select(F.col("doc_id").alias("u"), F.col("least").alias("v"))
+    shared = cut(shared_grams(nodes))
+    roots = cut(components(start.unionByName(same)))
+
+    def rooted(keys: DataFrame) -> DataFrame:
+        return keys.join(roots.withColumnRenamed("node", "least"), "least", "left").select("key", F.coalesce("root", "least").alias("root"))
+
+    shared = cut(unjoined(shared, rooted(nodes.select("key", "least"))))
+    wanted = cut(nodes.select("key", "least", "size", "counts").join(shared.select("key").distinct(), "key"))
+    for hub in [*range(HUB_ROUNDS), None]:
+        pairs = cut(possible_pairs(candidate_pairs(shared, rooted(wanted), hub), wanted))
+        ends = pairs.select(F.explode(F.array("u", "v")).alias("key")).distinct()
+        found = like_pairs(pairs, cut(gram_sets(docs, wanted.join(ends, "key"))))
+        for end in ("u", "v"):
+            found = found.join(wanted.select(F.col("key").alias(end), F.col("least").alias(f"{end}_id")), end)
+        found = found.select(F.col("u_id").alias("u"), F.col("v_id").alias("v"))
+        roots = cut(components(found.unionByName(roots.select(F.col("node").alias("u"), F.col("root").alias("v")))))
+    return roots
+
+
+def representatives(docs: DataFrame, radius: int = 2) -> DataFrame:
     """Rows of ``docs`` that stay when each group of near-duplicates keeps its least doc_id; rows with null ids stay.
 
-    Links are those of ``near_groups`` and those of ``copy_links``. Rows that repeat a kept doc_id are the same
-    document under this key and stay too. All columns, also ones named like the operator's own, pass through unchanged.
+    Links are those of ``near_groups`` and the pairs of texts whose 5-word grams have a Jaccard likeness of .8 or more.
+    Rows that repeat a kept doc_id are the same document under this key and stay too. All columns, also ones named
+    like the operator's own, pass through unchanged.
     """
-    fps = cut(fingerprints(docs, shingle).where("doc_id is not null"))
-    distinct = cut(fps.groupBy("fp").agg(F.min("doc_id").alias("least")))
-    same = fps.join(distinct, "fp").where("doc_id <> least").select(F.col("doc_id").alias("u"), F.col("least").alias("v"))
+    plain = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("doc_id is not null")
+    rows = cut(summaries(plain))
+    distinct = cut(rows.groupBy("fp").agg(F.min("doc_id").alias("least")))
+    same = rows.join(distinct, "fp").where("doc_id <> least").select(F.col("doc_id").alias("u"), F.col("least").alias("v"))
     near = links(distinct.select("fp"), radius)
     for end in ("u", "v"):
         near = near.join(distinct.select(F.col("fp").alias(end), F.col("least").alias(f"{end}_id")), end)
     near = near.select(F.col("u_id").alias("u"), F.col("v_id").alias("v"))
-    drop = components(same.unionByName(near).unionByName(copy_links(docs))).where("node <> root").select(F.col("node").alias("__gone"))
+    drop = copy_roots(plain, rows, same.unionByName(near)).where("node <> root").select(F.col("node").alias("__gone"))
     return docs.join(drop, F.col("doc_id").cast("long") == F.col("__gone"), "left_anti")
 
 

@@ -42,6 +42,61 @@ def test_near_copies_go_and_clean_documents_stay(spark):
     assert len(kept & {d for d, _ in copies}) <= 0.03 * len(copies)
 
 
+def kept_by_brute_force(rows: list[tuple[int, str]]) -> set[int]:
+    """Least id of each component of 2-bit links and pairs with a 5-word Jaccard likeness of .8 or more, over all pairs."""
+    grams = [set(zip(*(w[i:] for i in range(5)))) for w in (t.encode().lower().split() for _, t in rows)]
+    fps = [simhash.fingerprint(t) for _, t in rows]
+    root = {d: d for d, _ in rows}
+
+    def find(d):
+        while root[d] != d:
+            d = root[d]
+        return d
+
+    for i, j in itertools.combinations(range(len(rows)), 2):
+        both = len(grams[i] & grams[j]) if grams[i] and grams[j] else 0
+        if (both and 5 * both >= 4 * (len(grams[i]) + len(grams[j]) - both)) or (fps[i] ^ fps[j]).bit_count() <= 2:
+            a, b = find(rows[i][0]), find(rows[j][0])
+            root[max(a, b)] = min(a, b)
+    return {d for d in root if root[d] == d}
+
+
+def invented(rnd: random.Random, n: int) -> list[str]:
+    return ["".join(rnd.choice("bcdfgklmnprst") + rnd.choice("aeiou") for _ in range(rnd.randrange(2, 5))) for _ in range(n)]
+
+
+def test_added_cut_and_short_copies_go(spark):
+    """Copies by appended, inserted or cut words and short texts with a changed last word: all leave, whatever their place."""
+    rnd, data, copies = random.Random(5), [], []
+    for d in range(80):
+        words = invented(rnd, rnd.choice((60, 150, 400, 1500)))
+        data.append((d, " ".join(words)))
+        extra = invented(rnd, int(len(words) * rnd.choice((0.05, 0.1, 0.15, 0.2))))
+        at = rnd.randrange(len(words))
+        copies.append((1000 + d, " ".join(words + extra)))
+        copies.append((2000 + d, " ".join(words[:at] + extra + words[at:]) if len(extra) * 5 < len(words) else " ".join(words + extra)))
+        copies.append((3000 + d, " ".join(words[: -(len(words) // 8)])))
+        short = invented(rnd, 30)
+        data.append((500 + d, " ".join(short)))
+        copies.append((4000 + d, " ".join(short[:-1] + ["changed"])))
+    kept = {r["doc_id"] for r in simhash.representatives(spark.createDataFrame(data + copies, "doc_id long, text string")).collect()}
+    near = [(d, t) for d, t in copies if jaccard5(t, dict(data)[d % 1000 + 500 * (d >= 4000)]) >= 0.8]
+    assert len(near) >= 300 and {d for d, _ in data} <= kept
+    assert not kept & {d for d, _ in near}
+
+
+def test_common_grams_only_order_the_prefixes(spark):
+    """Any choice of common grams leaves the shared first gram of a near pair in both prefixes."""
+    rnd = random.Random(8)
+    words = invented(rnd, 200)
+    for cut in (1, 20, 35):
+        a, b = simhash.word_grams(" ".join(words)), simhash.word_grams(" ".join(words[:-cut] if cut > 1 else [*words, "more"]))
+        common = np.sort(np.array(rnd.sample(a.tolist(), 150), dtype=np.uint64))
+        rank = np.array(rnd.sample(range(150), 150))
+        for c, r in ((common, rank), (common[:0], rank[:0])):
+            assert np.intersect1d(simhash.prefix(a, c, r), simhash.prefix(b, c, r)).size
+
+
 def test_stages_take_effect_and_keep_clean_rows(spark):
     docs = spark.read.parquet(f"{SF}/documents.parquet")
     columns = docs.columns

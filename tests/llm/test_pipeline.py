@@ -97,6 +97,19 @@ def test_common_grams_only_order_the_prefixes(spark):
             assert np.intersect1d(simhash.prefix(a, c, r), simhash.prefix(b, c, r)).size
 
 
+def test_unlike_texts_stay(spark):
+    """The same words in another order, and pairs a little below .8, are no copies: nothing but verified pairs links."""
+    rnd, data = random.Random(3), []
+    for d in range(40):
+        words = invented(rnd, 200)
+        data.append((d, " ".join(words)))
+        data.append((1000 + d, " ".join(rnd.sample(words, len(words)))))
+        data.append((2000 + d, " ".join(words + invented(rnd, 60))))
+    want = kept_by_brute_force(data)
+    assert {d for d, _ in data if d < 2000} <= want
+    assert {r["doc_id"] for r in simhash.representatives(spark.createDataFrame(data, "doc_id long, text string")).collect()} == want
+
+
 def test_stages_take_effect_and_keep_clean_rows(spark):
     docs = spark.read.parquet(f"{SF}/documents.parquet")
     columns = docs.columns

@@ -110,6 +110,12 @@ def test_unlike_texts_stay(spark):
     assert {r["doc_id"] for r in simhash.representatives(spark.createDataFrame(data, "doc_id long, text string")).collect()} == want
 
 
+def test_near_dedup_keeps_what_brute_force_keeps(spark):
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    rows = [(r["doc_id"], r["text"] or "") for r in docs.where("doc_id is not null").collect()]
+    assert {r["doc_id"] for r in simhash.representatives(docs).collect()} == kept_by_brute_force(rows)
+
+
 def test_stages_take_effect_and_keep_clean_rows(spark):
     docs = spark.read.parquet(f"{SF}/documents.parquet")
     columns = docs.columns

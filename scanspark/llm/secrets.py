@@ -1,8 +1,8 @@
 """Secret scans with one combined deterministic automaton.
 
-All rules are compiled into one minimal automaton whose transition arrays are broadcast. Every text
-is read once, byte by byte, whatever the number of rules; only texts that hold a match are read
-again, by the anchored automata of the rules that matched, to place the spans.
+All rules, most by a prefix of their matches, are compiled into one minimal automaton whose transition
+arrays are broadcast. Every text is read once, byte by byte, whatever the number of rules; only texts
+that may hold a match are read again, by the anchored automata of the rules that matched, to place the spans.
 """
 
 from __future__ import annotations
@@ -49,7 +49,7 @@ MORE_RULES = (
     Rule("private_key", r"-----BEGIN [A-Z ]*PRIVATE KEY-----", fires="-----BEGIN "),
     Rule("forge_token", "gh[pousr]_[A-Za-z0-9]{20,}", fires="gh[pousr]_[A-Za-z0-9]{2}"),
     Rule("chat_token", r"xox[abprs]\-[A-Za-z0-9\-]{10,}", fires=r"xox[abprs]\-"),
-    Rule("jwt", r"eyJ[A-Za-z0-9_\-]{8,}\.[A-Za-z0-9_\-]{8,}\.[A-Za-z0-9_\-]+", fires="eyJ[A-Za-z0-9]{2}"),
+    Rule("jwt", r"eyJ[A-Za-z0-9_\-]{8,}\.[A-Za-z0-9_\-]{8,}\.[A-Za-z0-9_\-]+", fires=r"eyJ[A-Za-z0-9_\-]{2}"),
 )
 RULES = BASE_RULES + MORE_RULES
 

@@ -461,3 +461,18 @@ def test_components_of_a_long_chain(spark):
     got = {r["node"]: r["root"] for r in rows(components.components(df))}
     assert all(got[i] == 0 for i in range(201)) and got[501] == 500
     assert components.components(df.limit(0)).count() == 0
+
+
+def test_prefilter_stubs_start_every_match():
+    """A text whose only jwt has _ or - near its start is found; each stub matches at the start of its rule's samples."""
+    samples = {
+        "access": "AKIA" + "Z9" * 8, "hex": "0a" * 16, "private_key": "-----BEGIN RSA PRIVATE KEY-----", "forge_token": "ghp_" + "aZ" * 10, "chat_token": "xoxb-" + "1-" * 5,
+        "jwt": "eyJ_-aaaaaaa.bbbbbbbbb.c",
+    }
+    engine = secrets.Engine(secrets.compile_all())
+    for rule in secrets.RULES:
+        if rule.fires:
+            assert re.match(rule.fires, samples[rule.kind]) and re.fullmatch(rule.pattern, samples[rule.kind])
+    for head in ("_-", "-_", "a_", "-a", "_a", "a-"):
+        text = f"see eyJ{head}aaaaaaa.bbbbbbbbb.c here"
+        assert ("jwt", 4, len(text) - 5) in engine.spans(text)

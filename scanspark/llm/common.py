@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import hashlib
-from collections.abc import Callable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -16,6 +18,39 @@ from scanspark.cluster import ship
 DOCUMENT_COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 
 
+_KEPT: dict[str, Callable[[], None]] = {}
+_SERVES: list[str] = [""]
+
+
+def keeps(operator: str, free: Callable[[], None]) -> None:
+    """Register how to drop what an operator keeps between tasks in a Python worker (memos, tables)."""
+    _KEPT[operator] = free
+
+
+def claim(operator: str) -> None:
+    """Called where a task begins. Workers live longer than an operator: what the others kept in this one goes, so
+    that a job of several operators needs the memory of the largest, not of all."""
+    if _SERVES[0] == operator:
+        return
+    for name, free in _KEPT.items():
+        if name != operator:
+            free()
+    _SERVES[0] = operator
+    gc.collect()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+
+
+def fresh(name: str, taken: Iterable[str]) -> str:
+    """A column name like ``name`` that is not taken, in any case of letters."""
+    used = {c.lower() for c in taken}
+    while name.lower() in used:
+        name += "_"
+    return name
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 

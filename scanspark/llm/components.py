@@ -5,7 +5,10 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from scanspark.cluster import cut
+from scanspark.cluster import cut, discard
+
+#: Edges up to which the least neighbours (at most two rows an edge) are broadcast.
+BROADCAST_EDGES = 1 << 18
 
 
 def _state(edges: DataFrame) -> tuple:
@@ -13,35 +16,51 @@ def _state(edges: DataFrame) -> tuple:
     return row["n"], row["h"]
 
 
-def _large(edges: DataFrame) -> DataFrame:
-    both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
-    least = both.groupBy("u").agg(F.min("v").alias("m"))
-    return (
-        both.join(least, "u").where("v > u")
-        .select(F.col("v").alias("u"), F.least("m", "u").alias("v"))
-        .where("u <> v").distinct()
-    )
+class _Round:
+    """One contraction of ``edges``, n of them, with the tables that it wrote on the way."""
+
+    def __init__(self, n: int):
+        self.n, self.made = n, []
+
+    def with_least(self, rows: DataFrame) -> tuple[DataFrame, DataFrame]:
+        """Rows (u, v) with the least v of their u as m, and those least alone.
+
+        A hub's rows must not meet in one task: few edges take a broadcast; more are joined with the least
+        neighbours as a table of its own, a plain join of two exchanges, which the adaptive plan splits.
+        """
+        least = rows.groupBy("u").agg(F.min("v").alias("m"))
+        if self.n <= BROADCAST_EDGES:
+            return rows.join(F.broadcast(least), "u"), least
+        self.made.append(cut(least))
+        return rows.join(self.made[-1], "u"), self.made[-1]
 
+    def large(self, edges: DataFrame) -> DataFrame:
+        both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
+        joined = self.with_least(both)[0].where("v > u")
+        return joined.select(F.col("v").alias("u"), F.least("m", "u").alias("v")).where("u <> v").distinct()
 
-def _small(edges: DataFrame) -> DataFrame:
-    down = edges.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v"))
-    least = down.groupBy("u").agg(F.min("v").alias("m"))
-    moved = down.join(least, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
-    return moved.unionByName(least.select("u", F.col("m").alias("v"))).distinct()
+    def small(self, edges: DataFrame) -> DataFrame:
+        down = edges.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v"))
+        joined, least = self.with_least(down)
+        moved = joined.where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
+        return moved.unionByName(least.select("u", F.col("m").alias("v"))).distinct()
 
 
 def components(edges: DataFrame, limit: int = 60) -> DataFrame:
     """Nodes of ``edges`` (u, v: long, u <> v) with the least node of their component: (node, root).
 
-    Nulls and self-loops are ignored; an empty edge table gives an empty result. Each round is
-    checkpointed in the shared folder; nothing but a row count and a checksum reaches the driver.
+    Nulls and self-loops are ignored, repeated edges count once; an empty edge table gives an empty result. Each
+    round is a table in the shared folder that replaces the one before; a row count and a checksum reach the driver.
     """
     current = cut(edges.where("u <> v").select(F.col("u").cast("long"), F.col("v").cast("long")).distinct())
     before = _state(current)
     for _ in range(limit):
         if before[0] == 0:
             break
-        current = cut(_small(_large(current)))
+        step = _Round(before[0])
+        after_step = cut(step.small(step.large(current)))
+        discard(current, *step.made)
+        current = after_step
         after = _state(current)
         if after == before:
             break

@@ -16,15 +16,16 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from scanspark.cluster import cut, shuffle_partitions
+from scanspark.cluster import cut, discard, shuffle_partitions
 from scanspark.llm.bpe import _Cache
-from scanspark.llm.common import map_rows, map_stream, space_words, texts
+from scanspark.llm.common import claim, fresh, keeps, map_rows, map_stream, row_key, space_words, texts
 from scanspark.llm.components import components
 from scanspark.llm.winnow import _mix, gram_hashes
 
 SEED = 42
 BITS = 64
-_WORD_HASH = _Cache(xxhash.xxh64_intdigest, 400_000)
+_WORD_HASH = _Cache(xxhash.xxh64_intdigest, 300_000)
+keeps("simhash", _WORD_HASH.clear)
 
 
 def fingerprint(text: str, shingle: int = 3) -> int:
@@ -46,6 +47,8 @@ def fingerprints(docs: DataFrame, shingle: int = 3) -> DataFrame:
     """(doc_id, fp long): one row per row; the 64 bits are stored as a signed long."""
 
     def make():
+        claim("simhash")
+
         def work(c: dict) -> dict:
             fps = np.array([fingerprint(t, shingle) for t in texts(c["text"])], dtype=np.uint64)
             return {"doc_id": c["doc_id"], "fp": fps.view(np.int64)}
@@ -169,8 +172,10 @@ SHINGLE, LIKE = 5, (4, 5)
 #: Grams that many documents share go last in the prefix order: counted on one document in COMMON_ONE_IN. Any order
 #: that is the same for all documents finds the same pairs, so these decide speed only.
 COMMON_ONE_IN, COMMON_LEAST, COMMON_MOST = 16, 4, 1 << 18
-#: Slots of the gram counts that rule out pairs before their texts are read.
-SLOTS = 256
+#: Slots of the gram counts that rule out pairs before their texts are read: by the size of a set, powers of four apart.
+SLOTS = (256, 1024, 4096, 16_384)
+#: Texts up to which the wanted ones are picked by a broadcast of their keys; beyond, by a shuffled join.
+BROADCAST_KEYS = 1 << 19
 #: Rounds that compare every member of a bucket with one of them, before all pairs that are left.
 HUB_ROUNDS = 2
 
@@ -202,8 +207,21 @@ def prefix(grams: np.ndarray, common: np.ndarray, rank: np.ndarray) -> np.ndarra
 
 
 def slot_counts(grams: np.ndarray) -> bytes:
-    """Grams by their low bits, one byte a slot; the differences of two such rows add up to no more than the sets' difference."""
-    return np.minimum(np.bincount((grams % np.uint64(SLOTS)).astype(np.int64), minlength=SLOTS), 255).astype(np.uint8).tobytes()
+    """Grams by their low bits, one byte a slot, four grams a slot at most on average but for the largest sets."""
+    slots = next((x for x in SLOTS if len(grams) <= 4 * x), SLOTS[-1])
+    return np.minimum(np.bincount((grams % np.uint64(slots)).astype(np.int64), minlength=slots), 255).astype(np.uint8).tobytes()
+
+
+def least_difference(u: list[bytes], v: list[bytes]) -> np.ndarray:
+    """What the sets of each pair differ in at least, by their slot counts; counts of more slots are folded to the fewer."""
+    out = np.zeros(len(u), np.int64)
+    shapes = np.array([(len(a), len(b)) for a, b in zip(u, v)]).reshape(-1, 2)
+    for wide_u, wide_v in np.unique(shapes, axis=0).tolist():
+        at = np.flatnonzero((shapes == (wide_u, wide_v)).all(axis=1))
+        slots = min(wide_u, wide_v)
+        a, b = (np.minimum(np.frombuffer(b"".join([x[i] for i in at]), np.uint8).reshape(len(at), -1, slots).sum(axis=1, dtype=np.int32), 255) for x in (u, v))
+        out[at] = np.abs(a - b).sum(axis=1)
+    return out
 
 
 def _signed(values: np.ndarray) -> np.ndarray:
@@ -221,6 +239,7 @@ def common_grams(docs: DataFrame) -> tuple[np.ndarray, np.ndarray]:
     """Sorted grams of many documents with their ranks, rarest first; at most COMMON_MOST."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
+        claim("simhash")
         for part in _parts(batches):
             yield {"gram": _signed(np.concatenate([word_grams(t) for t in texts(part.column("text"))]))}
 
@@ -351,10 +370,10 @@ def possible_pairs(pairs: DataFrame, wanted: DataFrame) -> DataFrame:
         pairs = pairs.join(wanted.select(F.col("key").alias(end), F.col("size").alias(f"{end}_size"), F.col("counts").alias(f"{end}_counts")), end)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
-        for b in batches:
-            u, v = (np.frombuffer(b"".join(b.column(f"{end}_counts").to_pylist()), np.uint8).reshape(-1, SLOTS).astype(np.int16) for end in ("u", "v"))
+        for b in _parts(batches):
+            differ = least_difference(b.column("u_counts").to_pylist(), b.column("v_counts").to_pylist())
             sizes = np.asarray(b.column("u_size")).astype(np.int64) + np.asarray(b.column("v_size"))
-            ok = sum(LIKE) * np.abs(u - v).sum(axis=1, dtype=np.int64) <= (LIKE[1] - LIKE[0]) * sizes
+            ok = sum(LIKE) * differ <= (LIKE[1] - LIKE[0]) * sizes
             yield {"u": np.asarray(b.column("u"))[ok], "v": np.asarray(b.column("v"))[ok]}
 
     return map_stream(pairs.select("u", "v", "u_size", "v_size", "u_counts", "v_counts"), run, "u long, v long")
@@ -368,15 +387,16 @@ def like_pairs(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     return pairs.where(sum(LIKE) * both >= LIKE[0] * (F.size("u_grams") + F.size("v_grams"))).select("u", "v")
 
 
-def summaries(docs: DataFrame) -> DataFrame:
-    """(doc_id, fp, key, size, counts, prefix) per row with an id; key, counts and prefix are null for texts under five words."""
-    shared = docs.sparkSession.sparkContext.broadcast(common_grams(docs))
+def summaries(rows: DataFrame) -> DataFrame:
+    """(row, doc_id, fp, key, size, counts, prefix) per row of (row, doc_id, text); key, counts and prefix are null for texts under five words."""
+    shared = rows.sparkSession.sparkContext.broadcast(common_grams(rows))
 
     def make():
+        claim("simhash")
         common, rank = shared.value
 
         def work(c: dict) -> dict:
-            out = {"doc_id": c["doc_id"], "fp": [], "key": [], "size": [], "counts": [], "prefix": []}
+            out = {"row": c["row"], "doc_id": c["doc_id"], "fp": [], "key": [], "size": [], "counts": [], "prefix": []}
             for t in texts(c["text"]):
                 grams = word_grams(t)
                 out["fp"].append(fingerprint(t))
@@ -389,45 +409,57 @@ def summaries(docs: DataFrame) -> DataFrame:
 
         return work
 
-    return map_rows(docs, make, "doc_id long, fp long, key long, size int, counts binary, prefix array<long>")
+    return map_rows(rows, make, "row long, doc_id long, fp long, key long, size int, counts binary, prefix array<long>")
 
 
-def gram_sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
-    """(key, grams) of the texts of the ids that ``wanted`` (key, least) names; an id that repeats may add other keys."""
+def gram_sets(rows: DataFrame, wanted: DataFrame) -> DataFrame:
+    """(key, grams) of the rows (row, text) that ``wanted`` (row) names: texts that no pair needs do not leave their scan."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
+        claim("simhash")
         for part in _parts(batches):
             found = [word_grams(t) for t in texts(part.column("text"))]
             yield {"key": [set_key(g) for g in found], "grams": [_signed(g) for g in found]}
 
-    rows = docs.join(wanted.select(F.col("least").alias("doc_id")).distinct(), "doc_id", "left_semi").select("text")
-    return map_stream(rows, run, "key long, grams array<long>")
+    picked = F.broadcast(wanted) if wanted.count() <= BROADCAST_KEYS else wanted
+    return map_stream(rows.join(picked, "row", "left_semi").select("text"), run, "key long, grams array<long>")
 
 
-def copy_roots(docs: DataFrame, rows: DataFrame, start: DataFrame) -> DataFrame:
-    """(node, root) of the links ``start`` (u, v: ids) together with all pairs of likeness 4/5 or more.
+def copy_roots(rows: DataFrame, made: DataFrame, start: DataFrame) -> DataFrame:
+    """(node, root) of the links ``start`` (u, v: rows) together with all pairs of likeness 4/5 or more.
 
     Equal sets are one node. Prefix grams give every pair that can reach the likeness; each is compared by its whole
-    sets unless its members are already joined. The hub rounds join large groups, whose pairs would grow with their square.
+    sets, once, unless its members are already joined. The hub rounds join large groups, whose pairs would grow with
+    their square. ``made``: the summaries of ``rows``.
     """
-    nodes = cut(rows.where("key is not null").groupBy("key", "size").agg(F.min("doc_id").alias("least"), F.first("counts").alias("counts"), F.first("prefix").alias("prefix")))
-    same = rows.join(nodes.select("key", "least"), "key").where("doc_id <> least").select(F.col("doc_id").alias("u"), F.col("least").alias("v"))
-    shared = cut(shared_grams(nodes))
+    nodes = cut(made.where("key is not null").groupBy("key", "size").agg(F.min("row").alias("least"), F.first("counts").alias("counts"), F.first("prefix").alias("prefix")))
+    same = made.join(nodes.select("key", "least"), "key").where("row <> least").select(F.col("row").alias("u"), F.col("least").alias("v"))
+    every = cut(shared_grams(nodes))
     roots = cut(components(start.unionByName(same)))
 
     def rooted(keys: DataFrame) -> DataFrame:
         return keys.join(roots.withColumnRenamed("node", "least"), "least", "left").select("key", F.coalesce("root", "least").alias("root"))
 
-    shared = cut(unjoined(shared, rooted(nodes.select("key", "least"))))
+    shared = cut(unjoined(every, rooted(nodes.select("key", "least"))))
     wanted = cut(nodes.select("key", "least", "size", "counts").join(shared.select("key").distinct(), "key"))
+    discard(every, nodes)
+    compared: list[DataFrame] = []
     for hub in [*range(HUB_ROUNDS), None]:
-        pairs = cut(possible_pairs(candidate_pairs(shared, rooted(wanted), hub), wanted))
-        ends = pairs.select(F.explode(F.array("u", "v")).alias("key")).distinct()
-        found = like_pairs(pairs, cut(gram_sets(docs, wanted.join(ends, "key"))))
+        found = candidate_pairs(shared, rooted(wanted), hub)
+        for earlier in compared:
+            found = found.join(earlier, ["u", "v"], "left_anti")
+        pairs = cut(possible_pairs(found, wanted))
+        ends = wanted.join(pairs.select(F.explode(F.array("u", "v")).alias("key")).distinct(), "key")
+        sets = cut(gram_sets(rows, cut(ends.select(F.col("least").alias("row")))))
+        found = like_pairs(pairs, sets)
         for end in ("u", "v"):
-            found = found.join(wanted.select(F.col("key").alias(end), F.col("least").alias(f"{end}_id")), end)
-        found = found.select(F.col("u_id").alias("u"), F.col("v_id").alias("v"))
-        roots = cut(components(found.unionByName(roots.select(F.col("node").alias("u"), F.col("root").alias("v")))))
+            found = found.join(wanted.select(F.col("key").alias(end), F.col("least").alias(f"{end}_row")), end)
+        found = found.select(F.col("u_row").alias("u"), F.col("v_row").alias("v"))
+        now = cut(components(found.unionByName(roots.select(F.col("node").alias("u"), F.col("root").alias("v")))))
+        discard(roots, sets)
+        roots = now
+        compared.append(pairs)
+    discard(shared, wanted, *compared)
     return roots
 
 
@@ -435,19 +467,26 @@ def representatives(docs: DataFrame, radius: int = 2) -> DataFrame:
     """Rows of ``docs`` that stay when each group of near-duplicates keeps its least doc_id; rows with null ids stay.
 
     Links are those of ``near_groups`` and the pairs of texts whose 5-word grams have a Jaccard likeness of .8 or more.
-    Rows that repeat a kept doc_id are the same document under this key and stay too. All columns, also ones named
-    like the operator's own, pass through unchanged.
+    A document is an id with its text: rows that repeat both are one document, rows that repeat only the id are judged
+    apart. Null and empty texts are copies of each other; an empty table gives no rows. All columns, also ones named like
+    the operator's own, pass through unchanged.
     """
-    plain = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("doc_id is not null")
-    rows = cut(summaries(plain))
-    distinct = cut(rows.groupBy("fp").agg(F.min("doc_id").alias("least")))
-    same = rows.join(distinct, "fp").where("doc_id <> least").select(F.col("doc_id").alias("u"), F.col("least").alias("v"))
+    row = row_key(docs, "doc_id", "text")
+    rows = docs.select(row.alias("row"), F.col("doc_id").cast("long").alias("doc_id"), "text").where("doc_id is not null")
+    made = cut(summaries(rows))
+    distinct = cut(made.groupBy("fp").agg(F.min("row").alias("least")))
+    same = made.join(distinct, "fp").where("row <> least").select(F.col("row").alias("u"), F.col("least").alias("v"))
     near = links(distinct.select("fp"), radius)
     for end in ("u", "v"):
-        near = near.join(distinct.select(F.col("fp").alias(end), F.col("least").alias(f"{end}_id")), end)
-    near = near.select(F.col("u_id").alias("u"), F.col("v_id").alias("v"))
-    drop = copy_roots(plain, rows, same.unionByName(near)).where("node <> root").select(F.col("node").alias("__gone"))
-    return docs.join(drop, F.col("doc_id").cast("long") == F.col("__gone"), "left_anti")
+        near = near.join(distinct.select(F.col("fp").alias(end), F.col("least").alias(f"{end}_row")), end)
+    near = near.select(F.col("u_row").alias("u"), F.col("v_row").alias("v"))
+    roots = copy_roots(rows, made, same.unionByName(near))
+    members = roots.join(made.select(F.col("row").alias("node"), "doc_id").distinct(), "node")
+    stays = members.groupBy("root").agg(F.min(F.struct("doc_id", "node")).alias("first")).select("root", F.col("first.node").alias("stays"))
+    gone = fresh("gone", docs.columns)
+    drop = cut(members.join(stays, "root").where("node <> stays").select(F.col("node").alias(gone)))
+    discard(made, distinct, roots)
+    return docs.join(drop, docs["doc_id"].isNotNull() & (row == F.col(gone)), "left_anti")
 
 
 def query(docs: DataFrame) -> DataFrame:

@@ -11,6 +11,7 @@ from __future__ import annotations
 import codecs
 import hashlib
 import heapq
+import itertools
 import json
 import re
 from collections import Counter
@@ -23,7 +24,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from scanspark.cluster import ship
-from scanspark.llm.common import map_rows, texts
+from scanspark.llm.common import claim, keeps, map_rows, texts
+
+#: Characters of a text, or bytes of a pre-token, that are worked on at a time.
+BLOCK = 1 << 16
+_CUT = re.compile(r"(?<=[0-9A-Za-z]) (?=[0-9A-Za-z])").search
 
 #: The printable stand-ins of byte values in byte-level vocabularies.
 _PLAIN = [*range(ord("!"), ord("~") + 1), *range(ord("¡"), ord("¬") + 1), *range(ord("®"), ord("ÿ") + 1)]
@@ -76,9 +81,10 @@ class MergeList:
         late = any(made.get(u, -1) > rank or made.get(v, -1) > rank for (u, v), (rank, _) in self.rules.items())
         return None if late else max(best, default=0), max(length)
 
-    def symbols(self, data: bytes) -> list[int]:
+    def symbols(self, data: bytes, ends: bool = True) -> list[int]:
+        """Ids of bytes; ``ends``: the last one ends its pre-token."""
         out = [self.inner[b] for b in data]
-        if out:
+        if out and ends:
             out[-1] = self.final[data[-1]]
         return out
 
@@ -123,20 +129,29 @@ class MergeList:
 
 
 class Transducer:
-    """Emits tokens of one pre-token while its symbols stream in."""
+    """Emits tokens while symbols stream in; the end of a pre-token resets it.
+
+    The window holds at most ``limit`` symbols and a step of input. Tokens whose end lies a lookahead or more
+    before the window's end are final. Without a known lookahead the window grows to the pre-token.
+    """
 
-    def __init__(self, merges: MergeList, chunk: int = 256):
-        self.merges, self.window = merges, []
+    def __init__(self, merges: MergeList, step: int = 256):
+        self.merges, self.step, self.window, self.emitted, self.most = merges, step, [], 0, 0
         ahead = merges.lookahead
-        self.limit = None if ahead is None else 2 * (ahead + merges.longest) + chunk
+        self.limit = None if ahead is None else 2 * (ahead + merges.longest) + step
 
-    def feed(self, symbols: Iterable[int]) -> Iterator[int]:
-        for s in symbols:
-            self.window.append(s)
+    def feed(self, symbols: list[int]) -> list[int]:
+        """Tokens that these symbols make final."""
+        out: list[int] = []
+        for at in range(0, len(symbols), self.step):
+            self.window += symbols[at : at + self.step]
             if self.limit and len(self.window) >= self.limit:
-                yield from self._stable()
+                out += self._stable()
+        self.emitted += len(out)
+        return out
 
     def _stable(self) -> list[int]:
+        self.most = max(self.most, len(self.window))
         out, end, sure = [], 0, len(self.window) - self.merges.lookahead
         size = self.merges.sizes
         for t in self.merges.merge(self.window):
@@ -148,8 +163,10 @@ class Transducer:
         return out
 
     def finish(self) -> list[int]:
+        """The pre-token ends: the rest of its tokens."""
         out = self.merges.merge(self.window)
         self.window = []
+        self.emitted += len(out)
         return out
 
 
@@ -183,14 +200,19 @@ class Tokenizer:
             self.merges.sizes[i] = len(t) - (len(self.suffix) if self.suffix and t.endswith(self.suffix) and t != self.suffix else 0)
         self.byte_decoder = (spec.get("decoder") or {}).get("type") == "ByteLevel"
         self.path, self.bound, self._library = path, cache, None
+        self.machine = Transducer(self.merges)
         self.word_ids: dict[str, bytes] = _Cache(lambda w: np.array(self._word(w.encode()), dtype="<u4").tobytes(), cache)
         self.chunk_ids: dict[str, bytes] = _Cache(lambda x: b"".join(map(self.word_ids.__getitem__, self.find(x))), cache)
 
     def _word(self, data: bytes) -> list[int]:
-        if self.merges.lookahead is None or len(data) < self.merges.lookahead:  # the window would never fill
-            return self.merges.merge(self.merges.symbols(data))
-        machine = Transducer(self.merges)
-        return [*machine.feed(self.merges.symbols(data)), *machine.finish()]
+        """Tokens of one pre-token, all from the machine."""
+        return self.machine.feed(self.merges.symbols(data)) + self.machine.finish()
+
+    def _long_word(self, data: bytes) -> Iterator[bytes]:
+        """The same in parts as they become final, for a pre-token of any length."""
+        for at in range(0, len(data), BLOCK):
+            yield np.array(self.machine.feed(self.merges.symbols(data[at : at + BLOCK], at + BLOCK >= len(data))), dtype="<u4").tobytes()
+        yield np.array(self.machine.finish(), dtype="<u4").tobytes()
 
     def chunks(self, text: str) -> list[str] | None:
         """Cut at spaces that no pre-token spans, for plain text; None where that is not safe."""
@@ -223,16 +245,38 @@ class Tokenizer:
             if x:
                 yield x in self.special, x
 
-    def encode(self, text: str) -> bytes:
-        """Token ids as little-endian unsigned 32-bit integers."""
-        out: list[bytes] = []
-        for special, x in self.pieces(text):
-            if special:
-                out.append(self.special[x].to_bytes(4, "little"))
-            else:
+    @staticmethod
+    def blocks(text: str) -> Iterator[str]:
+        """Cut a long text at spaces between ASCII letters or digits: no pre-token, normal form or special string spans one."""
+        at = 0
+        while len(text) - at > BLOCK and (m := _CUT(text, at + BLOCK)):
+            yield text[at : m.start()]
+            at = m.start()
+        yield text[at:]
+
+    def stream(self, text: str) -> Iterator[bytes]:
+        """Token ids as little-endian unsigned 32-bit integers, part by part."""
+        for block in self.blocks(text):
+            out: list[bytes] = []
+            for special, x in self.pieces(block):
+                if special:
+                    out.append(self.special[x].to_bytes(4, "little"))
+                    continue
                 parts = self.chunks(x)
-                out.extend(map(self.chunk_ids.__getitem__, parts) if parts is not None else map(self.word_ids.__getitem__, self.pre_tokens(x)))
-        return b"".join(out)
+                if len(x) <= 2 * BLOCK:
+                    out.extend(map(self.chunk_ids.__getitem__, parts) if parts is not None else map(self.word_ids.__getitem__, self.pre_tokens(x)))
+                    continue
+                for word in itertools.chain.from_iterable(map(self.find, parts)) if parts is not None else self.pre_tokens(x):
+                    if len(word) <= _Cache.KEY:
+                        out.append(self.word_ids[word])
+                    else:
+                        yield b"".join(out)
+                        out = []
+                        yield from self._long_word(word.encode())
+            yield b"".join(out)
+
+    def encode(self, text: str) -> bytes:
+        return b"".join(self.stream(text))
 
     def decode(self, ids: Iterable[int]) -> str:
         machine = Decoder(self)
@@ -240,13 +284,17 @@ class Tokenizer:
 
 
 class _Cache(dict):
-    """Bounded memo: when full, the younger half stays."""
+    """Bounded memo: when full, the younger half stays; long keys are not kept."""
+
+    KEY = 256
 
     def __init__(self, make: Callable, bound: int, fixed: dict | None = None):
         super().__init__(fixed or {})
         self.make, self.bound, self.fixed = make, bound, fixed or {}
 
     def __missing__(self, key):
+        if len(key) > self.KEY:
+            return self.make(key)
         if len(self) >= self.bound + len(self.fixed):
             keep = list(self.items())[-self.bound // 2 :]
             self.clear()
@@ -291,18 +339,28 @@ class Decoder:
 _LOADED: dict[str, Tokenizer] = {}
 
 
+def _free() -> None:
+    _LOADED.clear()
+    _TIERS.clear()
+
+
+keeps("bpe", _free)
+
+
 def tokenizer(path: str) -> Tokenizer:
     """The tokenizer of a file, kept by the Python worker."""
+    claim("bpe")
     if path not in _LOADED:
         _LOADED[path] = Tokenizer(path)
     return _LOADED[path]
 
 
-def encode_documents(docs: DataFrame, path: str, keep_ids: bool = False, block: int = 1 << 16) -> DataFrame:
+def encode_documents(docs: DataFrame, path: str, keep_ids: bool = False) -> DataFrame:
     """Encode and decode every row: doc_id, n_tokens, ids_sha256, decoded_sha256 (and ids).
 
-    Null and empty texts have no tokens; a text of any length is handled in blocks of ids on the way
-    back; equal rows give equal rows. Other columns are ignored, whatever their names.
+    Null and empty texts have no tokens; equal rows give equal rows. A text of any length goes through in blocks, whose
+    tokens go on into the digest and the decoder, so that what is held does not grow with it but for ``keep_ids``.
+    Other columns are ignored, whatever their names; an empty table gives no rows.
     """
 
     def make():
@@ -312,17 +370,20 @@ def encode_documents(docs: DataFrame, path: str, keep_ids: bool = False, block:
             out = {"doc_id": c["doc_id"], "n_tokens": [], "ids_sha256": [], "decoded_sha256": []}
             kept = []
             for text in texts(c["text"]):
-                raw = t.encode(text)
-                ids = np.frombuffer(raw, dtype="<u4")
-                back, machine = hashlib.sha256(), Decoder(t)
-                for i in range(0, len(ids), block):
-                    back.update(machine.feed(ids[i : i + block].tolist()).encode())
+                front, back, machine, n, own = hashlib.sha256(), hashlib.sha256(), Decoder(t), 0, []
+                for raw in t.stream(text):
+                    ids = np.frombuffer(raw, dtype="<u4")
+                    n += len(ids)
+                    front.update(raw)
+                    back.update(machine.feed(ids.tolist()).encode())
+                    if keep_ids:
+                        own.append(ids.astype(np.int32))
                 back.update(machine.finish().encode())
-                out["n_tokens"].append(len(ids))
-                out["ids_sha256"].append(hashlib.sha256(raw).hexdigest())
+                out["n_tokens"].append(n)
+                out["ids_sha256"].append(front.hexdigest())
                 out["decoded_sha256"].append(back.hexdigest())
                 if keep_ids:
-                    kept.append(ids.astype(np.int32))
+                    kept.append(own[0] if len(own) == 1 else np.concatenate(own))
             return out | ({"ids": kept} if keep_ids else {})
 
         return work
@@ -365,7 +426,8 @@ def count_tokens(docs: DataFrame, path: str, limit: int = 512, entries: int = 65
     """doc_id, n_bytes, n_tokens, over_limit per row; map-only after the small table is broadcast.
 
     Tier one: a broadcast table of frequent lengths, at most ``entries``. Tier two: a bounded
-    cache in each worker, filled by encoding the misses. Null and empty texts have 0 tokens.
+    cache in each worker, filled by encoding the misses. Null and empty texts have 0 tokens; texts of any length are
+    counted whole, equal rows give equal rows, an empty table gives none, other columns are ignored.
     """
     table = docs.sparkSession.sparkContext.broadcast(frequent_lengths(docs, path, entries=entries))
 

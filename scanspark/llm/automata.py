@@ -4,6 +4,8 @@ from __future__ import annotations
 
 from collections import defaultdict
 from dataclasses import dataclass, field
+from functools import reduce
+from operator import getitem
 
 
 @dataclass
@@ -146,15 +148,24 @@ class Dfa:
     start: int
 
 
-def compile_rules(patterns: list[Pattern], anywhere: bool, absorbing: bool = False) -> Dfa:
-    """One minimal automaton for all patterns. ``anywhere``: matches may begin at any byte;
-    ``absorbing``: after the first match of any pattern it stays in one accepting state."""
+def reverse(node):
+    """The tree of a pattern read backwards."""
+    kind = node[0]
+    if kind == "seq":
+        return ("seq", [reverse(x) for x in reversed(node[1])])
+    if kind == "alt":
+        return ("alt", [reverse(x) for x in node[1]])
+    return ("rep", reverse(node[1]), *node[2:]) if kind == "rep" else node
+
+
+def compile_rules(patterns: list[Pattern], anywhere: bool, backwards: bool = False) -> Dfa:
+    """One minimal automaton for all patterns. ``anywhere``: matches may begin at any byte; ``backwards``: for text read from its end."""
     nfa = Nfa()
     root = nfa.state()
     for k, p in enumerate(patterns):
         first = nfa.state()
         nfa.empty[root].append(first)
-        nfa.accepts[p.build(nfa, p.tree, first)] = 1 << k
+        nfa.accepts[p.build(nfa, reverse(p.tree) if backwards else p.tree, first)] = 1 << k
     groups: dict[tuple, list[int]] = defaultdict(list)
     sets = list({s for edges in nfa.edges for s, _ in edges})
     for b in range(256):
@@ -186,10 +197,7 @@ def compile_rules(patterns: list[Pattern], anywhere: bool, absorbing: bool = Fal
         hit = 0
         for s in now:
             hit |= nfa.accepts.get(s, 0)
-        accept.append((1 if hit else 0) if absorbing else hit)
-        if absorbing and hit:
-            table.append([done - 1] * width)
-            continue
+        accept.append(hit)
         row = []
         for c in range(width):
             after: set[int] = set(begin) if anywhere else set()
@@ -200,13 +208,6 @@ def compile_rules(patterns: list[Pattern], anywhere: bool, absorbing: bool = Fal
                 row.append(-1)
                 continue
             key = frozenset(after)
-            if absorbing and any(s in nfa.accepts for s in key):
-                key = frozenset(["hit"])
-                if key not in number:
-                    number[key] = len(order)
-                    order.append(frozenset(s for s in nfa.accepts))
-                row.append(number[key])
-                continue
             if key not in number:
                 number[key] = len(order)
                 order.append(key)
@@ -238,17 +239,54 @@ def _minimal(byte_class: bytes, width: int, table: list[list[int]], accept: list
 class Scanner:
     """A Dfa unfolded into linked rows for fast stepping."""
 
+    #: Bytes that are read before it is known whether a match ended among them.
+    BLOCK = 1 << 12
+
     def __init__(self, dfa: Dfa):
-        n = len(dfa.accept)
+        n, width = len(dfa.accept), dfa.classes
         self.dfa = dfa
         self.rows: list[list] = [[] for _ in range(n)]
         self.dead: list = []
-        self.dead.extend([self.dead] * dfa.classes)
+        self.dead.extend([self.dead] * width)
         for s in range(n):
-            self.rows[s].extend(self.rows[t] if t >= 0 else self.dead for t in dfa.table[s * dfa.classes : (s + 1) * dfa.classes])
+            self.rows[s].extend(self.rows[t] if t >= 0 else self.dead for t in dfa.table[s * width : (s + 1) * width])
         self.start = self.rows[dfa.start]
         self.accept = {id(self.rows[s]): dfa.accept[s] for s in range(n) if dfa.accept[s]}
 
+    def quiet(self) -> None:
+        """Prepare ``found``: a second set of rows in which all accepting states are one that is never left."""
+        n, width = len(self.rows), self.dfa.classes
+        self.hit: list = []
+        self.hit.extend([self.hit] * width)
+        self.calm: list[list] = [[] for _ in range(n)]
+        for s in range(n):
+            self.calm[s].extend(self.hit if self.dfa.accept[t] else self.calm[t] for t in self.dfa.table[s * width : (s + 1) * width])
+        self.state = {id(r): s for rows in (self.rows, self.calm) for s, r in enumerate(rows)}
+
+    def found(self, classes: bytes) -> int:
+        """Bit set of the rules that match anywhere: one pass, in which only a block where a match ends is read again."""
+        state, bits, accept = self.dfa.start, 0, self.accept
+        for at in range(0, len(classes), self.BLOCK):
+            block = classes[at : at + self.BLOCK]
+            row = reduce(getitem, block, self.calm[state])
+            if row is self.hit:
+                row = self.rows[state]
+                for c in block:
+                    row = row[c]
+                    if id(row) in accept:
+                        bits |= accept[id(row)]
+            state = self.state[id(row)]
+        return bits
+
+    def ends(self, classes: bytes) -> list[int]:
+        """Places (bytes read) at which the automaton accepts."""
+        row, accept, out = self.start, self.accept, []
+        for i, c in enumerate(classes, 1):
+            row = row[c]
+            if id(row) in accept:
+                out.append(i)
+        return out
+
     def longest(self, classes: bytes, at: int) -> int:
         """End of the longest match that begins at ``at``, or -1."""
         row, end, dead, accept = self.start, -1, self.dead, self.accept

@@ -1,8 +1,8 @@
 """Secret scans with one combined deterministic automaton.
 
-All rules, most by a prefix of their matches, are compiled into one minimal automaton whose transition
-arrays are broadcast. Every text is read once, byte by byte, whatever the number of rules; only texts
-that may hold a match are read again, by the anchored automata of the rules that matched, to place the spans.
+All rules, whole, are compiled into one minimal automaton whose transition arrays are broadcast. Every text is
+read once, byte by byte, whatever the number of rules. Where a rule matched, its spans are placed in linear time:
+its automaton read backwards tells where matches begin, its anchored one how long each is.
 """
 
 from __future__ import annotations
@@ -10,26 +10,25 @@ from __future__ import annotations
 import re
 from collections.abc import Iterator
 from dataclasses import dataclass
-from functools import reduce
-from operator import getitem
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from scanspark.llm.automata import Dfa, Pattern, Scanner, compile_rules
-from scanspark.llm.common import map_rows, sha256, texts
+from scanspark.llm.common import claim, keeps, map_rows, sha256, texts
 
 
 @dataclass(frozen=True)
 class Rule:
-    """``least`` is the shortest match (or, with ``value``, trailing value) that counts; shorter ones are dropped after matching."""
+    """``least`` is the shortest match (or, with ``value``, trailing value) that counts, ``strict`` what a match must be
+    like in full; matches that fail are dropped but use up their text."""
 
     kind: str
     pattern: str
     least: int = 1
     any_case: str = ""  #: leading part of the pattern whose letters are in either case
     value: str = ""  #: class of the trailing value that ``least`` measures
-    fires: str = ""  #: a prefix of every match that counts; keeps the combined automaton small
+    strict: str = ""
 
     def tree(self) -> Pattern:
         head = Pattern(self.any_case, any_case=True)
@@ -38,18 +37,18 @@ class Rule:
         return rest
 
 
-#: The three base rules of the contract.
+#: The three base rules of the contract. Runs of 32 or more are the runs of one or more less the short ones.
 BASE_RULES = (
     Rule("assign", r"""["']?\x20*[:=]\x20*["']?[A-Za-z0-9+/_.=\-]+""", 8, "(password|passwd|secret|token|api_?key)", "[A-Za-z0-9+/_.=-]"),
-    Rule("access", "AKIA[A-Z0-9]+", 16, fires="AKIA[A-Z0-9]{4}"),
-    Rule("hex", "[0-9a-f]+", 32, fires="[0-9a-f]{32}"),
+    Rule("access", "AKIA[A-Z0-9]+", 16),
+    Rule("hex", "[0-9a-f]{32,}"),
 )
 #: Public key and token formats that the base rules do not name.
 MORE_RULES = (
-    Rule("private_key", r"-----BEGIN [A-Z ]*PRIVATE KEY-----", fires="-----BEGIN "),
-    Rule("forge_token", "gh[pousr]_[A-Za-z0-9]{20,}", fires="gh[pousr]_[A-Za-z0-9]{2}"),
-    Rule("chat_token", r"xox[abprs]\-[A-Za-z0-9\-]{10,}", fires=r"xox[abprs]\-"),
-    Rule("jwt", r"eyJ[A-Za-z0-9_\-]{8,}\.[A-Za-z0-9_\-]{8,}\.[A-Za-z0-9_\-]+", fires=r"eyJ[A-Za-z0-9_\-]{2}"),
+    Rule("private_key", r"-----BEGIN [A-Z ]*PRIVATE KEY-----"),
+    Rule("forge_token", "gh[pousr]_[A-Za-z0-9]+", 24),
+    Rule("chat_token", r"xox[abprs]\-[A-Za-z0-9\-]+", 15),
+    Rule("jwt", r"eyJ[A-Za-z0-9_\-]+\.[A-Za-z0-9_\-]+\.[A-Za-z0-9_\-]+", strict=r"eyJ[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]+"),
 )
 RULES = BASE_RULES + MORE_RULES
 
@@ -59,35 +58,31 @@ _HEAD = re.compile(r"""["']?\x20*[:=]\x20*["']?""")
 @dataclass(frozen=True)
 class Compiled:
     rules: tuple[Rule, ...]
-    detect: Dfa
-    which: Dfa
+    every: Dfa
+    starts: tuple[Dfa, ...]
     single: tuple[Dfa, ...]
 
 
 def compile_all(rules: tuple[Rule, ...] = RULES) -> Compiled:
-    """``detect`` stops at the first match of any rule; ``which`` tells the rules; one anchored automaton places each rule."""
-    scanning = [Pattern(r.fires) if r.fires else r.tree() for r in rules]
-    return Compiled(rules, compile_rules(scanning, True, True), compile_rules(scanning, True), tuple(compile_rules([r.tree()], False) for r in rules))
+    """``every`` tells the rules that match anywhere; per rule, one backward automaton finds starts, one anchored one ends."""
+    trees = [r.tree() for r in rules]
+    return Compiled(rules, compile_rules(trees, True), tuple(compile_rules([t], True, True) for t in trees), tuple(compile_rules([t], False) for t in trees))
 
 
 class Engine:
     def __init__(self, compiled: Compiled):
         self.rules, self.compiled = compiled.rules, compiled
-        self.detect, self.which = Scanner(compiled.detect), Scanner(compiled.which)
+        self.every = Scanner(compiled.every)
+        self.every.quiet()
+        self.starts = [Scanner(d) for d in compiled.starts]
         self.single = [Scanner(d) for d in compiled.single]
-        self.firsts = [frozenset(b for b in range(256) if d.table[d.start * d.classes + d.byte_class[b]] >= 0) for d in compiled.single]
-        self.first_find = [re.compile(b"[" + b"".join(re.escape(bytes([b])) for b in sorted(f)) + b"]") for f in self.firsts]
 
     def spans(self, text: str) -> list[tuple[str, int, int]]:
         """(kind, start, end) in code points by start, then rule order; ends are exclusive."""
         data = text.encode()
-        if id(reduce(getitem, data.translate(self.detect.dfa.byte_class), self.detect.start)) not in self.detect.accept:
+        hit = self.every.found(data.translate(self.every.dfa.byte_class))
+        if not hit:
             return []
-        row, hit, accept = self.which.start, 0, self.which.accept
-        for c in data.translate(self.which.dfa.byte_class):
-            row = row[c]
-            if id(row) in accept:
-                hit |= accept[id(row)]
         found = [(a, b, k) for k in range(len(self.rules)) if hit >> k & 1 for a, b in self._place(k, data)]
         found.sort(key=lambda x: (x[0], x[2]))
         if data.isascii():
@@ -100,19 +95,17 @@ class Engine:
         return out
 
     def _place(self, k: int, data: bytes) -> Iterator[tuple[int, int]]:
-        """Leftmost non-overlapping longest matches of one rule; too short ones use up their text."""
-        rule, scanner = self.rules[k], self.single[k]
-        classes, find = data.translate(scanner.dfa.byte_class), self.first_find[k].search
-        at = 0
-        while (m := find(data, at)) is not None:
-            a = m.start()
-            b = scanner.longest(classes, a)
-            if b < 0:
-                at = a + 1
+        """Leftmost non-overlapping longest matches of one rule; those that do not count use up their text."""
+        rule, back, ahead = self.rules[k], self.starts[k], self.single[k]
+        classes, at = data.translate(ahead.dfa.byte_class), 0
+        for read in reversed(back.ends(data[::-1].translate(back.dfa.byte_class))):
+            a = len(data) - read
+            if a < at:
                 continue
-            at = b
-            if self._size(rule, data[a:b].decode()) >= rule.least:
-                yield a, b
+            at = ahead.longest(classes, a)
+            match = data[a:at].decode()
+            if self._size(rule, match) >= rule.least and (not rule.strict or re.fullmatch(rule.strict, match)):
+                yield a, at
 
     @staticmethod
     def _size(rule: Rule, match: str) -> int:
@@ -123,9 +116,11 @@ class Engine:
 
 
 _ENGINES: dict[int, Engine] = {}
+keeps("secrets", _ENGINES.clear)
 
 
 def _engine(table) -> Engine:
+    claim("secrets")
     compiled = table.value
     if id(compiled) not in _ENGINES:
         _ENGINES.clear()

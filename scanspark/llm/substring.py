@@ -1,7 +1,7 @@
 """Removal of repeated passages with suffix automata of reference shards.
 
-Two uses. ``against_reference`` broadcasts the automata of a small reference corpus (checked size) and
-streams documents through them. ``self_dedup`` makes the corpus its own reference: since that has no size
+Two uses. ``against_reference`` broadcasts the automata of a reference corpus, a bounded number of shards at a
+time, and streams documents through them. ``self_dedup`` makes the corpus its own reference: since that has no size
 bound, the reference is sharded by content instead of broadcast. A shard is an anchor, the winnowed
 least 6-gram of a 13-word window: equal windows have equal anchors, so a window needs only the shard
 of its anchor. Only anchors that occur under two ids travel with their words; each shard's task builds an
@@ -18,17 +18,19 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from scanspark.cluster import ship, shuffle_partitions
+from scanspark.cluster import cut, discard, ship, shuffle_partitions
 from scanspark.llm.bpe import _Cache
-from scanspark.llm.common import map_rows, map_stream, sha256, space_words, texts
+from scanspark.llm.common import claim, keeps, map_rows, map_stream, sha256, space_words, texts
 from scanspark.llm.winnow import _LOW, gram_hashes
 
 WINDOW = 13
 GRAM = 6
 #: Bytes of text that one bucket of documents has, about.
 BUCKET_BYTES = 4 << 20
-#: Bytes of a reference corpus that may be broadcast.
-REFERENCE_BYTES = 64 << 20
+#: Bytes of reference text that are broadcast at a time; their automata take about 60 times that in every worker.
+ROUND_BYTES = 4 << 20
+#: Occurrences over the corpus beyond which an anchor is hot: its passages are dealt window by window.
+HOT = 4096
 
 
 class SuffixAutomaton:
@@ -88,33 +90,56 @@ class SuffixAutomaton:
                 yield i - least + 1, self.first[state]
 
 
-def against_reference(docs: DataFrame, reference: DataFrame, least: int = WINDOW, shard_bytes: int = 8 << 20, limit: int = REFERENCE_BYTES) -> DataFrame:
+def against_reference(docs: DataFrame, reference: DataFrame, least: int = WINDOW, shard_bytes: int = 1 << 20, round_bytes: int = ROUND_BYTES) -> DataFrame:
     """doc_id, n_words, n_removed, kept text: words in windows that occur in ``reference`` (column text) go.
 
-    The reference is cut into shards of bounded bytes, one broadcast automaton each; a reference beyond
-    ``limit`` is refused, since it must be sharded with ``self_dedup`` over the union instead.
+    The reference is cut into shards of bounded bytes, one suffix automaton each. As many as make ``round_bytes`` are
+    broadcast at a time and all documents are streamed through them; a larger reference takes more rounds, between
+    which the words found so far are kept as bits of the row. Null texts have no words, null reference texts and
+    repeated ones count for nothing; an empty reference removes nothing.
     """
-    size = reference.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    if size > limit:
-        raise ValueError(f"reference has {size} bytes; at most {limit} are broadcast")
-    shards, held = [SuffixAutomaton()], 0
-    for r in reference.where("text is not null").select("text").distinct().toLocalIterator():
-        shards[-1].add(space_words(r["text"].encode()), True)
-        held += len(r["text"])
-        if held > shard_bytes:
-            shards.append(SuffixAutomaton())
-            held = 0
-    shared = docs.sparkSession.sparkContext.broadcast(shards)
-
-    def make():
+    texts_of = reference.where("text is not null").select("text").distinct()
+    size = texts_of.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    rounds = max(1, -(-size // round_bytes))
+    state = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.lit(None).cast("binary").alias("gone"))
+    spark = docs.sparkSession
+    for k in range(rounds):
+        shards, held = [SuffixAutomaton()], 0
+        for r in texts_of.where(F.pmod(F.xxhash64("text"), F.lit(rounds)) == k).toLocalIterator():
+            shards[-1].add(space_words(r["text"].encode()), True)
+            held += len(r["text"])
+            if held > shard_bytes:
+                shards.append(SuffixAutomaton())
+                held = 0
+        shared = spark.sparkContext.broadcast(shards)
+
+        def make(shared=shared):
+            claim("substring")
+
+            def work(c: dict) -> dict:
+                masks = []
+                for t, before in zip(texts(c["text"]), c["gone"].to_pylist()):
+                    words = space_words(t.encode())
+                    gone = np.zeros(len(words), bool) if before is None else np.unpackbits(np.frombuffer(before, np.uint8), count=len(words)).astype(bool)
+                    for a in shared.value:
+                        for start, _ in a.windows(words, least):
+                            gone[start : start + least] = True
+                    masks.append(np.packbits(gone).tobytes())
+                return {"doc_id": c["doc_id"], "text": c["text"], "gone": masks}
+
+            return work
+
+        step = map_rows(state, make, "doc_id long, text string, gone binary")
+        after = cut(step) if rounds > 1 else step
+        discard(state)
+        state = after
+
+    def make_rows():
         def work(c: dict) -> dict:
             out = {"doc_id": c["doc_id"], "n_words": [], "n_removed": [], "kept": []}
-            for t in texts(c["text"]):
+            for t, mask in zip(texts(c["text"]), c["gone"].to_pylist()):
                 words = space_words(t.encode())
-                gone = np.zeros(len(words), bool)
-                for a in shared.value:
-                    for start, _ in a.windows(words, least):
-                        gone[start : start + least] = True
+                gone = np.unpackbits(np.frombuffer(mask, np.uint8), count=len(words)).astype(bool)
                 out["n_words"].append(len(words))
                 out["n_removed"].append(int(gone.sum()))
                 out["kept"].append(b" ".join(w for w, g in zip(words, gone) if not g).decode())
@@ -122,10 +147,11 @@ def against_reference(docs: DataFrame, reference: DataFrame, least: int = WINDOW
 
         return work
 
-    return map_rows(docs.select(F.col("doc_id").cast("long"), "text"), make, "doc_id long, n_words long, n_removed long, kept string")
+    return map_rows(state, make_rows, "doc_id long, n_words long, n_removed long, kept string")
 
 
-_HASH = _Cache(xxhash.xxh64_intdigest, 500_000)
+_HASH = _Cache(xxhash.xxh64_intdigest, 400_000)
+keeps("substring", _HASH.clear)
 
 
 def anchors(words: list[bytes], window: int = WINDOW, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -153,7 +179,8 @@ def _rows_of(t: pa.Table) -> Iterator[tuple]:
 
 
 def _seen(bucket_rows: pa.Table) -> pa.Table:
-    """Distinct anchors of a bucket with the least id and how far the greatest lies above it."""
+    """Distinct anchors of a bucket with the least id, how far the greatest lies above it, and how often they occur."""
+    claim("substring")
     found, owners = [], []
     for doc_id, words in _rows_of(bucket_rows):
         if doc_id is not None:
@@ -166,11 +193,11 @@ def _seen(bucket_rows: pa.Table) -> pa.Table:
     a, d = a[order], d[order]
     start = np.flatnonzero(np.concatenate([[True], a[1:] != a[:-1]])) if len(a) else np.zeros(0, np.int64)
     end = np.concatenate([start[1:], [len(a)]]) - 1 if len(a) else start
-    return pa.table({"a": a[start], "low": d[start], "more": d[end] - d[start]})
+    return pa.table({"a": a[start], "low": d[start], "more": d[end] - d[start], "times": (end - start + 1).astype(np.int32)})
 
 
-def _occurrences(bucket_rows: pa.Table, flagged: np.ndarray) -> Iterator[tuple]:
-    """(row, doc_id, words, anchor, first window, windows, passage) of anchors in ``flagged`` (ascending)."""
+def _occurrences(bucket_rows: pa.Table, flagged: np.ndarray, hot: np.ndarray) -> Iterator[tuple]:
+    """(row, doc_id, words, anchor, first window, windows, passage) of anchors in ``flagged`` (ascending), of hot ones window by window."""
     if not len(flagged):
         return
     for row, (doc_id, words) in enumerate(_rows_of(bucket_rows)):
@@ -180,23 +207,39 @@ def _occurrences(bucket_rows: pa.Table, flagged: np.ndarray) -> Iterator[tuple]:
         at = np.minimum(np.searchsorted(flagged, a), len(flagged) - 1)
         for k in np.flatnonzero(flagged[at] == a).tolist():
             s, c = int(first[k]), int(count[k])
-            yield row, doc_id, words, int(a[k]), s, c, b" ".join(words[s : s + c + WINDOW - 1])
+            if hot[at[k]]:
+                for i in range(s, s + c):
+                    yield row, doc_id, words, int(a[k]), i, 1, b" ".join(words[i : i + WINDOW])
+            else:
+                yield row, doc_id, words, int(a[k]), s, c, b" ".join(words[s : s + c + WINDOW - 1])
 
 
 def _ident(anchor: int, passage: bytes) -> int:
     return xxhash.xxh64_intdigest(passage, anchor & 0xFFFFFFFFFFFFFFFF) - (1 << 63)
 
 
+def _flags(table: pa.Table) -> tuple[np.ndarray, np.ndarray]:
+    """Ascending anchors and whether each is hot."""
+    a, at = np.unique(np.asarray(table.column("a")), return_index=True)
+    return a, np.asarray(table.column("hot"))[at] if len(a) else np.zeros(0, bool)
+
+
 def _passages(bucket_rows: pa.Table, flagged: pa.Table) -> pa.Table:
-    """Distinct passages of flagged anchors in a bucket with the least id and how far the greatest lies above it."""
+    """Distinct passages of flagged anchors in a bucket with the least id and how far the greatest lies above it.
+
+    ``deal`` brings equal windows together: the anchor, or for a hot one the window itself.
+    """
+    claim("substring")
     found: dict[tuple, list] = {}
-    for _, doc_id, _, a, _, _, passage in _occurrences(bucket_rows, np.unique(np.asarray(flagged.column("a")))):
+    names, hot = _flags(flagged)
+    for _, doc_id, _, a, _, _, passage in _occurrences(bucket_rows, names, hot):
         bounds = found.setdefault((a, passage), [doc_id, doc_id])
         bounds[0], bounds[1] = min(bounds[0], doc_id), max(bounds[1], doc_id)
-    keys = list(found)
+    a = np.array([k[0] for k in found], np.int64)
+    is_hot = hot[np.searchsorted(names, a)] if len(a) else np.zeros(0, bool)
     return pa.table({
-        "a": pa.array([k[0] for k in keys], pa.int64()), "passage": pa.array([k[1] for k in keys], pa.binary()),
-        "low": pa.array([v[0] for v in found.values()], pa.int64()), "more": pa.array([v[1] - v[0] for v in found.values()], pa.int64()),
+        "deal": pa.array([_ident(*k) if h else k[0] for k, h in zip(found, is_hot.tolist())], pa.int64()), "a": pa.array(np.where(is_hot, a, 0), pa.int64(), mask=~is_hot),
+        "passage": pa.array([k[1] for k in found], pa.binary()), "low": pa.array([v[0] for v in found.values()], pa.int64()), "more": pa.array([v[1] - v[0] for v in found.values()], pa.int64()),
     })
 
 
@@ -226,22 +269,23 @@ class _Shard:
 def _judged(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
     current, shard = None, None
     for b in batches:
-        out = {n: [] for n in ("at", "a", "ident", "low", "windows")}
-        for a, low, passage, more in zip(*(b.column(n).to_pylist() for n in ("a", "low", "passage", "more"))):
-            if a != current:
-                current, shard = a, _Shard()
+        out = {n: [] for n in ("at", "a", "hot", "ident", "low", "windows")}
+        for deal, hot, low, passage, more in zip(*(b.column(n).to_pylist() for n in ("deal", "a", "low", "passage", "more"))):
+            if deal != current:
+                current, shard = deal, _Shard()
             least, windows = shard.judge(passage, low)
             if low + more > least or windows:
-                for n, v in zip(out, (low, a, _ident(a, passage), least, windows)):
+                a = deal if hot is None else hot
+                for n, v in zip(out, (low, a, hot is not None, _ident(a, passage), least, windows)):
                     out[n].append(v)
         yield out
 
 
 def _removed(bucket_rows: pa.Table, verdicts: pa.Table, keep_text: bool) -> pa.Table:
+    claim("substring")
     known = {i: (low, w) for i, low, w in zip(*(verdicts.column(n).to_pylist() for n in ("ident", "low", "windows")))}
-    flagged = np.unique(np.asarray(verdicts.column("a"))) if verdicts.num_rows else np.zeros(0, np.int64)
     gone: dict[int, np.ndarray] = {}
-    for row, doc_id, words, a, s, c, passage in _occurrences(bucket_rows, flagged):
+    for row, doc_id, words, a, s, c, passage in _occurrences(bucket_rows, *_flags(verdicts)):
         verdict = known.get(_ident(a, passage))
         if verdict is None:
             continue
@@ -272,7 +316,9 @@ def self_dedup(docs: DataFrame, keep_text: bool = False) -> DataFrame:
     A window of 13 words goes if it also starts under a smaller doc_id; windows are judged on the input.
     Rows that repeat an id do not affect each other. Null texts have no words; rows with null ids are kept
     whole and remove nothing. Documents are dealt once into buckets; what travels otherwise is one record
-    per bucket and distinct anchor or passage, so a passage in a third of all documents is one record a bucket.
+    per bucket and distinct anchor or passage, so a passage in a third of all documents is one record a bucket. An
+    anchor that occurs very often, such as a line of a third of all documents, would gather all that stands around it
+    in one task; its windows are dealt each by itself, so that only equal ones meet.
     """
     spark = docs.sparkSession
     ship(spark)
@@ -285,12 +331,13 @@ def self_dedup(docs: DataFrame, keep_text: bool = False) -> DataFrame:
     bucket = lambda c: F.pmod(F.xxhash64(c), F.lit(buckets))
     dealt = rows.withColumn("bucket", F.when(F.col("doc_id").isNull(), bucket("text")).otherwise(bucket("doc_id")))
     dealt = dealt.repartition(parts, "bucket")
-    seen = dealt.groupBy("bucket").applyInArrow(_seen, "a long, low long, more long")
+    seen = dealt.groupBy("bucket").applyInArrow(_seen, "a long, low long, more long, times int")
     by_anchor = Window.partitionBy("a")
-    flagged = seen.withColumn("least", F.min("low").over(by_anchor)).withColumn("most", F.max(F.col("low") + F.col("more")).over(by_anchor)).where("least < most").select(bucket("low").alias("bucket"), "a")
-    passages = dealt.groupBy("bucket").cogroup(flagged.groupBy("bucket")).applyInArrow(_passages, "a long, passage binary, low long, more long")
-    sorted_passages = passages.repartition(parts, "a").sortWithinPartitions("a", "low", "passage")
-    judged = map_stream(sorted_passages, _judged, "at long, a long, ident long, low long, windows array<int>").select(bucket("at").alias("bucket"), "a", "ident", "low", "windows")
+    flagged = seen.withColumn("least", F.min("low").over(by_anchor)).withColumn("most", F.max(F.col("low") + F.col("more")).over(by_anchor)).withColumn("hot", F.sum("times").over(by_anchor) > HOT)
+    flagged = flagged.where("least < most").select(bucket("low").alias("bucket"), "a", "hot")
+    passages = dealt.groupBy("bucket").cogroup(flagged.groupBy("bucket")).applyInArrow(_passages, "deal long, a long, passage binary, low long, more long")
+    sorted_passages = passages.repartition(parts, "deal").sortWithinPartitions("deal", "low", "passage")
+    judged = map_stream(sorted_passages, _judged, "at long, a long, hot boolean, ident long, low long, windows array<int>").select(bucket("at").alias("bucket"), "a", "hot", "ident", "low", "windows")
     schema = "doc_id long, n_words long, n_removed long, kept_sha256 string" + (", kept string" if keep_text else "")
     return dealt.groupBy("bucket").cogroup(judged.groupBy("bucket")).applyInArrow(lambda left, right: _removed(left, right, keep_text), schema)
 

@@ -1,22 +1,24 @@
 """Benchmark decontamination: prefix-filtered set join of item windows with documents.
 
 A window occurs in a document only if its rarest word does, so one prefix word per window is enough
-to find every candidate. A candidate must fit the document's length and position, and is then
+to find every candidate. Rarity is counted over all documents. A candidate must fit the document's length and position, and is then
 compared word by word.
 """
 
 from __future__ import annotations
 
 from collections import Counter, defaultdict
+from collections.abc import Iterator, Mapping
 
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from scanspark.llm.common import alnum_words, map_rows, row_key, sha256, texts
+from scanspark.llm.common import alnum_words, claim, fresh, map_rows, map_stream, row_key, sha256, texts
 
 WINDOW = 13
-#: Bytes of benchmark text in one broadcast block.
-BLOCK_BYTES = 32 << 20
+#: Bytes of benchmark text in one broadcast block; its index takes about 65 times that in every worker.
+BLOCK_BYTES = 2 << 20
 
 
 def item_windows(text: str, size: int = WINDOW) -> list[tuple[bytes, ...]]:
@@ -26,8 +28,12 @@ def item_windows(text: str, size: int = WINDOW) -> list[tuple[bytes, ...]]:
     return [tuple(words[i : i + size]) for i in range(max(1, len(words) - size + 1))]
 
 
-def build_index(items: list[tuple[str, str]], size: int = WINDOW) -> dict[bytes, list]:
-    """prefix word -> [(offset, length, {window: item ids})], the word being the rarest of each window."""
+def build_index(items: list[tuple[str, str]], size: int = WINDOW, seen: Mapping[bytes, int] | None = None) -> dict[bytes, list]:
+    """prefix word -> [(offset, length, {window: item ids})], the word being the rarest of each window.
+
+    ``seen`` counts words over the documents; words that are as rare there are ordered by the windows that have them.
+    """
+    seen = seen or {}
     owners: dict[tuple, set] = defaultdict(set)
     for item_id, text in items:
         for w in item_windows(text, size):
@@ -35,11 +41,27 @@ def build_index(items: list[tuple[str, str]], size: int = WINDOW) -> dict[bytes,
     often = Counter(x for w in owners for x in set(w))
     index: dict[bytes, dict] = defaultdict(lambda: defaultdict(dict))
     for w, ids in owners.items():
-        token = min(w, key=lambda x: (often[x], -len(x), x))
+        token = min(w, key=lambda x: (seen.get(x, 0), often[x], -len(x), x))
         index[token][(w.index(token), len(w))][w] = tuple(sorted(ids))
     return {t: [(off, n, windows) for (off, n), windows in sorted(by.items())] for t, by in index.items()}
 
 
+def document_counts(docs: DataFrame, items: list[tuple[str, str]]) -> dict[bytes, int]:
+    """How often each word of the items (bounded by their block) occurs over all rows of ``docs`` (column text)."""
+    shared = docs.sparkSession.sparkContext.broadcast({w for _, text in items for w in alnum_words(text)})
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
+        claim("decontaminate")
+        known, counts = shared.value, Counter()
+        for b in batches:
+            for t in texts(b.column("text")):
+                counts.update(filter(known.__contains__, alnum_words(t)))
+        yield {"word": list(counts), "n": list(counts.values())}
+
+    rows = map_stream(docs.select("text"), run, "word binary, n long").groupBy("word").agg(F.sum("n").alias("n"))
+    return {bytes(r["word"]): r["n"] for r in rows.collect()}
+
+
 def match(words: list[bytes], index: dict[bytes, list]) -> tuple[list[tuple[int, int]], set[str]]:
     """Word ranges of occurring windows, and the items they belong to."""
     spans, items = [], set()
@@ -88,9 +110,10 @@ def contamination(docs: DataFrame, benchmark: DataFrame, size: int = WINDOW, blo
     blocks = _blocks(benchmark, block_bytes)
 
     def one(items: list, final: bool) -> DataFrame:
-        index = spark.sparkContext.broadcast(build_index(items, size))
+        index = spark.sparkContext.broadcast(build_index(items, size, document_counts(rows, items)))
 
         def make():
+            claim("decontaminate")
             table = index.value
 
             def work(c: dict) -> dict:
@@ -151,19 +174,19 @@ def keep_clean(docs: DataFrame, benchmark: DataFrame, size: int = WINDOW, block_
     """Rows of ``docs`` that are not contaminated, with all their columns.
 
     Map-only while the benchmark fits one block; else contaminated rows leave by an anti-join on id and content.
+    Null, empty and wordless texts stay; equal rows are judged alike; an empty table or benchmark changes nothing.
     """
-    import pyarrow as pa
-
     spark = docs.sparkSession
     blocks = _blocks(benchmark, block_bytes)
     first = next(blocks)
     if next(blocks, None) is not None:
-        key = row_key(docs, "doc_id", "text")
-        bad = contamination(docs, benchmark, size, block_bytes, keep_key=True).where("contaminated").select(F.col("n").alias("__bad")).distinct()
-        return docs.join(bad, key == F.col("__bad"), "left_anti")
-    index = spark.sparkContext.broadcast(build_index(first, size))
+        key, name = row_key(docs, "doc_id", "text"), fresh("bad", docs.columns)
+        bad = contamination(docs, benchmark, size, block_bytes, keep_key=True).where("contaminated").select(F.col("n").alias(name)).distinct()
+        return docs.join(bad, key == F.col(name), "left_anti")
+    index = spark.sparkContext.broadcast(build_index(first, size, document_counts(docs, first)))
 
     def make():
+        claim("decontaminate")
         table = index.value
 
         def clean(text: str) -> bool:

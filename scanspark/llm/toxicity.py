@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from scanspark.llm.bpe import _Cache
-from scanspark.llm.common import alnum_words, map_rows, texts
+from scanspark.llm.common import alnum_words, claim, keeps, map_rows, texts
 
 #: Bound on the labelled rows that the models are fitted on: those of least hash, so any table order gives the same.
 SAMPLE_ROWS = 6000
@@ -151,9 +151,15 @@ def fit_chain(rows: list[np.ndarray], labels: np.ndarray, folds: int = 4, featur
 
 
 def train(docs: DataFrame, labels: DataFrame, chain: Sequence[tuple] = CHAIN, sample_rows: int = SAMPLE_ROWS) -> Chain:
-    """Fit the chain on at most ``sample_rows`` labelled rows (documented bound); null labels are left out."""
+    """Fit the chain on at most ``sample_rows`` labelled ids (documented bound).
+
+    Labels with a null are left out. An id with several labels has the least of them, an id with several texts the one
+    of least features, so the fit does not depend on the order of rows. Without labels, or with one class only, the
+    model of a category is a constant. Empty texts have no features; other columns are ignored.
+    """
     columns = [c for c, _, _ in chain]
-    chosen = labels.select(F.col("doc_id").cast("long").alias("doc_id"), *columns).dropna().dropDuplicates(["doc_id"])
+    chosen = labels.select(F.col("doc_id").cast("long").alias("doc_id"), *columns).dropna()
+    chosen = chosen.groupBy("doc_id").agg(F.min(F.struct(*columns)).alias("label")).select("doc_id", "label.*")
     total = chosen.count()
     if total > sample_rows:  # about sample_rows rows pass this cut, so no task sends that many of its own
         share = (sample_rows + 8 * sample_rows**0.5 + 10) / total
@@ -169,7 +175,8 @@ def train(docs: DataFrame, labels: DataFrame, chain: Sequence[tuple] = CHAIN, sa
 
         return work
 
-    got = map_rows(pairs, make, "doc_id long, feats binary, " + ", ".join(f"{c} int" for c in columns)).collect()
+    made = map_rows(pairs, make, "doc_id long, feats binary, " + ", ".join(f"{c} int" for c in columns))
+    got = made.groupBy("doc_id").agg(F.min(F.struct("feats", *columns)).alias("row")).select("doc_id", "row.*").collect()
     got.sort(key=lambda r: (crc32(str(r["doc_id"]).encode()), r["doc_id"], bytes(r["feats"])))
     y = np.array([[float(r[c] == v) for c, v, _ in chain] for r in got]).reshape(len(got), len(chain))
     feats = [np.frombuffer(r["feats"], dtype=np.int32) for r in got]
@@ -195,6 +202,7 @@ class Scorer:
 
 
 _SCORERS: dict[int, Scorer] = {}
+keeps("toxicity", _SCORERS.clear)
 
 
 def score(docs: DataFrame, chain: Chain) -> DataFrame:
@@ -206,6 +214,7 @@ def score(docs: DataFrame, chain: Chain) -> DataFrame:
     last = chain.names[-1]
 
     def make():
+        claim("toxicity")
         chain_here = shared.value
         if id(chain_here) not in _SCORERS:
             _SCORERS.clear()
@@ -223,10 +232,14 @@ def score(docs: DataFrame, chain: Chain) -> DataFrame:
 
 
 def keep_clean(docs: DataFrame, chain: Chain) -> DataFrame:
-    """Rows of ``docs`` that the chain's last category does not reject, with all their columns; map-only."""
+    """Rows of ``docs`` that the chain's last category does not reject, with all their columns; map-only.
+
+    Null and empty texts are judged as texts without features; equal rows are judged alike; an empty table stays empty.
+    """
     shared = docs.sparkSession.sparkContext.broadcast(chain)
 
     def make():
+        claim("toxicity")
         scorer = Scorer(shared.value)
         cut = shared.value.models[-1].threshold
 

@@ -74,16 +74,14 @@ def fingerprint(text: str, k: int = GRAM, w: int = WINDOW) -> Fingerprint:
     hashes = gram_hashes(codes, min(k, len(codes)))
     n = len(hashes)
     w = min(w, n)
-    least = (hashes & ~_LOW) | (_LOW - np.arange(n, dtype=np.uint64))  # a later position is less: rightmost of ties
+    at = np.arange(n)  # place of the least hash of each window, grown by doubling; equal hashes leave the later one
     size = 1
-    while size * 2 <= w:
-        least = np.minimum(least[:-size], least[size:])
-        size *= 2
-    if size < w:
-        m = n - w + 1
-        least = np.minimum(least[:m], least[w - size : w - size + m])
-    least = least[np.concatenate([[True], least[1:] != least[:-1]])]
-    at = (_LOW - (least & _LOW)).astype(np.int64)
+    while size < w:
+        step = min(size, w - size)
+        early, late = at[:-step], at[step:]
+        at = np.where(hashes[late] <= hashes[early], late, early)
+        size += step
+    at = at[np.concatenate([[True], at[1:] != at[:-1]])]
     return Fingerprint(hashes[at], at)
 
 

@@ -6,6 +6,7 @@ import itertools
 import math
 import random
 import re
+import time
 import zlib
 from collections import Counter
 
@@ -129,7 +130,7 @@ def test_winnowing_by_definition():
             assert not len(f.hashes)
             continue
         h = winnow.gram_hashes(np.array([ord(c) for c in text]), min(k, len(text)))
-        top = [int(v) >> 32 for v in h]
+        top = [int(v) for v in h]
         width = min(w, len(h))
         chosen = {max(j for j in range(i, i + width) if top[j] == min(top[i : i + width])) for i in range(len(h) - width + 1)}
         assert f.positions.tolist() == sorted(chosen)
@@ -165,11 +166,37 @@ def test_tokens_equal_the_library(name):
         assert t.decode(ids) == lib.decode(ids, skip_special_tokens=False)
     for _ in range(40):  # the window fills many times and the tokens stay those of the whole
         word = "".join(rnd.choice("thearinoesld") for _ in range(4000)).encode()
-        machine = bpe.Transducer(t.merges, chunk=5)
+        machine = bpe.Transducer(t.merges, step=5)
         symbols = t.merges.symbols(word)
         assert [*machine.feed(symbols), *machine.finish()] == t.merges.merge(symbols)
 
 
+@pytest.mark.parametrize("name", ["word_bpe_49k.json", "byte_bpe_50k.json"])
+def test_every_token_comes_from_the_machine(name, monkeypatch):
+    t, lib = bpe.Tokenizer(_tokenizer_assets.path(name)), tokenizers.Tokenizer.from_file(_tokenizer_assets.path(name))
+    long = "".join(random.Random(1).choice("thearinoesld") for _ in range(2000))
+    data = [x for _, x in texts()[:60]] + [f"some words {long} and more {long}"]
+    total = sum(len(t.encode(x)) // 4 for x in data)
+    assert total == sum(len(lib.encode(x, add_special_tokens=False).ids) for x in data)
+    kept = sum(len(v) // 4 for v in t.word_ids.values())  # what repeats comes from the memo of the machine's words
+    again = t.machine.emitted - kept
+    assert kept < t.machine.emitted and again >= 2 * len(lib.encode(long, add_special_tokens=False).ids) - 1
+    monkeypatch.setattr(bpe, "BLOCK", 64)  # many blocks a text, and pre-tokens of many blocks
+    for x in [*data, *WEIRD, "x" * 1000 + " " + "Straße ÉCOLE ΣΑΣ " * 40 + "end of <|endoftext|> it  all " * 9]:
+        parts = list(t.stream(x))
+        assert np.frombuffer(b"".join(parts), "<u4").tolist() == lib.encode(x, add_special_tokens=False).ids
+
+
+def test_memory_is_flat_on_a_long_pre_token():
+    t = bpe.Tokenizer(_tokenizer_assets.path("byte_bpe_50k.json"))
+    word = b"thearinoesld" * (10_000_000 // 12)
+    n = 0
+    for part in t._long_word(word[:600_000]):
+        n += len(part) // 4
+        assert len(part) <= 8 * bpe.BLOCK
+    assert n == t.machine.emitted and t.machine.most <= t.machine.limit + t.machine.step and not t.machine.window
+
+
 def test_token_counts(spark, docs):
     lib = tokenizers.Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
     for entries in (16, 65_536):  # what the table lacks is encoded exactly
@@ -272,8 +299,10 @@ def _passage_cases():
     return out + [(90, "z " * 40), (91, "z " * 30), (91, "z " * 20)]
 
 
-@pytest.mark.parametrize("case", ["tables", "passages"])
-def test_removed_words_by_definition(spark, docs, case):
+@pytest.mark.parametrize("case", ["tables", "passages", "hot"])
+def test_removed_words_by_definition(spark, docs, case, monkeypatch):
+    if case == "hot":  # the local workers are forked from here
+        monkeypatch.setattr(substring, "HOT", 3)
     data = texts() if case == "tables" else _passage_cases()
     df = docs if case == "tables" else spark.createDataFrame(data, "doc_id long, text string")
     first = {}
@@ -297,8 +326,10 @@ def test_against_a_reference(spark):
     d = spark.createDataFrame([(1, "a " + " ".join(f"r{i}" for i in range(5, 25)) + " b"), (2, "r1 r2"), (3, None)], "doc_id long, text string")
     got = {r["doc_id"]: (r["n_removed"], r["kept"]) for r in rows(substring.against_reference(d, ref))}
     assert got == {1: (20, "a b"), 2: (0, "r1 r2"), 3: (0, "")}
-    with pytest.raises(ValueError, match="at most"):
-        substring.against_reference(d, ref, limit=10)
+    many = spark.createDataFrame([(" ".join(f"r{i}" for i in range(k, k + 16)),) for k in range(0, 40, 2)], "text string")
+    one = rows(substring.against_reference(d, many))
+    assert sorted(one) == sorted(rows(substring.against_reference(d, many, shard_bytes=40, round_bytes=200)))  # several rounds
+    assert {r["doc_id"]: r["n_removed"] for r in one} == {1: 20, 2: 0, 3: 0}
 
 
 # --- 7 -----------------------------------------------------------------------------------------------------
@@ -463,16 +494,49 @@ def test_components_of_a_long_chain(spark):
     assert components.components(df.limit(0)).count() == 0
 
 
-def test_prefilter_stubs_start_every_match():
-    """A text whose only jwt has _ or - near its start is found; each stub matches at the start of its rule's samples."""
-    samples = {
-        "access": "AKIA" + "Z9" * 8, "hex": "0a" * 16, "private_key": "-----BEGIN RSA PRIVATE KEY-----", "forge_token": "ghp_" + "aZ" * 10, "chat_token": "xoxb-" + "1-" * 5,
-        "jwt": "eyJ_-aaaaaaa.bbbbbbbbb.c",
-    }
+STRICT = {
+    "private_key": r"-----BEGIN [A-Z ]*PRIVATE KEY-----", "forge_token": "gh[pousr]_[A-Za-z0-9]+", "chat_token": r"xox[abprs]-[A-Za-z0-9-]+", "jwt": r"eyJ[A-Za-z0-9_-]+\.[A-Za-z0-9_-]+\.[A-Za-z0-9_-]+",
+}
+
+
+def test_further_rules_equal_the_regexes():
+    engine, rnd = secrets.Engine(secrets.compile_all()), random.Random(9)
+    parts = ["eyJ", "eyJ_-", ".", "abcdefgh", "-", "_", "ghp_", "gho_", "0123456789abcdefghijkl", "xoxb-", "xoxp-12", "-----BEGIN ", "RSA ", "PRIVATE KEY-----", "-----BEGIN EC PRIVATE KEY-----", "ghp_0123456789abcdefghijkl", " ", "é", "a", "\n"]
+    counts = Counter()
+    for _ in range(6000):
+        x = "".join(rnd.choice(parts) for _ in range(rnd.randrange(1, 16)))
+        want = []
+        for i, rule in enumerate(secrets.MORE_RULES):
+            for m in re.finditer(STRICT[rule.kind], x):
+                if len(m[0]) >= rule.least and (not rule.strict or re.fullmatch(rule.strict, m[0])):
+                    want.append((m.start(), i, rule.kind, m.end()))
+                    counts[rule.kind] += 1
+        assert [s for s in engine.spans(x) if s[0] in STRICT] == [(k, a, b) for a, _, k, b in sorted(want)]
+    assert min(counts[k] for k in STRICT) > 5
+
+
+def test_secret_scan_is_linear_and_crosses_blocks():
     engine = secrets.Engine(secrets.compile_all())
-    for rule in secrets.RULES:
-        if rule.fires:
-            assert re.match(rule.fires, samples[rule.kind]) and re.fullmatch(rule.pattern, samples[rule.kind])
-    for head in ("_-", "-_", "a_", "-a", "_a", "a-"):
-        text = f"see eyJ{head}aaaaaaa.bbbbbbbbb.c here"
-        assert ("jwt", 4, len(text) - 5) in engine.spans(text)
+    began = time.perf_counter()
+    assert engine.spans("eyJ" * 80_000) == []
+    assert [s[0] for s in engine.spans("eyJ" * 80_000 + ".aaaaaaaaa.b")] == ["jwt"]
+    assert time.perf_counter() - began < 1
+    size = engine.every.BLOCK
+    for lead in (size - 40, size - 20, size - 3, size, size + 5, 3 * size - 7):
+        assert engine.spans(" " * lead + "AKIA" + "Z9" * 8 + " x") == [("access", lead, lead + 20)]
+
+
+# --- memory of workers ---------------------------------------------------------------------------------------
+
+
+def test_a_worker_keeps_one_operator():
+    from scanspark.llm import common
+
+    simhash.word_grams("a b c d e f g")
+    assert len(simhash._WORD_HASH)
+    common.claim("bpe")
+    assert not len(simhash._WORD_HASH)
+    t = bpe.tokenizer(_tokenizer_assets.path("byte_bpe_50k.json"))
+    assert bpe.tokenizer(_tokenizer_assets.path("byte_bpe_50k.json")) is t
+    common.claim("simhash")
+    assert not bpe._LOADED

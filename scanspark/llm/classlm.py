@@ -1,10 +1,14 @@
 """Brown class-based bigram model: P(w | v) = P(class(w) | class(v)) * P(w | class(w)).
 
-Classes come from exchange clustering. The most frequent words are exchanged one by one on the matrix of
-all their bigrams; the next tier is placed by the same criterion from its counts beside the classes;
-every other word follows the class of its ending, in a class of rare words of its own, so that any word
-has one class and the probabilities of all words after a word sum to one. Counts are over all
-training documents; what the driver holds is bounded by the tier and class numbers, not by the corpus.
+Classes come from exchange clustering of the whole training vocabulary. The most frequent words are exchanged one by
+one on the matrix of their bigrams, which gives the classes a shape; then sweeps over all training tokens, on the
+cluster, exchange every word that occurs: each goes to the class that is likeliest beside the classes of its
+neighbours, all words of a sweep at a time, and a sweep that does not raise the likelihood is undone. The class of a word is a byte
+in a table by the word's hash, which grows with the vocabulary up to a fixed size.
+
+Words outside the most frequent ones emit from a rare twin of their class, so that any word has one class and the
+probabilities of all words after a word sum to one. Counts are over all training documents; what the driver holds is
+bounded by the table, the tier and the class numbers.
 """
 
 from __future__ import annotations
@@ -16,22 +20,27 @@ from math import log10
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from scanspark.cluster import written
+from scanspark.cluster import discard, shuffle_partitions, written
 from scanspark.llm.bpe import _Cache
-from scanspark.llm.common import map_rows, map_stream, space_words, texts
+from scanspark.llm.common import claim, keeps, map_rows, map_stream, space_words, texts
 
 END = b""  #: the end token; words are never empty
+#: Entries of the class table: a power of two, four for each distinct word or more, between these.
+LEAST_SLOTS, MOST_SLOTS = 1 << 12, 1 << 26
+NONE = 255  #: table entry of a slot without a word
 
 
 @dataclass(frozen=True)
 class Settings:
-    exchanged: int = 1024  #: words clustered by full exchange
-    placed: int = 65_536  #: words with a class and an emission of their own, the exchanged included
+    exchanged: int = 1024  #: words exchanged one by one, on the driver; all words are exchanged by the sweeps
+    placed: int = 65_536  #: words whose emissions are broadcast; the others' are joined
     classes: int = 40
-    sweeps: int = 12
+    rounds: int = 12  #: over the words exchanged one by one
+    sweeps: int = 2  #: over all words
     alpha: float = 0.1  #: additive smoothing of rare emissions and of the base model
     weight: float = 50.0  #: pseudo-counts of the class unigram in a transition row
 
@@ -115,72 +124,160 @@ def exchange(bigrams: np.ndarray, fixed: int, classes: int, sweeps: int) -> np.n
     return of
 
 
-def _pair_counts(train: DataFrame, ids: dict[bytes, int], other: int, size: int) -> np.ndarray:
-    """Counts of adjacent symbols over all rows of ``train``; a text is led and closed by the end token."""
-    shared = train.sparkSession.sparkContext.broadcast(ids)
+def _hashes(words: list[bytes]) -> np.ndarray:
+    return np.array(list(map(_HASH.__getitem__, words)), dtype=np.uint32)
+
+
+_HASH = _Cache(xxhash.xxh32_intdigest, 300_000)
+keeps("classlm", _HASH.clear)
+
+
+def encoded(train: DataFrame) -> DataFrame:
+    """(ids binary): the word hashes of every row, 32 bits each, so that later passes read no text."""
+
+    def make():
+        claim("classlm")
+
+        def work(c: dict) -> dict:
+            return {"ids": [_hashes(words_of(t)).tobytes() for t in texts(c["text"])]}
+
+        return work
+
+    return map_rows(train.select("text"), make, "ids binary")
+
+
+def _kinds(column: pa.Array, kind_of, end: int) -> np.ndarray:
+    """Class numbers of the words of all rows of a batch in a row, each text led and closed by the end token."""
+    rows = [np.frombuffer(x, np.uint32) for x in column.to_pylist()]
+    sizes = np.array([len(r) for r in rows])
+    out = np.full(int(sizes.sum()) + len(rows) + 1, end, np.int64)
+    inside = np.ones(len(out), bool)
+    inside[np.concatenate([[0], np.cumsum(sizes + 1)])] = False
+    words = np.concatenate(rows) if rows else np.zeros(0, np.uint32)
+    out[inside] = kind_of(words)
+    return out
+
+
+def _pairs_of(tokens: DataFrame, kind_of, size: int, end: int) -> np.ndarray:
+    """Counts of adjacent numbers, ``kind_of()`` giving those of word hashes; ``size`` is bounded, so is the matrix."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
-        of = shared.value
-        end = of[END]
-        counts = np.zeros(size * size, np.int64)
+        claim("classlm")
+        numbers, counts = kind_of(), np.zeros(size * size, np.int64)
         for b in batches:
-            for t in texts(b.column(0)):
-                seq = np.array([end, *[of.get(w, other) for w in words_of(t)], end])
+            seq = _kinds(b.column(0), numbers, end)
+            counts += np.bincount(seq[:-1] * size + seq[1:], minlength=size * size) if size < 256 else 0
+            if size >= 256:
                 np.add.at(counts, *np.unique(seq[:-1] * size + seq[1:], return_counts=True))
         at = np.flatnonzero(counts)
         yield {"pair": at, "n": counts[at]}
 
-    rows = map_stream(train.select("text"), run, "pair long, n long").groupBy("pair").agg(F.sum("n").alias("n")).toArrow()
+    rows = map_stream(tokens, run, "pair long, n long").groupBy("pair").agg(F.sum("n").alias("n")).toArrow()
     table = np.zeros(size * size)
     table[rows.column("pair").to_numpy()] = rows.column("n").to_numpy()
     return table.reshape(size, size)
 
 
-def _place(train: DataFrame, ids: dict[bytes, int], first: int, of: np.ndarray, table: np.ndarray, classes: int) -> dict[int, int]:
-    """Class of each word from ``first`` on by its counts beside the classes of the exchanged words."""
-    spark = train.sparkSession
-    total = len(table)
-    end = ids[END]
-    shared = spark.sparkContext.broadcast((ids, of))
-    size = max(ids.values()) + 1
+def _looked_up(sorted_hashes: np.ndarray, other: int):
+    """Numbers of the hashes of a sorted array by their place in it; ``other`` for the rest."""
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
-        ids_here, of_here = shared.value
-        kind = np.full(size + 1, total - 1)  # words beyond the exchanged ones are of the class of the rest
-        kind[: len(of_here) - 1] = of_here[:-1]
-        kind[end] = of_here[end]
-        counts = np.zeros((size, 2 * total), np.int32)
-        flat = counts.reshape(-1)
-        for b in batches:
-            for t in texts(b.column(0)):
-                seq = np.array([end, *[ids_here.get(w, size) for w in words_of(t)], end])
-                at = np.flatnonzero((seq >= first) & (seq < size))
-                at = at[(at > 0) & (at < len(seq) - 1)]
-                cells = np.concatenate([seq[at] * 2 * total + kind[seq[at - 1]], seq[at] * 2 * total + total + kind[seq[at + 1]]])
-                np.add.at(flat, cells, 1)
-        at = np.flatnonzero(flat)
-        for i in range(0, len(at), 1 << 18):
-            part = at[i : i + (1 << 18)]
-            yield {"cell": part, "n": flat[part]}
-
-    cells = map_stream(train.select("text"), run, "cell long, n long").groupBy("cell").agg(F.sum("n").alias("n"))
-    beside = cells.select((F.col("cell") / (2 * total)).cast("long").alias("id"), (F.col("cell") % (2 * total)).alias("slot"), "n")
-    beside = beside.groupBy("id").agg(F.collect_list(F.struct("slot", "n")).alias("beside"))  # at most 2 * total entries
-    size_of = table.sum(1)[:classes] + 1
-    before = np.log((table[:, :classes] + 0.5) / size_of[None, :])
-    after = np.log((table[:classes, :].T + 0.5) / size_of[None, :])
-    score = np.concatenate([before, after])
+    def numbers(words: np.ndarray) -> np.ndarray:
+        at = np.minimum(np.searchsorted(sorted_hashes, words), len(sorted_hashes) - 1)
+        return np.where(sorted_hashes[at] == words, at, other) if len(sorted_hashes) else np.full(len(words), other)
 
-    def make():
-        def work(c: dict) -> dict:
-            best = []
-            for entries in c["beside"].to_pylist():
-                best.append(int(np.argmax(sum(e["n"] * score[e["slot"]] for e in entries))))
-            return {"id": c["id"], "best": best}
+    return numbers
+
+
+def log_likelihood(table: np.ndarray) -> float:
+    """Of the class bigrams, but for the part that no exchange changes."""
+    return float(_xlogx(table).sum() - _xlogx(table.sum(0)).sum() - _xlogx(table.sum(1)).sum())
 
-        return work
 
-    return {r["id"]: r["best"] for r in map_rows(beside, make, "id long, best int").collect()}
+def sweep(tokens: DataFrame, table: np.ndarray, bigrams: np.ndarray, classes: int) -> np.ndarray:
+    """A new class table: every slot goes to the class that is likeliest beside the classes of its neighbours.
+
+    ``bigrams`` counts adjacent classes under ``table``: the classes, words without one, the end. Counts of (slot,
+    neighbour class) are summed in the tasks first, so a frequent word is a few records a task; the table comes back in
+    blocks of bytes.
+    """
+    spark = tokens.sparkSession
+    shared = spark.sparkContext.broadcast(table)
+    slots, side = len(table), classes + 2
+    block = max(1, slots >> 12)
+    end = classes + 1
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
+        claim("classlm")
+        kinds, held, size = shared.value, [], 0
+        mask = np.uint32(slots - 1)
+
+        def summed() -> dict:
+            cell, n = np.unique(np.concatenate([h[0] for h in held]), return_inverse=True)
+            return {"block": (cell // (2 * side) // block).astype(np.int32), "cell": cell, "n": np.bincount(n, np.concatenate([h[1] for h in held]), len(cell)).astype(np.int64)}
+
+        for b in batches:
+            rows = b.column(0)
+            slot = _kinds(rows, lambda w: (w & mask).astype(np.int64), -1)
+            kind = _kinds(rows, lambda w: np.minimum(kinds[w & mask], classes).astype(np.int64), end)
+            at = np.flatnonzero(slot >= 0)
+            cells = np.concatenate([slot[at] * 2 * side + kind[at - 1], slot[at] * 2 * side + side + kind[at + 1]])
+            cell, n = np.unique(cells, return_counts=True)
+            held.append((cell, n))
+            size += len(cell)
+            if size > 1 << 21:
+                merged = summed()
+                if len(merged["cell"]) > 1 << 20:
+                    yield merged
+                    held, size = [], 0
+                else:
+                    held, size = [(merged["cell"], merged["n"])], len(merged["cell"])
+        if held:
+            yield summed()
+
+    size_of = bigrams.sum(1)[:classes] + 1
+    score = np.concatenate([np.log((bigrams[:, :classes] + 0.5) / size_of[None, :]), np.log((bigrams[:classes, :].T + 0.5) / size_of[None, :])])
+
+    def choose(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
+        claim("classlm")
+        rest = None
+        for b in _closed(batches):
+            if b is not None:
+                now = (np.asarray(b.column("cell")), np.asarray(b.column("n")))
+                rest = now if rest is None else tuple(np.concatenate(x) for x in zip(rest, now))
+            if rest is None or not len(rest[0]):
+                continue
+            blocks = rest[0] // (2 * side) // block
+            stop = len(blocks) if b is None else int(np.searchsorted(blocks, blocks[-1]))
+            out = {"block": [], "kinds": []}
+            for k in np.unique(blocks[:stop]).tolist():
+                span = slice(int(np.searchsorted(blocks, k)), int(np.searchsorted(blocks, k, "right")))
+                slot = rest[0][span] // (2 * side)
+                names, row = np.unique(slot, return_inverse=True)
+                best = np.zeros(len(names), np.uint8)
+                for low in range(0, len(names), 4096):
+                    part = (row >= low) & (row < low + 4096) if len(names) > 4096 else slice(None)
+                    counts = np.zeros((min(4096, len(names) - low), 2 * side))
+                    np.add.at(counts, (row[part] - low, (rest[0][span] % (2 * side))[part]), rest[1][span][part])
+                    best[low : low + 4096] = np.argmax(counts @ score, axis=1)
+                kinds = np.full(block, NONE, np.uint8)
+                kinds[names - k * block] = best
+                out["block"].append(k)
+                out["kinds"].append(kinds.tobytes())
+            if out["block"]:
+                yield out
+            rest = tuple(x[stop:] for x in rest)
+
+    cells = map_stream(tokens, run, "block int, cell long, n long").repartition(shuffle_partitions(spark), "block").sortWithinPartitions("block", "cell")
+    made = np.full(slots, NONE, np.uint8)
+    got = map_stream(cells, choose, "block int, kinds binary").toArrow()  # the bytes of one table
+    for k, kinds in zip(got.column("block").to_pylist(), got.column("kinds").to_pylist()):
+        made[k * block : (k + 1) * block] = np.frombuffer(kinds, np.uint8)
+    return made
+
+
+def _closed(batches: Iterator) -> Iterator:
+    yield from batches
+    yield None
 
 
 def most_frequent(counts: DataFrame, k: int) -> list[tuple[bytes, int]]:
@@ -201,99 +298,113 @@ def most_frequent(counts: DataFrame, k: int) -> list[tuple[bytes, int]]:
 @dataclass(frozen=True)
 class Model:
     settings: Settings
-    words: dict  #: word -> (class, log10 emission, log10 base)
-    endings: dict  #: ending -> class
+    words: dict  #: word -> (class, log10 emission, log10 base) of the most frequent words that occur, the end included
+    table: np.ndarray  #: class by word hash
+    endings: dict  #: ending -> class, for words that do not occur
     usual: int
-    transition: np.ndarray  #: log10 P(next class | class), rare classes and the end included
-    rare_size: np.ndarray  #: tokens of each rare class
-    rare_kinds: np.ndarray  #: distinct words of each rare class
+    transition: np.ndarray  #: log10 P(next class | class): classes, their rare twins, the end
+    rare_size: np.ndarray  #: tokens of each rare twin
+    rare_kinds: np.ndarray  #: distinct words of each rare twin
     tokens: int
     kinds: int
 
 
-def rare_class(word: bytes, endings: dict, usual: int, classes: int) -> int:
-    """Class of a word outside the tiers: that of its longest known ending, among the rare classes."""
+def rare_class(word: bytes, table: np.ndarray, endings: dict, usual: int, classes: int) -> int:
+    """Rare twin of a word outside the tier: by its own contexts, or by its longest known ending if it has none."""
+    if (k := int(table[xxhash.xxh32_intdigest(word) & (len(table) - 1)])) != NONE:
+        return classes + k
     for n in (3, 2, 1):
         if (k := endings.get(word[-n:])) is not None:
             return classes + k
     return classes + usual
 
 
+def class_table(train: DataFrame, top: list[tuple[bytes, int]], kinds: int, settings: Settings) -> tuple[np.ndarray, DataFrame]:
+    """Class by word hash, from exchange of the words ``top`` and sweeps over all; and the encoded training rows."""
+    s = settings
+    tokens = written(encoded(train), "lm-tokens")
+    slots = min(MOST_SLOTS, max(LEAST_SLOTS, 1 << max(0, 4 * kinds - 1).bit_length()))
+    inner = np.unique(_hashes([w for w, _ in top[: s.exchanged]]))
+    m = len(inner)
+    bigrams = _pairs_of(tokens, lambda: _looked_up(inner, m), m + 2, m + 1)
+    of = exchange(bigrams, 2, s.classes, s.rounds)
+    table = np.full(slots, NONE, np.uint8)
+    table[inner[::-1] & np.uint32(slots - 1)] = of[:m][::-1].astype(np.uint8)
+    member = np.zeros((m + 2, s.classes + 2))
+    member[np.arange(m + 2), of] = 1
+    counts = member.T @ bigrams @ member
+    best = None
+    for _ in range(s.sweeps if m else 0):
+        new = sweep(tokens, table, counts, s.classes)
+        shared = train.sparkSession.sparkContext.broadcast(new)
+
+        def kind_of(shared=shared):
+            kinds_here = shared.value
+            return lambda w: np.minimum(kinds_here[w & np.uint32(slots - 1)], s.classes).astype(np.int64)
+
+        now = _pairs_of(tokens, kind_of, s.classes + 2, s.classes + 1)
+        if best is not None and log_likelihood(now) <= best:
+            break
+        table, counts, best = new, now, log_likelihood(now)
+    return table, tokens
+
+
 def train_model(train: DataFrame, counts: DataFrame, settings: Settings = Settings()) -> Model:
-    """Fit on all rows of ``train``; ``counts`` are their word counts. Four passes over the texts, counts included."""
+    """Fit on all rows of ``train``; ``counts`` are their word counts. One pass over the texts, the others over their hashes.
+
+    Without training rows all counts are 0, the end's included.
+    """
     s = settings
     row = counts.agg(F.sum("n").alias("t"), F.count("*").alias("v")).first()
     tokens, kinds = row["t"] or 0, row["v"] or 0
     ends = counts.where(F.length("word") == 0).agg(F.sum("n")).first()[0] or 0
     top = most_frequent(counts.where(F.length("word") > 0), s.placed)
-    inner = top[: s.exchanged]
-    m = len(inner)
-    ids = {w: i for i, (w, _) in enumerate(inner)} | {END: m}
-    bigrams = _pair_counts(train, ids, m + 1, m + 2)
-    of = exchange(bigrams, 2, s.classes, s.sweeps)
-    total = s.classes + 2
-    member = np.zeros((m + 2, total))
-    member[np.arange(m + 2), of] = 1
-    table = member.T @ bigrams @ member
-    wide = ids | {w: m + 1 + i for i, (w, _) in enumerate(top[m:])}
-    placed = _place(train, wide, m + 1, of, table, s.classes) if len(top) > m else {}
-    usual = int(np.argmax(table[: s.classes].sum(1)))
-    kind = {w: int(of[i]) for i, (w, _) in enumerate(inner)} | {w: placed.get(m + 1 + i, usual) for i, (w, _) in enumerate(top[m:])}
+    table, ids = class_table(train, top, kinds, s)
+    mask = len(table) - 1
+    kind = {w: int(table[_HASH[w] & mask]) for w, _ in top}
+    sizes = np.zeros(s.classes)
     votes: dict[bytes, Counter] = defaultdict(Counter)
     for w, n in top:
+        sizes[kind[w]] += n
         for k in (1, 2, 3):
             if len(w) >= k:
                 votes[w[-k:]][kind[w]] += n
+    usual = int(np.argmax(sizes))
     endings = {e: min(c, key=lambda k: (-c[k], k)) for e, c in votes.items()}
 
     groups = 2 * s.classes + 1
-    end = groups - 1
-    transitions = _transitions(train, kind, endings, usual, s.classes)
+    tier = np.unique(_hashes([w for w, _ in top]))
+    shared = train.sparkSession.sparkContext.broadcast((table, tier))
+
+    def kind_of():
+        kinds_here, tier_here = shared.value
+        known = _looked_up(tier_here, -1)
+        return lambda w: kinds_here[w & np.uint32(mask)].astype(np.int64) + np.where(known(w) < 0, s.classes, 0)
+
+    transitions = _pairs_of(ids, kind_of, groups, groups - 1)
+    discard(ids)
     unigram = transitions.sum(0) + 1
     unigram /= unigram.sum()
     smooth = (transitions + s.weight * unigram[None, :]) / (transitions.sum(1, keepdims=True) + s.weight)
 
-    size_of = np.zeros(s.classes)
-    for w, n in top:
-        size_of[kind[w]] += n
     base = lambda n: log10((n + s.alpha) / (tokens + s.alpha * (kinds + 1)))
-    words = {w: (kind[w], log10(n / size_of[kind[w]]), base(n)) for w, n in top} | {END: (end, 0.0, base(ends))}
-    rare_size, rare_kinds = _rare_totals(counts, kind, endings, usual, s.classes)
-    return Model(s, words, endings, usual, np.log10(smooth), rare_size, rare_kinds, tokens, kinds)
-
-
-def _transitions(train: DataFrame, kind: dict, endings: dict, usual: int, classes: int) -> np.ndarray:
-    """Counts of adjacent classes over all rows: tier classes, rare classes, the end."""
-    groups = 2 * classes + 1
-    shared = train.sparkSession.sparkContext.broadcast((kind, endings))
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
-        kind_here, endings_here = shared.value
-        of = _Cache(lambda w: rare_class(w, endings_here, usual, classes), 200_000, kind_here)
-        counts = np.zeros(groups * groups, np.int64)
-        for b in batches:
-            for t in texts(b.column(0)):
-                seq = np.array([groups - 1, *map(of.__getitem__, words_of(t)), groups - 1])
-                counts += np.bincount(seq[:-1] * groups + seq[1:], minlength=groups * groups)
-        at = np.flatnonzero(counts)
-        yield {"pair": at, "n": counts[at]}
-
-    out = np.zeros(groups * groups)
-    for r in map_stream(train.select("text"), run, "pair long, n long").groupBy("pair").agg(F.sum("n").alias("n")).collect():
-        out[r["pair"]] = r["n"]
-    return out.reshape(groups, groups)
+    words = {w: (kind[w], log10(n / sizes[kind[w]]), base(n)) for w, n in top} | {END: (groups - 1, 0.0, base(ends))}
+    rare_size, rare_kinds = _rare_totals(counts, frozenset(kind), table, s.classes)
+    return Model(s, words, table, endings, usual, np.log10(smooth), rare_size, rare_kinds, tokens, kinds)
 
 
-def _rare_totals(counts: DataFrame, kind: dict, endings: dict, usual: int, classes: int) -> tuple[np.ndarray, np.ndarray]:
-    shared = counts.sparkSession.sparkContext.broadcast((kind, endings))
+def _rare_totals(counts: DataFrame, tier: frozenset, table: np.ndarray, classes: int) -> tuple[np.ndarray, np.ndarray]:
+    """Tokens and distinct words of each rare twin."""
+    shared = counts.sparkSession.sparkContext.broadcast((tier, table))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
-        kind_here, endings_here = shared.value
+        claim("classlm")
+        tier_here, kinds_here = shared.value
         size, kinds = np.zeros(classes, np.int64), np.zeros(classes, np.int64)
         for b in batches:
             for w, n in zip(b.column("word").to_pylist(), b.column("n").to_pylist()):
-                if w and w not in kind_here:
-                    k = rare_class(w, endings_here, usual, classes) - classes
+                if w and w not in tier_here:
+                    k = rare_class(w, kinds_here, {}, 0, classes) - classes
                     size[k] += n
                     kinds[k] += 1
         yield {"k": range(classes), "size": size, "kinds": kinds}
@@ -314,9 +425,10 @@ def score_documents(docs: DataFrame, model: Model, counts: DataFrame) -> DataFra
     c = model.settings.classes
 
     def make():
+        claim("classlm")
         m: Model = shared.value
         groups = 2 * c + 1
-        of = _Cache(lambda w: (rare_class(w, m.endings, m.usual, c), 0.0, 0.0), 200_000, m.words)
+        of = _Cache(lambda w: (rare_class(w, m.table, m.endings, m.usual, c), 0.0, 0.0), 200_000, m.words)
         step = m.transition.reshape(-1)
 
         def work(col: dict) -> dict:
@@ -329,7 +441,7 @@ def score_documents(docs: DataFrame, model: Model, counts: DataFrame) -> DataFra
                 out["n_tokens"].append(len(words))
                 out["part"].append(float(step[kinds[:-1] * groups + kinds[1:]].sum()) + sum(g[1] for g in got))
                 out["base"].append(sum(g[2] for g in got))
-                out["known"].append(len(words) - rare.total())
+                out["known"].append(len(words) - rare.total() if m.tokens else 0)
                 out["rare"].append([{"word": w, "times": n, "kind": of[w][0] - c} for w, n in rare.items()])
             return {"doc_id": col["doc_id"], "held_out": col["held_out"]} | dict(out)
 
@@ -360,7 +472,8 @@ def score_documents(docs: DataFrame, model: Model, counts: DataFrame) -> DataFra
 def query(docs: DataFrame, settings: Settings = Settings()) -> DataFrame:
     """Learn from the rows that are not held out, score all rows.
 
-    Null and empty texts hold the end token alone; without training rows every word is unseen (counts are 0).
+    Null and empty texts hold the end token alone; without training rows every token is unseen (counts are 0), the end
+    too. Equal rows get equal scores, null ids are held out, an empty table gives no rows, other columns are ignored.
     """
     train = docs.where(~held_out(F.col("doc_id")))
     counts = written(word_counts(train), "lm-counts")

@@ -177,7 +177,7 @@ class Tokenizer:
     _ODD = re.compile("[^\x00-\x1b -ɏЀ-џ‐-‧€ぁ-ゖァ-ヺ一-龥]").search
     _RUN = re.compile(r"\s\s").search
 
-    def __init__(self, path: str, cache: int = 400_000):
+    def __init__(self, path: str, cache: int = 150_000):
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
         model = spec["model"]
@@ -422,7 +422,7 @@ def frequent_lengths(docs: DataFrame, path: str, sample_rows: int = 4096, entrie
     return {r["w"]: len(t.chunk_ids[r["w"]]) // 4 for r in rows}
 
 
-def count_tokens(docs: DataFrame, path: str, limit: int = 512, entries: int = 65_536, cache: int = 300_000) -> DataFrame:
+def count_tokens(docs: DataFrame, path: str, limit: int = 512, entries: int = 65_536, cache: int = 200_000) -> DataFrame:
     """doc_id, n_bytes, n_tokens, over_limit per row; map-only after the small table is broadcast.
 
     Tier one: a broadcast table of frequent lengths, at most ``entries``. Tier two: a bounded

@@ -36,7 +36,14 @@ def claim(operator: str) -> None:
         if name != operator:
             free()
     _SERVES[0] = operator
+    trim()
+    pa.set_memory_pool(pa.system_memory_pool())  # gives large buffers back at once
+
+
+def trim() -> None:
+    """Give memory that is not in use back to the system."""
     gc.collect()
+    pa.default_memory_pool().release_unused()
     try:
         ctypes.CDLL(None).malloc_trim(0)
     except (OSError, AttributeError):  # another C library
@@ -55,6 +62,17 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+#: Rows whose texts are Python objects at a time.
+ROWS = 1000
+
+
+def parts_of(batches: Iterator[pa.RecordBatch], rows: int = ROWS) -> Iterator[pa.RecordBatch]:
+    """Few rows at a time, since what is made of texts takes several times their bytes."""
+    for b in batches:
+        for at in range(0, b.num_rows, rows):
+            yield b.slice(at, rows)
+
+
 def map_rows(df: DataFrame, make: Callable[[], Callable[[dict], dict]], schema: str | T.StructType) -> DataFrame:
     """Apply ``make()(columns) -> columns`` to each Arrow batch; ``make`` runs once per task."""
     ship(df.sparkSession)
@@ -63,9 +81,7 @@ def map_rows(df: DataFrame, make: Callable[[], Callable[[dict], dict]], schema:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         work = make()
-        for batch in batches:
-            if batch.num_rows == 0:
-                continue
+        for batch in parts_of(batches):
             out = work({n: batch.column(i) for i, n in enumerate(batch.schema.names)})
             yield pa.RecordBatch.from_arrays([pa.array(out[f.name], type=f.type) if not isinstance(out[f.name], pa.Array) else out[f.name].cast(f.type) for f in arrow], schema=arrow)
 

@@ -7,8 +7,8 @@ from pyspark.sql import functions as F
 
 from scanspark.cluster import cut, discard
 
-#: Edges up to which the least neighbours (at most two rows an edge) are broadcast.
-BROADCAST_EDGES = 1 << 18
+#: Edges of which any number may stand at one node without harm to a task.
+FEW_EDGES = 1 << 18
 
 
 def _state(edges: DataFrame) -> tuple:
@@ -25,12 +25,12 @@ class _Round:
     def with_least(self, rows: DataFrame) -> tuple[DataFrame, DataFrame]:
         """Rows (u, v) with the least v of their u as m, and those least alone.
 
-        A hub's rows must not meet in one task: few edges take a broadcast; more are joined with the least
-        neighbours as a table of its own, a plain join of two exchanges, which the adaptive plan splits.
+        A hub's rows must not meet in one task: beyond few edges the least neighbours are a table of their own, so
+        that the join is one of two plain exchanges, which the adaptive plan splits.
         """
         least = rows.groupBy("u").agg(F.min("v").alias("m"))
-        if self.n <= BROADCAST_EDGES:
-            return rows.join(F.broadcast(least), "u"), least
+        if self.n <= FEW_EDGES:
+            return rows.join(least, "u"), least
         self.made.append(cut(least))
         return rows.join(self.made[-1], "u"), self.made[-1]
 

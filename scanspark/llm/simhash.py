@@ -18,13 +18,13 @@ from pyspark.sql import functions as F
 
 from scanspark.cluster import cut, discard, shuffle_partitions
 from scanspark.llm.bpe import _Cache
-from scanspark.llm.common import claim, fresh, keeps, map_rows, map_stream, row_key, space_words, texts
+from scanspark.llm.common import claim, fresh, keeps, map_rows, map_stream, parts_of, row_key, space_words, texts
 from scanspark.llm.components import components
 from scanspark.llm.winnow import _mix, gram_hashes
 
 SEED = 42
 BITS = 64
-_WORD_HASH = _Cache(xxhash.xxh64_intdigest, 300_000)
+_WORD_HASH = _Cache(xxhash.xxh64_intdigest, 100_000)
 keeps("simhash", _WORD_HASH.clear)
 
 
@@ -176,8 +176,9 @@ COMMON_ONE_IN, COMMON_LEAST, COMMON_MOST = 16, 4, 1 << 18
 SLOTS = (256, 1024, 4096, 16_384)
 #: Texts up to which the wanted ones are picked by a broadcast of their keys; beyond, by a shuffled join.
 BROADCAST_KEYS = 1 << 19
-#: Rounds that compare every member of a bucket with one of them, before all pairs that are left.
-HUB_ROUNDS = 2
+#: Rounds before all pairs that are left: every member of a bucket is compared with one of them (0), or with the next
+#: few of a shuffled order (more). They join large groups by links in number like their members.
+ROUNDS = (0, 8, 8)
 
 
 def word_grams(text: str) -> np.ndarray:
@@ -228,19 +229,12 @@ def _signed(values: np.ndarray) -> np.ndarray:
     return values.view(np.int64)
 
 
-def _parts(batches: Iterator[pa.RecordBatch], rows: int = 1000) -> Iterator[pa.RecordBatch]:
-    """Few texts at a time, since their grams take several times their bytes."""
-    for b in batches:
-        for at in range(0, b.num_rows, rows):
-            yield b.slice(at, rows)
-
-
 def common_grams(docs: DataFrame) -> tuple[np.ndarray, np.ndarray]:
     """Sorted grams of many documents with their ranks, rarest first; at most COMMON_MOST."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
         claim("simhash")
-        for part in _parts(batches):
+        for part in parts_of(batches):
             yield {"gram": _signed(np.concatenate([word_grams(t) for t in texts(part.column("text"))]))}
 
     sample = docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(COMMON_ONE_IN)) == 0).select("text")
@@ -316,50 +310,63 @@ def unjoined(shared: DataFrame, rooted: DataFrame) -> DataFrame:
     return map_stream(rows, run, "gram long, key long, place long")
 
 
-def run_pairs(key: np.ndarray, place: np.ndarray, root: np.ndarray, hub: int | None) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+def run_pairs(key: np.ndarray, place: np.ndarray, root: np.ndarray, seed: int, reach: int | None) -> Iterator[tuple[np.ndarray, np.ndarray]]:
     """Pairs of one run (same gram) that may reach the likeness and are not yet of one root.
 
-    With ``hub``, only the pairs of the member that this seed picks; else all: each has a member outside the largest root.
-    Sizes must be alike, and what follows the shared gram long enough, which holds at the first gram that a pair shares.
+    ``reach`` 0: those of the member that the seed picks; more: of each member with as many that follow it in the seed's
+    order, round and round; None: all, each of which has a member outside the largest root. Sizes must be alike, and
+    what follows the shared gram long enough, which holds at the first gram that a pair shares.
     """
     if (root == root[0]).all():
         return
     n, at = place >> 32, place & 0xFFFFFFFF
-    if hub is not None:
-        members = [int(np.argmin(_mix(key.view(np.uint64) ^ np.uint64(0x9E3779B97F4A7C15 * (hub + 1) % (1 << 64)))))]
-    else:
+
+    def fit(i, j) -> np.ndarray:
+        return (root[i] != root[j]) & (sum(LIKE) * np.minimum(n[i] - at[i], n[j] - at[j]) >= LIKE[0] * (n[i] + n[j]))
+
+    if reach is None:
         values, counts = np.unique(root, return_counts=True)
-        members = np.flatnonzero(root != values[np.argmax(counts)]).tolist()
-    done = np.zeros(len(key), bool)
-    for i in members:
-        done[i] = True
-        both = np.minimum(n - at, n[i] - at[i])
-        ok = ~done & (root != root[i]) & (sum(LIKE) * both >= LIKE[0] * (n + n[i]))
+        done = np.zeros(len(key), bool)
+        for i in np.flatnonzero(root != values[np.argmax(counts)]).tolist():
+            done[i] = True
+            j = np.flatnonzero(~done & fit(i, np.arange(len(key))))
+            if len(j):
+                yield np.minimum(key[i], key[j]), np.maximum(key[i], key[j])
+        return
+    order = np.argsort(_mix(key.view(np.uint64) ^ np.uint64(0x9E3779B97F4A7C15 * (seed + 1) % (1 << 64))))
+    for step in range(1, reach + 1) if reach else (0,):
+        i, j = (order, np.roll(order, -step)) if step else (order[:1].repeat(len(order)), order)
+        ok = fit(i, j)
         if ok.any():
-            yield np.minimum(key[ok], key[i]), np.maximum(key[ok], key[i])
+            i, j = i[ok], j[ok]
+            yield np.minimum(key[i], key[j]), np.maximum(key[i], key[j])
 
 
-def candidate_pairs(shared: DataFrame, rooted: DataFrame, hub: int | None) -> DataFrame:
+def candidate_pairs(shared: DataFrame, rooted: DataFrame, seed: int, reach: int | None) -> DataFrame:
     """Distinct (u, v) of keys that share a prefix gram and have different roots; ``rooted``: (key, root)."""
     rows = shared.join(rooted, "key").select("gram", "key", "place", "root")
     rows = rows.repartition(shuffle_partitions(shared.sparkSession), "gram").sortWithinPartitions("gram", "key")
 
+    def once(us: list, vs: list) -> dict:
+        pairs = np.unique(np.stack([np.concatenate(us), np.concatenate(vs)]), axis=1)
+        return {"u": pairs[0], "v": pairs[1]}
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
+        us, vs, held = [], [], 0
         for gram, key, place, root in _runs(batches):
             starts = np.flatnonzero(np.concatenate([[True], gram[1:] != gram[:-1]]))
             ends = np.concatenate([starts[1:], [len(gram)]])
-            us, vs, held = [], [], 0
             for k in np.flatnonzero(ends - starts > 1):
                 span = slice(starts[k], ends[k])
-                for u, v in run_pairs(key[span], place[span], root[span], hub):
+                for u, v in run_pairs(key[span], place[span], root[span], seed, reach):
                     us.append(u)
                     vs.append(v)
                     held += len(u)
-                    if held > 1 << 16:
-                        yield {"u": np.concatenate(us), "v": np.concatenate(vs)}
+                    if held > 1 << 18:
+                        yield once(us, vs)
                         us, vs, held = [], [], 0
-            if us:
-                yield {"u": np.concatenate(us), "v": np.concatenate(vs)}
+        if us:
+            yield once(us, vs)
 
     return map_stream(rows, run, "u long, v long").distinct()
 
@@ -370,7 +377,7 @@ def possible_pairs(pairs: DataFrame, wanted: DataFrame) -> DataFrame:
         pairs = pairs.join(wanted.select(F.col("key").alias(end), F.col("size").alias(f"{end}_size"), F.col("counts").alias(f"{end}_counts")), end)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
-        for b in _parts(batches):
+        for b in parts_of(batches):
             differ = least_difference(b.column("u_counts").to_pylist(), b.column("v_counts").to_pylist())
             sizes = np.asarray(b.column("u_size")).astype(np.int64) + np.asarray(b.column("v_size"))
             ok = sum(LIKE) * differ <= (LIKE[1] - LIKE[0]) * sizes
@@ -417,7 +424,7 @@ def gram_sets(rows: DataFrame, wanted: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
         claim("simhash")
-        for part in _parts(batches):
+        for part in parts_of(batches):
             found = [word_grams(t) for t in texts(part.column("text"))]
             yield {"key": [set_key(g) for g in found], "grams": [_signed(g) for g in found]}
 
@@ -429,8 +436,8 @@ def copy_roots(rows: DataFrame, made: DataFrame, start: DataFrame) -> DataFrame:
     """(node, root) of the links ``start`` (u, v: rows) together with all pairs of likeness 4/5 or more.
 
     Equal sets are one node. Prefix grams give every pair that can reach the likeness; each is compared by its whole
-    sets, once, unless its members are already joined. The hub rounds join large groups, whose pairs would grow with
-    their square. ``made``: the summaries of ``rows``.
+    sets, once, unless its members are already joined. Rounds of few comparisons a member join large groups first, whose
+    pairs would grow with their square. ``made``: the summaries of ``rows``.
     """
     nodes = cut(made.where("key is not null").groupBy("key", "size").agg(F.min("row").alias("least"), F.first("counts").alias("counts"), F.first("prefix").alias("prefix")))
     same = made.join(nodes.select("key", "least"), "key").where("row <> least").select(F.col("row").alias("u"), F.col("least").alias("v"))
@@ -444,11 +451,11 @@ def copy_roots(rows: DataFrame, made: DataFrame, start: DataFrame) -> DataFrame:
     wanted = cut(nodes.select("key", "least", "size", "counts").join(shared.select("key").distinct(), "key"))
     discard(every, nodes)
     compared: list[DataFrame] = []
-    for hub in [*range(HUB_ROUNDS), None]:
-        found = candidate_pairs(shared, rooted(wanted), hub)
+    for seed, reach in enumerate([*ROUNDS, None]):
+        found = possible_pairs(candidate_pairs(shared, rooted(wanted), seed, reach), wanted)
         for earlier in compared:
             found = found.join(earlier, ["u", "v"], "left_anti")
-        pairs = cut(possible_pairs(found, wanted))
+        pairs = cut(found)
         ends = wanted.join(pairs.select(F.explode(F.array("u", "v")).alias("key")).distinct(), "key")
         sets = cut(gram_sets(rows, cut(ends.select(F.col("least").alias("row")))))
         found = like_pairs(pairs, sets)

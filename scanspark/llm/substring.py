@@ -150,7 +150,7 @@ def against_reference(docs: DataFrame, reference: DataFrame, least: int = WINDOW
     return map_rows(state, make_rows, "doc_id long, n_words long, n_removed long, kept string")
 
 
-_HASH = _Cache(xxhash.xxh64_intdigest, 400_000)
+_HASH = _Cache(xxhash.xxh64_intdigest, 200_000)
 keeps("substring", _HASH.clear)
 
 

@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from scanspark.llm.bpe import _Cache
-from scanspark.llm.common import alnum_words, claim, keeps, map_rows, texts
+from scanspark.llm.common import alnum_words, claim, keeps, map_rows, texts, trim
 
 #: Bound on the labelled rows that the models are fitted on: those of least hash, so any table order gives the same.
 SAMPLE_ROWS = 6000
@@ -176,17 +176,20 @@ def train(docs: DataFrame, labels: DataFrame, chain: Sequence[tuple] = CHAIN, sa
         return work
 
     made = map_rows(pairs, make, "doc_id long, feats binary, " + ", ".join(f"{c} int" for c in columns))
-    got = made.groupBy("doc_id").agg(F.min(F.struct("feats", *columns)).alias("row")).select("doc_id", "row.*").collect()
-    got.sort(key=lambda r: (crc32(str(r["doc_id"]).encode()), r["doc_id"], bytes(r["feats"])))
-    y = np.array([[float(r[c] == v) for c, v, _ in chain] for r in got]).reshape(len(got), len(chain))
-    feats = [np.frombuffer(r["feats"], dtype=np.int32) for r in got]
-    del got
+    got = made.groupBy("doc_id").agg(F.min(F.struct("feats", *columns)).alias("row")).select("doc_id", "row.*").toArrow()
+    ids = got.column("doc_id").to_pylist()
+    order = sorted(range(len(ids)), key=lambda i: (crc32(str(ids[i]).encode()), ids[i]))
+    y = np.array([np.asarray(got.column(c)) == v for c, v, _ in chain], float).T[order].reshape(len(ids), len(chain))
+    feats = [np.frombuffer(got.column("feats")[i].as_buffer(), dtype=np.int32) for i in order]
+    del got, made
     models, _ = fit_chain(feats, y)
+    del feats
+    trim()
     return Chain(tuple(n for _, _, n in chain), models)
 
 
 class Scorer:
-    def __init__(self, chain: Chain, cache: int = 400_000):
+    def __init__(self, chain: Chain, cache: int = 150_000):
         self.chain = chain
         union = np.unique(np.concatenate([m.index for m in chain.models]) if chain.models else np.zeros(0, np.int64))
         self.weights = {int(i): tuple(float(m.weight[np.searchsorted(m.index, i)]) if i in m.index else 0.0 for m in chain.models) for i in union}

@@ -251,12 +251,75 @@ def test_probabilities_sum_to_one(spark, docs):
     for r in counts.collect():
         w = bytes(r["word"])
         if w and w not in m.words:
-            k = classlm.rare_class(w, m.endings, m.usual, 6) - 6
+            k = classlm.rare_class(w, m.table, m.endings, m.usual, 6) - 6
             rare[k] += (r["n"] + 0.1) / (m.rare_size[k] + 0.1 * (m.rare_kinds[k] + 1))
     for k in rare:  # and the unseen word of the class
         assert rare[k] + 0.1 / (m.rare_size[k] + 0.1 * (m.rare_kinds[k] + 1)) == pytest.approx(1)
 
 
+def test_scores_by_definition(spark, docs):
+    """The score of every text from the model's own parts and the words' counts, word by word."""
+    s = classlm.Settings(exchanged=100, placed=400, classes=6)
+    train = docs.where(~classlm.held_out(docs.doc_id))
+    counts = classlm.written(classlm.word_counts(train), "test-counts")
+    m = classlm.train_model(train, counts, s)
+    n = {bytes(r["word"]): r["n"] for r in counts.collect()}
+    got = {r["doc_id"]: r for r in rows(classlm.score_documents(docs, m, counts))}
+    for d, x in texts():
+        before, total = 2 * s.classes, 0.0
+        for w in [*x.encode().lower().split(), b""]:
+            if w in m.words:
+                kind, emission, _ = m.words[w]
+                if w:
+                    same = sum(n[v] for v in m.words if v and m.words[v][0] == kind) if len(n) < 50 else 10**-emission * n[w]
+                    assert same >= n[w]
+            else:
+                kind = classlm.rare_class(w, m.table, m.endings, m.usual, s.classes)
+                k = kind - s.classes
+                emission = math.log10((n.get(w, 0) + s.alpha) / (m.rare_size[k] + s.alpha * (m.rare_kinds[k] + 1)))
+            total += m.transition[before, kind] + emission
+            before = kind
+        assert got[d]["score"] == pytest.approx(total, rel=1e-9)
+
+
+def test_a_sweep_by_definition(spark):
+    """Each word goes to the class of greatest likelihood beside its neighbours' classes; all words take part."""
+    rnd, classes = random.Random(4), 3
+    vocabulary = [f"w{i}" for i in range(60)]
+    data = [(i, " ".join(rnd.choices(vocabulary, k=rnd.randrange(0, 30)))) for i in range(200)]
+    df = spark.createDataFrame(data, "doc_id long, text string")
+    ids = classlm.written(classlm.encoded(df), "test-tokens")
+    slots = 1 << 12
+    slot = {w: int(classlm._HASH[w.encode()]) & (slots - 1) for w in vocabulary}
+    table = np.full(slots, classlm.NONE, np.uint8)
+    for w in vocabulary[:20]:
+        table[slot[w]] = rnd.randrange(classes)
+    bigrams, beside = np.zeros((classes + 2, classes + 2)), {w: np.zeros(2 * (classes + 2)) for w in vocabulary}
+    for _, x in data:
+        seq = [classes + 1, *[min(int(table[slot[w]]), classes) for w in x.split()], classes + 1]
+        for a, b in zip(seq, seq[1:]):
+            bigrams[a, b] += 1
+        for i, w in enumerate(x.split(), 1):
+            beside[w][seq[i - 1]] += 1
+            beside[w][classes + 2 + seq[i + 1]] += 1
+    kind_of = lambda: lambda w: np.minimum(table[w & np.uint32(slots - 1)], classes).astype(np.int64)
+    assert (classlm._pairs_of(ids, kind_of, classes + 2, classes + 1)[:-1] == bigrams[:-1]).all()
+    made = classlm.sweep(ids, table, bigrams, classes)
+    size = bigrams.sum(1)[:classes] + 1
+    for w in vocabulary:
+        gain = [sum(beside[w][k] * math.log((bigrams[k, c] + 0.5) / size[c]) + beside[w][classes + 2 + k] * math.log((bigrams[c, k] + 0.5) / size[c]) for k in range(classes + 2)) for c in range(classes)]
+        assert gain[made[slot[w]]] == pytest.approx(max(gain))
+    assert (made != classlm.NONE).sum() == len({slot[w] for w in vocabulary if beside[w].sum()})
+
+
+def test_without_training_rows(spark):
+    held = [i for i in range(200) if zlib.crc32(str(i).encode()) % 10 == 0]
+    df = spark.createDataFrame([(i, "some words here") for i in held] + [(held[0], None)], "doc_id long, text string")
+    for r in rows(classlm.query(df)):
+        assert (r["held_out"], r["n_known"], r["train_tokens"]) == (True, 0, 0)
+        assert r["base_score"] == pytest.approx(r["n_tokens"] * math.log10(0.1 / (0 + 0.1 * 1)), abs=1e-9)
+
+
 def test_most_frequent(spark):
     rnd = random.Random(1)
     data = [(f"w{i}".encode(), int(rnd.paretovariate(1))) for i in range(3000)]
@@ -501,7 +564,7 @@ STRICT = {
 
 def test_further_rules_equal_the_regexes():
     engine, rnd = secrets.Engine(secrets.compile_all()), random.Random(9)
-    parts = ["eyJ", "eyJ_-", ".", "abcdefgh", "-", "_", "ghp_", "gho_", "0123456789abcdefghijkl", "xoxb-", "xoxp-12", "-----BEGIN ", "RSA ", "PRIVATE KEY-----", "-----BEGIN EC PRIVATE KEY-----", "ghp_0123456789abcdefghijkl", " ", "é", "a", "\n"]
+    parts = ["eyJ_-abcdef.abcd_efgh.", "eyJ", "eyJ_-", ".", "abcdefgh", "-", "_", "ghp_", "gho_", "0123456789abcdefghijkl", "xoxb-", "xoxp-12", "-----BEGIN ", "RSA ", "PRIVATE KEY-----", "-----BEGIN EC PRIVATE KEY-----", "ghp_0123456789abcdefghijkl", " ", "é", "a", "\n"]
     counts = Counter()
     for _ in range(6000):
         x = "".join(rnd.choice(parts) for _ in range(rnd.randrange(1, 16)))
@@ -512,7 +575,7 @@ def test_further_rules_equal_the_regexes():
                     want.append((m.start(), i, rule.kind, m.end()))
                     counts[rule.kind] += 1
         assert [s for s in engine.spans(x) if s[0] in STRICT] == [(k, a, b) for a, _, k, b in sorted(want)]
-    assert min(counts[k] for k in STRICT) > 5
+    assert min(counts[k] for k in STRICT) > 5, counts
 
 
 def test_secret_scan_is_linear_and_crosses_blocks():

@@ -19,7 +19,7 @@ def main() -> None:
     )
     spark.sparkContext.setLogLevel("ERROR")
     from scanspark.operators.sampling import two_level
-    from scanspark.plans import queries, workloads
+    from scanspark.plans import queries, significance, workloads
     from scanspark.plans.significance import ALGORITHMS
     from scanspark.sources import points as src
 
@@ -40,8 +40,7 @@ def main() -> None:
         timed(f"scan_{alg}", lambda alg=alg: ALGORITHMS[alg](net, sample, workloads.SMALL, engine="arrow").collect())
     pts = src.p_lineitem(spark, SF).cache()
     measures["points"] = pts.count()
-    base = workloads.Config(n=100, s=4000, q=0.16)
-    rows = timed("jaccard_defaults", lambda: workloads.jaccard_curves(pts, "q", [0.16], 2, base=base).collect())
+    rows = timed("jaccard_defaults", lambda: workloads.jaccard_curves(pts, "q", [0.08], 3, base=workloads.Config()).collect())
     for alg in workloads.FIVE:
         own = [r["jaccard"] for r in rows if r["alg"] == alg]
         measures[f"jaccard_{alg}"] = round(sum(own) / len(own), 3)
@@ -50,7 +49,8 @@ def main() -> None:
         measures[f"tau_n_{alg}"] = got["n"]
         measures[f"tau_scan_s_{alg}"] = round(got["seconds"], 3)
     timed("workload_baselines", lambda: queries.QUERIES["workload_baselines"](spark, SF).collect())
-    timed("null_rate_T9", lambda: queries.QUERIES["null_rate"](spark, SF).collect())
+    null = timed("null_T999_n100_s4000", lambda: significance.null_distribution("net_centred_disks", significance.null_samples(pts, 999, 100, 4000, "fresh"), 999, workloads.SMALL).collect())
+    measures["null_eta_95"] = sorted(r["phi"] for r in null)[949]
     for name in ("grid_bnb_scan", "regions_cube", "sample_discrepancy"):
         timed(name, lambda name=name: queries.QUERIES[name](spark, SF).collect())
     print(json.dumps({"metric": "seconds for the headline queries", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "measures": measures, "sf": SF.rsplit("/", 1)[-1]}))

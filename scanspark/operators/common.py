@@ -24,6 +24,12 @@ def scored(states: DataFrame, sample: DataFrame, bounds: Bounds, score: Callable
     return out.where(bounds.column(m, b) & direction_column(m, b, direction)).drop("m_all", "b_all").withColumn("phi", score(m, b))
 
 
+def only_default(engine: str, score: Callable) -> None:
+    """The Arrow engine has the default score built in; another one must not be taken for it."""
+    if engine == "arrow" and score is not phi_poisson:
+        raise ValueError("engine 'arrow' takes the default score only; use engine 'sql'")
+
+
 def best(states: DataFrame, order: list[str], keep: list[str], by: tuple[str, ...] = ("rep",)) -> DataFrame:
     """One row per replicate: greatest score rounded to nine digits, then least ``order`` columns (numeric).
 

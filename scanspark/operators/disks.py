@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 from scanspark.cluster import ship
 from scanspark.functions import regions
 from scanspark.functions.score import Bounds, direction_mask, phi_poisson, phi_poisson_np
-from scanspark.operators.common import DIGITS, best, scored
+from scanspark.operators.common import DIGITS, best, only_default, scored
 
 KINDS = ("half", "closed", "after")
 LOWEST = -1.0e308
@@ -152,6 +152,7 @@ def _sweep(net, sample, bounds, score, direction, engine, net_only) -> DataFrame
     if engine == "auto":
         n, s = net.count(), sample.count()
         engine = "arrow" if n * n / 2 * s > ARROW_FROM and score is phi_poisson else "sql"
+    only_default(engine, score)
     if engine == "arrow":
         rows = _arrow_sweep(net, sample, bounds, direction, net_only, phi_poisson_np)
     else:
@@ -169,6 +170,23 @@ def net_triple_disks(net: DataFrame, sample: DataFrame, bounds: Bounds, score=ph
     return _sweep(net, sample, bounds, score, direction, engine, True)
 
 
+def brute_force_disks(net: DataFrame, sample: DataFrame, bounds: Bounds, score=phi_poisson, direction: str = "both") -> DataFrame:
+    """Best closed disk through two net places and a third point, each counted by itself: the plain method of cost n^2 s^2.
+
+    A third point on the line of its pair makes no circle. For small samples and as a check of the sweeps.
+    """
+    third = sample.select("rep", "x", "y").unionByName(net.select("rep", "x", "y")).distinct()
+    ends = [F.col(c) for c in ("ax", "ay", "bx", "by")]
+    cr, dt = regions.side(F.col("x"), F.col("y"), *ends)
+    circles = pairs(net).join(F.broadcast(third), "rep").withColumn("omega", regions.order_value(cr, dt)).where("omega is not null").drop("x", "y").distinct()
+    counted = circles.join(F.broadcast(sample.select("rep", "x", "y", "m_cnt", "b_cnt")), "rep").withColumn("cr", cr).withColumn("dt", dt)
+    own = regions.order_value(F.col("cr"), F.col("dt"))
+    inside = F.when(F.col("cr") == 0, F.col("dt") <= 0).when(F.col("cr") > 0, own <= F.col("omega")).otherwise(own >= F.col("omega"))
+    states = counted.groupBy("rep", "i", "j", "ax", "ay", "bx", "by", "omega").agg(*[F.sum(F.when(inside, F.col(c)).otherwise(0)).cast("long").alias(c) for c in ("m_cnt", "b_cnt")])
+    rows = scored(states.withColumn("kind", F.lit(1)), sample, bounds, score, direction)
+    return best(rows, ["i", "j", "omega"], ["i", "j", "ax", "ay", "bx", "by", "omega", "kind"])
+
+
 def centred_states(centres: DataFrame, sample: DataFrame) -> DataFrame:
     """Growing disks: rep, c, cx, cy, radius2, m_cnt, b_cnt at each distinct distance from each centre."""
     c = _numbered(centres).select("rep", F.col("k").alias("c"), F.col("x").alias("cx"), F.col("y").alias("cy"))
@@ -215,6 +233,7 @@ def _arrow_centred(centres: DataFrame, sample: DataFrame, bounds: Bounds, direct
 def centred_disks(centres: DataFrame, sample: DataFrame, bounds: Bounds, score=phi_poisson, direction: str = "both", engine: str = "auto") -> DataFrame:
     if engine == "auto":
         engine = "arrow" if centres.count() * sample.count() > ARROW_FROM / 10 and score is phi_poisson else "sql"
+    only_default(engine, score)
     rows = _arrow_centred(centres, sample, bounds, direction) if engine == "arrow" else scored(centred_states(centres, sample), sample, bounds, score, direction)
     return best(rows, ["c", "radius2"], ["c", "cx", "cy", "radius2"])
 

@@ -16,7 +16,7 @@ from pyspark.sql import functions as F
 
 from scanspark.cluster import ship
 from scanspark.functions.score import Bounds, direction_mask, phi_poisson, phi_poisson_np
-from scanspark.operators.common import DIGITS, best, scored
+from scanspark.operators.common import DIGITS, best, only_default, scored
 
 KEEP = ["x_lo", "x_hi", "y_lo", "y_hi"]
 
@@ -129,6 +129,7 @@ def net_rectangles(net: DataFrame, sample: DataFrame, bounds: Bounds, score=phi_
     """Best closed rectangle with sides at net coordinates, per replicate."""
     if engine == "auto":
         engine = "arrow" if net.count() > 24 and score is phi_poisson else "sql"
+    only_default(engine, score)
     rows = _arrow_rectangles(net, sample, bounds, direction) if engine == "arrow" else scored(rectangle_states(net, sample), sample, bounds, score, direction)
     return best(rows, ["i", "j", "k", "l"], ["i", "j", "k", "l", *KEEP])
 

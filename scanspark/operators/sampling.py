@@ -68,9 +68,14 @@ def two_level(points: DataFrame, n: int | None, s: int | None, salt: str = "0",
 
     ``separate=False`` draws one pooled sample from all points and carries its labels (ablation).
     ``nested`` takes the net as the first rows of the sample. ``n=None`` or ``s=None`` keeps all points.
-    One aggregate and one scan that returns about n + s rows.
+    One aggregate and one scan that returns about n + s rows. Points with weights (b other than 1, m other than 0 or 1)
+    are drawn in proportion to them, which nested, pooled and full draws do not allow.
     """
     t = totals(points)
+    if t["weighted"]:
+        if nested or not separate or n is None or s is None:
+            raise ValueError("weighted points take separate draws of given sizes")
+        return weighted_samples(points, n, s, salt, share, t)
     m_rows, b_rows = t["n_m"], t["n"]
     if s is None:
         s_m, s_b = m_rows, b_rows
@@ -88,11 +93,45 @@ def two_level(points: DataFrame, n: int | None, s: int | None, salt: str = "0",
     sm, sb, nm, nb = caught
     if not separate:
         sm = [p for p in sb if p[3] > 0]
+    return _merged(*([p[:3] for p in rows] for rows in (sm, sb, nm, nb)))
+
+
+def weighted_samples(points: DataFrame, n: int, s: int, salt: str, share: float, t: dict) -> Samples:
+    """Draws with probability in proportion to m (measured) and to b: a share of draws estimates a share of weight.
+
+    Keys -ln(u) / weight, least first; a threshold at about k over the total weight cuts the scan as for even draws.
+    """
+    n_m, n_b, s_m, s_b = split_sizes(n, s, share)
+    wanted = [("sm", s_m, "m"), ("sb", s_b, "b"), ("nm", n_m, "m"), ("nb", n_b, "b")]
+    rows_of = {"m": t["n_m"], "b": t["n_b"]}
+
+    def scan(full: bool) -> list:
+        test = F.lit(False)
+        for name, k, w in wanted:
+            cut = float("inf") if full or 2 * k >= rows_of[w] else 2 * (k + 6 * math.sqrt(k) + 10) / t[w]
+            test = test | ((F.col(w) > 0) & (-F.ln(F.greatest(unit_hash("pid", f"{name}{salt}"), F.lit(1e-300))) < F.col(w) * cut))
+        return points.where(test).select("pid", "x", "y", "m", "b").collect()
+
+    def pick(rows: list) -> list[list[tuple]]:
+        out = []
+        for name, k, w in wanted:
+            keyed = sorted((-math.log(max(unit_hash_py(r["pid"], f"{name}{salt}"), 1e-300)) / r[w], r["pid"], r["x"], r["y"]) for r in rows if r[w] > 0)
+            out.append([x[1:] for x in keyed[:k]])
+        return out
+
+    found = pick(scan(False))
+    if any(len(f) < min(k, rows_of[w]) for f, (_, k, w) in zip(found, wanted)):
+        found = pick(scan(True))
+    return _merged(*found)
+
+
+def _merged(sm: list, sb: list, nm: list, nb: list) -> Samples:
+    """Draws by point: net places, and how often each point was drawn in either role."""
     counts: dict[str, list] = {}
     for k, rows in ((0, sm), (1, sb)):
-        for pid, x, y, _ in rows:
+        for pid, x, y in rows:
             counts.setdefault(pid, [x, y, 0, 0])[2 + k] += 1
-    net = {pid: (x, y) for pid, x, y, _ in [*nm, *nb]}
+    net = {pid: (x, y) for pid, x, y in [*nm, *nb]}
     return Samples([(0, p, *v) for p, v in sorted(net.items())], [(0, p, *v) for p, v in sorted(counts.items())])
 
 
@@ -149,15 +188,66 @@ def replicated(points: DataFrame, reps: int, n: int, s: int, salt: str = "0", sh
     return net, sample
 
 
-def null_pool(points: DataFrame, reps: int, n: int, s: int, salt: str = "0", share: float = 0.5, pool: int | None = None) -> tuple[DataFrame, DataFrame]:
-    """Null replicates without relabelling the points: fresh uniform draws from one hashed pool.
+def indexed(points: DataFrame, salt: str, buckets: int = 4096) -> tuple[DataFrame, int]:
+    """Points with a dense number ``idx`` in the order of (u(pid, salt), pid), and their count.
+
+    The hash deals them into even buckets whose sizes (a bounded number) give each its first number.
+    """
+    from pyspark.sql import Window
+
+    keyed = points.select("pid", "x", "y", unit_hash("pid", salt).alias("u")).withColumn("bucket", F.floor(F.col("u") * buckets).cast("int"))
+    sizes = {r["bucket"]: r["n"] for r in keyed.groupBy("bucket").agg(F.count("*").alias("n")).collect()}
+    first, total = [], 0
+    for k in range(buckets):
+        first.append((k, total))
+        total += sizes.get(k, 0)
+    starts = points.sparkSession.createDataFrame(first, "bucket int, start long")
+    w = Window.partitionBy("bucket").orderBy("u", "pid")
+    return keyed.withColumn("k", F.row_number().over(w)).join(F.broadcast(starts), "bucket").select((F.col("start") + F.col("k") - 1).alias("idx"), "pid", "x", "y"), total
+
+
+def fresh_enough(count: int, n: int, s: int, share: float = 0.5) -> bool:
+    """Whether the points are many enough for draws of numbers with few repeats."""
+    n_m, n_b, s_m, s_b = split_sizes(n, s, share)
+    return count >= 8 * max(n_m + s_m, n_b, s_b)
+
 
-    A uniform subset of a uniform label set is a uniform subset of the points, so a replicate needs only
-    fresh uniform draws of the sizes of N_m, N_b, S_m and S_b. The pool is drawn in one scan, its size is a
-    parameter, and each replicate ranks it by its own salt. Take it where the label set is much
-    larger than the samples; ``replicated`` is the literal way for small sets.
+def null_fresh(points: DataFrame, reps: int, n: int, s: int, salt: str = "0", share: float = 0.5, measured: int | None = None) -> tuple[DataFrame, DataFrame]:
+    """Net and sample of null replicates, keyed by ``rep``, without a row per point and replicate.
+
+    A uniform subset of a uniform label set is a uniform subset of the points, so no labels are drawn: a replicate is
+    three sequences of distinct random point numbers, and all of them together meet the numbered points in one join of
+    reps * (n + s) rows. The net and the sample of the measured points come from one label set: their overlap is
+    hypergeometric, and the net is a stretch of the sequence that begins that far before the sample's end. Sizes are
+    capped at the ``measured`` points. Small point sets are refused; take ``replicated`` there.
     """
-    size = pool or 8 * (n + s)
-    rows = draw(points, size, f"pool{salt}", points.count()).collect()
-    local = points.sparkSession.createDataFrame([(r["pid"], r["x"], r["y"], 1.0, 1.0) for r in rows], "pid string, x double, y double, b double, m double")
-    return replicated(local, reps, n, s, salt, share)
+    spark = points.sparkSession
+    if measured is None:
+        measured = points.where("m > 0").count()
+    numbered, total = indexed(points, f"index{salt}")
+    n_m, n_b, s_m, s_b = split_sizes(n, s, share)
+    n_m, s_m = min(n_m, measured), min(s_m, measured)
+    if not fresh_enough(total, n, s, share):
+        raise ValueError(f"{total} points are too few for fresh draws of {n} and {s}")
+    rep = F.col("rep").cast("string")
+    tries = lambda k: 6 * k // 5 + 60
+
+    def drawn(role: str, k: int) -> DataFrame:
+        """rep, idx, k: the first k distinct numbers of each replicate's sequence."""
+        from pyspark.sql import Window
+
+        at = spark.range(reps).select(F.col("id").cast("int").alias("rep")).select("rep", F.explode(F.sequence(F.lit(0), F.lit(tries(k)))).alias("j"))
+        number = F.floor(unit_hash(F.col("j"), F.concat(F.lit(f"{role}{salt}:"), rep)) * total).cast("long")
+        once = at.select("rep", "j", number.alias("idx")).groupBy("rep", "idx").agg(F.min("j").alias("j"))
+        return once.withColumn("k", F.row_number().over(Window.partitionBy("rep").orderBy("j")) - 1).where(F.col("k") < k).select("rep", "idx", "k", F.lit(role).alias("role"))
+
+    both = drawn("fm", n_m + s_m).unionByName(drawn("fs", s_b)).unionByName(drawn("fn", n_b))
+    placed = both.join(numbered, "idx")
+    # The overlap: each of n_m draws from the label set is one of the sample's with the chance that is left.
+    u = lambda j: unit_hash(j, F.concat(F.lit(f"fo{salt}:"), rep))
+    overlap = F.aggregate(F.sequence(F.lit(0), F.lit(n_m - 1)), F.lit(0), lambda h, j: h + F.when(u(j) * (F.lit(measured) - j) < F.lit(s_m) - h, 1).otherwise(0)) if n_m else F.lit(0)
+    placed = placed.withColumn("begin", F.lit(s_m) - overlap)
+    k, role = F.col("k"), F.col("role")
+    net = placed.where((role == "fn") | ((role == "fm") & (k >= F.col("begin")) & (k < F.col("begin") + n_m))).select("rep", "pid", "x", "y").distinct()
+    rows = placed.where((role == "fs") | ((role == "fm") & (k < s_m))).select("rep", "pid", "x", "y", (role == "fm").cast("long").alias("m"), (role == "fs").cast("long").alias("b"))
+    return net, rows.groupBy("rep", "pid", "x", "y").agg(F.sum("m").alias("m_cnt"), F.sum("b").alias("b_cnt"))

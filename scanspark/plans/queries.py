@@ -263,6 +263,11 @@ def pair_sweep_scan_arrow(spark, sf_dir):
     return sweep_result(disks.pair_sweep_disks(*drawn(planted(spark, sf_dir)[0]), LIMITS, engine="arrow"))
 
 
+@query(f"with {planted_sql('p_orders')}, {draws_sql()}, {sweep_sql()}, {best_sql('select * from states where kind = 1', 'i::bigint i, j::bigint j', 'i, j, omega')}")
+def brute_force_disk_scan(spark, sf_dir):
+    return disks.brute_force_disks(*drawn(planted(spark, sf_dir)[0]), LIMITS).select(F.col("i").cast("long").alias("i"), F.col("j").cast("long").alias("j"), "m_cnt", "b_cnt", "phi")
+
+
 @query(f"with {planted_sql('p_orders')}, {draws_sql()}, {sweep_sql()} select i::bigint i, j::bigint j, kind, count(*)::bigint states, sum(m_cnt)::bigint m_sum, sum(b_cnt)::bigint b_sum, max(m_cnt)::bigint m_max from states group by all")
 def pair_sweep_states(spark, sf_dir):
     states = disks.sweep_states(*drawn(planted(spark, sf_dir)[0]))
@@ -416,24 +421,55 @@ def score_variants_all(spark, sf_dir):
 # --- significance -------------------------------------------------------------------------------------------
 
 
-def null_sql(label: str, n: int = 8, s: int = 60) -> str:
-    """Null scores of the net-centred scan: rep, phi. ``label``: SQL of the relabelled points (rep, pid, x, y, m)."""
+def rep_states(kind: str) -> str:
+    """States of all replicates: rep, m_cnt, b_cnt, of the net-centred disks or the net rectangles."""
+    if kind == "rect":
+        return """select a.rep rep, a.v x1, b.v x2, c.v y1, d.v y2, coalesce(sum(s.mc), 0) m_cnt, coalesce(sum(s.bc), 0) b_cnt from (select distinct rep, x v from netp) a join (select distinct rep, x v from netp) b on b.rep = a.rep and a.v <= b.v
+            join (select distinct rep, y v from netp) c on c.rep = a.rep join (select distinct rep, y v from netp) d on d.rep = a.rep and c.v <= d.v join sam s on s.rep = a.rep and s.x between a.v and b.v and s.y between c.v and d.v group by all"""
+    return """select c.rep rep, c.k c, d.d2 radius2, sum(e.mc) m_cnt, sum(e.bc) b_cnt from net c
+        join (select c2.rep, c2.k, (s.x - c2.x) * (s.x - c2.x) + (s.y - c2.y) * (s.y - c2.y) d2 from net c2 join sam s on s.rep = c2.rep group by 1, 2, 3) d on d.rep = c.rep and d.k = c.k
+        join sam e on e.rep = c.rep and (e.x - c.x) * (e.x - c.x) + (e.y - c.y) * (e.y - c.y) <= d.d2 group by 1, 2, 3"""
+
+
+def null_tail(reps: int, limits: Bounds, kind: str = "centred") -> str:
+    """CTE nulls (rep, phi) from netp and sam."""
+    return f"""net as (select rep, x, y, row_number() over (partition by rep order by pid) k from (select rep, x, y, min(pid) pid from netp group by 1, 2, 3)),
+    tot as (select rep, sum(mc) ms, sum(bc) bs from sam group by 1),
+    sc as (select t.rep, m_cnt::double / ms m_frac, b_cnt::double / bs b_frac from ({rep_states(kind)}) t join tot on tot.rep = t.rep),
+    top as (select rep, max(round({phi_poisson_sql('m_frac', 'b_frac')}, 9)) phi from sc where {limits.sql('m_frac', 'b_frac')} group by 1),
+    nulls as (select range::int rep, coalesce(phi, 0.0) phi from range({reps}) left join top on top.rep = range)"""
+
+
+def fresh_sql(n: int, s: int, reps: int, limits: Bounds, measured: str = "(select count(*) from pts where m > 0)", salt: str = "null", kind: str = "centred") -> str:
+    """CTE nulls from fresh draws of point numbers; sizes must not exceed the measured points."""
+    n_m, n_b, s_m, s_b = sampling.split_sizes(n, s, 0.5)
+
+    def drawn(role: str, k: int) -> str:
+        number = f"floor({unit_hash_sql('j', f"concat('{role}{salt}:', cast(rep as varchar))")} * (select count(*) from pts))::bigint"
+        return f"select rep, '{role}' as role, idx, row_number() over (partition by rep order by j) - 1 k from (select rep, {number} idx, min(j) j from (select a.range rep, b.range j from range({reps}) a, range({6 * k // 5 + 61}) b) group by 1, 2) qualify k < {k}"
+
+    uniform = unit_hash_sql("j", f"concat('fo{salt}:', cast(rep as varchar))")
+    return f"""num as materialized (select pid, x, y, row_number() over (order by {u('index' + salt)}, pid) - 1 idx from pts),
+    lap as (select rep, list_reduce(list(({uniform}) * (big - j) order by j), lambda h, v: h + case when v < {s_m} - h then 1 else 0 end, 0.0::double) h
+      from (select a.range rep, b.range j, {measured}::double big from range({reps}) a, range({n_m}) b) group by 1),
+    placed as materialized (select d.rep, role, k, pid, x, y, {s_m} - h::bigint as first_net from ({drawn('fm', n_m + s_m)} union all {drawn('fs', s_b)} union all {drawn('fn', n_b)}) d join num on num.idx = d.idx join lap on lap.rep = d.rep),
+    netp as (select distinct rep, pid, x, y from placed where role = 'fn' or (role = 'fm' and k >= first_net and k < first_net + {n_m})),
+    sam as materialized (select rep, x, y, sum(case when role = 'fm' then 1 else 0 end)::bigint mc, sum(case when role = 'fs' then 1 else 0 end)::bigint bc from placed where role = 'fs' or (role = 'fm' and k < {s_m}) group by 1, 2, 3),
+    {null_tail(reps, limits, kind)}"""
+
+
+def null_sql(label: str, n: int = 8, s: int = 60, reps: int = T, kind: str = "centred") -> str:
+    """Null scores: rep, phi. ``label``: SQL of the relabelled points (rep, pid, x, y, m)."""
     n_m, n_b, s_m, s_b = sampling.split_sizes(n, s, 0.5)
 
     def ranked(name: str, k: int, measured: bool) -> str:
         key = unit_hash_sql("pid", f"concat('{name}null:', cast(rep as varchar))")
         return f"select rep, pid, x, y from (select *, row_number() over (partition by rep order by {key}, pid) rk from lab {'where m > 0' if measured else ''}) where rk <= {k}"
 
-    states = CENTRED_STATES.format(centres="net").replace("c.k c,", "c.rep rep, c.k c,").replace("select c2.k,", "select c2.rep, c2.k,").replace("net c2, sam s group by 1, 2", "net c2 join sam s on s.rep = c2.rep group by 1, 2, 3").replace("on d.k = c.k", "on d.rep = c.rep and d.k = c.k").replace("join sam e on ", "join sam e on e.rep = c.rep and ").replace("group by 1, 2", "group by 1, 2, 3")
-    states = states.replace("group by 1, 2, 3, 3", "group by 1, 2, 3")
-    return f"""reps as (select range::int rep from range({T})), lab as materialized ({label}),
+    return f"""reps as (select range::int rep from range({reps})), lab as materialized ({label}),
     netp as (select distinct * from ({ranked('nm', n_m, True)} union all {ranked('nb', n_b, False)})),
-    net as (select rep, x, y, row_number() over (partition by rep order by pid) k from (select rep, x, y, min(pid) pid from netp group by 1, 2, 3)),
     sam as materialized (select rep, x, y, sum(mc)::bigint mc, sum(bc)::bigint bc from (select *, 1 mc, 0 bc from ({ranked('sm', s_m, True)}) union all select *, 0, 1 from ({ranked('sb', s_b, False)})) group by 1, 2, 3),
-    tot as (select rep, sum(mc) ms, sum(bc) bs from sam group by 1),
-    sc as (select t.rep, m_cnt::double / ms m_frac, b_cnt::double / bs b_frac from ({states}) t join tot on tot.rep = t.rep),
-    top as (select rep, max(round({phi_poisson_sql('m_frac', 'b_frac')}, 9)) phi from sc where {LIMITS.sql('m_frac', 'b_frac')} group by 1),
-    nulls as (select reps.rep, coalesce(phi, 0.0) phi from reps left join top on top.rep = reps.rep)"""
+    {null_tail(reps, LIMITS, kind)}"""
 
 
 PERMUTED = f"""select rep, pid, x, y, case when row_number() over (partition by rep order by {unit_hash_sql('pid', "concat('permnull:', cast(rep as varchar))")}, pid) <= (select sum(m) from pts) then 1.0 else 0.0 end m from pts, reps"""
@@ -459,34 +495,87 @@ def critical_value(spark, sf_dir):
     return significance.critical_value(null)
 
 
-@query()
+@query(f"with {view_sql('p_lineitem')}, {fresh_sql(8, 60, T, LIMITS)} select rep, phi from nulls")
 def null_pool(spark, sf_dir):
+    """Null scores from fresh draws of point numbers: no row per point and replicate."""
     pts = src.p_lineitem(spark, sf_dir)
-    return significance.null_distribution("net_centred_disks", sampling.null_pool(pts, T, 8, 60), T, LIMITS)
+    return significance.null_distribution("net_centred_disks", sampling.null_fresh(pts, T, 8, 60, "null"), T, LIMITS)
 
 
 def test_row(spark, t):
-    return spark.createDataFrame([(float(t.phi), float(t.beaten), float(t.p_value), bool(t.significant), theory.conservative_reject(t.phi, 0.0, 0.05))], "phi double, beaten double, p_value double, significant boolean, conservative boolean")
+    eps = 0.005
+    return spark.createDataFrame([(float(t.phi), float(t.eta), round(t.beaten, 9), round(t.p_value, 9), bool(t.significant), theory.conservative_reject(t.phi, t.eta, eps))], "phi double, eta double, beaten double, p_value double, significant boolean, conservative boolean")
 
 
-@query()
+def test_sql(nulls: str, observed: str, reps: int) -> str:
+    """Decision columns from the CTE nulls and a query of the observed best row."""
+    return f"""with {nulls}, obs as ({observed}), j as (select o.phi, (select phi from (select phi, row_number() over (order by phi) k from nulls) where k = ceil(0.95 * {reps} - 1e-9)) eta, (select count(*) from nulls n where n.phi < o.phi) below from obs o)
+    select phi, eta, round(below / {reps}.0::double, 9) beaten, round((1 + {reps} - below) / ({reps} + 1.0)::double, 9) p_value, below / {reps}.0::double > 0.95 significant, phi > eta + 0.005 conservative from j"""
+
+
+TEST_REPS = 39
+CENTRED_OBSERVED = f"with {draws_sql()}, {best_sql(CENTRED_STATES.format(centres='net'), 'c, radius2', 'c, radius2')}"
+
+
+@query(test_sql(f"{planted_sql('p_orders')}, {null_sql(RATED, N, S, TEST_REPS)}", CENTRED_OBSERVED, TEST_REPS))
 def significance_rate(spark, sf_dir):
-    return test_row(spark, significance.significance_test(planted(spark, sf_dir)[0], "net_centred_disks", N, S, LIMITS, reps=19, p=P))
+    return test_row(spark, significance.significance_test(planted(spark, sf_dir)[0], "net_centred_disks", N, S, LIMITS, reps=TEST_REPS, null="rate", p=P))
 
 
-@query()
+@query(test_sql(f"{planted_sql('p_orders')}, {null_sql(PERMUTED, N, S, TEST_REPS, 'rect')}", f"with {draws_sql()}, {AXES_SQL}, {best_sql(RECT_STATES, 'i, j, k, l', 'i, j, k, l')}", TEST_REPS))
 def significance_permute(spark, sf_dir):
-    return test_row(spark, significance.significance_test(planted(spark, sf_dir)[0], "net_rectangles", N, S, LIMITS, reps=19, null="permute"))
+    return test_row(spark, significance.significance_test(planted(spark, sf_dir)[0], "net_rectangles", N, S, LIMITS, reps=TEST_REPS, null="permute"))
+
+
+@query(test_sql(f"{planted_sql('p_lineitem')}, {fresh_sql(N, S, 99, LIMITS)}", CENTRED_OBSERVED, 99))
+def significance_fresh(spark, sf_dir):
+    return test_row(spark, significance.significance_test(planted(spark, sf_dir, src.p_lineitem)[0], "net_centred_disks", N, S, LIMITS, reps=99, null="fresh"))
 
 
 @query()
+def significance_defaults(spark, sf_dir):
+    """The test at the default sizes and signal, with 999 replicates: n = 100, s = 4000, q = .08."""
+    pts = planted(spark, sf_dir, src.p_lineitem, q=0.08)[0]
+    return test_row(spark, significance.significance_test(pts, "net_centred_disks", 100, 4000, workloads.SMALL, reps=999))
+
+
+def curve_sql(configs: list, reps: int, name: str) -> str:
+    """Power rows of the net-centred scan on p_orders: one block of CTEs a configuration, one null for all."""
+    c0 = configs[0]
+    null_pts = f"pts as materialized (select pid, x, y, b, case when {u('labelnull')} < {c0.p} then 1.0 else 0.0 end m from ({src.VIEWS_SQL['p_orders']}))"
+    parts = []
+    for i, c in enumerate(configs):
+        n_m, n_b, s_m, s_b = sampling.split_sizes(c.n, c.s, 0.5)
+        lab = planted_sql("p_orders", c.q, c.p, c.r, c.seed).replace(u(f"label{c.seed}"), u(f"label{c.seed}-{c.trial}"))
+        found = f"(with {draws_sql(c.n, c.s, str(i))}, {best_sql(CENTRED_STATES.format(centres='net'), 'c, radius2', 'c, radius2', workloads.SMALL)})"
+        parts.append(f"""select {c.value!r}::double "value", {c.trial} trial, phi, jaccard from (with {lab}, bst as ({found}),
+            f as (select n.x fx, n.y fy, bst.radius2 fr from bst join (with {draws_sql(c.n, c.s, str(i))} select * from net) n on n.k = bst.c),
+            flag as (select (x - fx) * (x - fx) + (y - fy) * (y - fy) <= fr a, (x - cx) * (x - cx) + (y - cy) * (y - cy) <= radius2 d from pts, f, disk)
+            select (select phi from bst) phi, 1.0 - count(*) filter (where a and d) / count(*) filter (where a or d)::double jaccard from flag)""")
+    return f"""with nl as materialized (with {null_pts}, {fresh_sql(c0.n, c0.s, reps, workloads.SMALL)} select phi from nulls), tr as materialized ({' union all '.join(parts)}),
+    j as (select *, (select count(*) from nl where nl.phi < tr.phi) / {reps}.0::double > 0.95 sig from tr)
+    select '{name}' workload, 'net_centred_disks' alg, 'q' param, "value", avg(case when sig and jaccard <= 0.4 then 1.0 else 0.0 end) as "power", avg(case when sig then 1.0 else 0.0 end) rejected, round(avg(jaccard), 9) jaccard from j group by 4"""
+
+
+POWER = workloads.varied("q", [0.04, 0.08, 0.16, 0.3], 2, workloads.Config(n=24, s=600))
+FALSE = workloads.varied("q", [0.04], 8, workloads.Config(n=16, s=300))
+
+
+def curve_rows(spark, sf_dir, configs, reps):
+    values = list(dict.fromkeys(c.value for c in configs))
+    trials = len(configs) // len(values)
+    out = workloads.power_curves(src.p_orders(spark, sf_dir), "q", values, trials, reps, ("net_centred_disks",), configs[0])
+    return out.withColumn("jaccard", F.round("jaccard", 9))
+
+
+@query(curve_sql(POWER, 59, "power_q"))
 def power_curve_q(spark, sf_dir):
-    return workloads.power_curves(src.p_orders(spark, sf_dir), "q", [0.08, 0.3], 2, 19, ("net_centred_disks",), workloads.Config(n=24, s=600))
+    return curve_rows(spark, sf_dir, POWER, 59)
 
 
-@query()
+@query(curve_sql(FALSE, 59, "power_q"))
 def fpr_curve(spark, sf_dir):
-    return workloads.power_curves(src.p_orders(spark, sf_dir), "q", [0.04], 4, 19, ("net_centred_disks",), workloads.Config(n=16, s=300))
+    return curve_rows(spark, sf_dir, FALSE, 59)
 
 
 # --- measures -------------------------------------------------------------------------------------------------
@@ -607,6 +696,23 @@ def weighted_fractions(spark, sf_dir):
     return score.fractions(p, Region("rect", x_lo=0.2, x_hi=0.5, y_lo=0.1, y_hi=0.6).member()).select(r9(F.col("m_frac"), "m_frac"), r9(F.col("b_frac"), "b_frac"))
 
 
+def weighted_draws_sql(n: int = N, s: int = S, salt: str = "0") -> str:
+    """The CTEs of draws_sql with draws in proportion to the weights."""
+    n_m, n_b, s_m, s_b = sampling.split_sizes(n, s, 0.5)
+    take = {k: f"select pid, x, y from pts where {w} > 0 order by -ln(greatest({u(k + salt)}, 1e-300)) / {w}, pid limit {size}" for k, size, w in (("nm", n_m, "m"), ("nb", n_b, "b"), ("sm", s_m, "m"), ("sb", s_b, "b"))}
+    return f"""netp as (select distinct * from (select * from ({take['nm']}) union all select * from ({take['nb']}))),
+    net as (select x, y, row_number() over (order by pid) k from (select x, y, min(pid) pid from netp group by x, y)),
+    samp as (select pid, x, y, sum(mc)::bigint mc, sum(bc)::bigint bc from (select *, 1 mc, 0 bc from ({take['sm']}) union all select *, 0, 1 from ({take['sb']})) group by pid, x, y),
+    sam as (select x, y, sum(mc)::bigint mc, sum(bc)::bigint bc from samp group by x, y),
+    tot as (select sum(mc) ms, sum(bc) bs from sam)"""
+
+
+@query(f"with {view_sql('p_lineitem_w')}, {weighted_draws_sql()}, {best_sql(CENTRED_STATES.format(centres='net'), 'c::bigint c, round(radius2, 9) radius2', 'c, radius2')}")
+def weighted_scan(spark, sf_dir):
+    """The net-centred scan of points whose b and m are quantities."""
+    return centred_result(disks.net_centred_disks(*drawn(src.p_lineitem(spark, sf_dir, True)), LIMITS))
+
+
 @query(f"with {planted_sql('p_orders')} select pid from pts, disk where abs(sqrt((x - cx) * (x - cx) + (y - cy) * (y - cy)) - sqrt(radius2)) <= 0.002")
 def boundary_follow_up(spark, sf_dir):
     pts, region = planted(spark, sf_dir)
@@ -637,16 +743,19 @@ def input_joins(spark, sf_dir):
     return joined.unionByName(other("left_semi", -1)).unionByName(other("left_anti", -2))
 
 
-@query("""select o_orderkey, event_id from (select o_orderkey, (select max(event_id) from events e where e.user_id = o.o_custkey and e.event_id <= o.o_orderkey) event_id from orders o) where event_id is not null""")
+@query("""select o.o_orderkey, e.event_id from (select o_orderkey, o_custkey, date_diff('day', date '1995-01-01', cast(o_orderdate as date)) * 1080.0::double since from orders) o
+    asof join (select user_id, event_id, epoch(ts) - epoch(timestamp '2024-01-01') since from events) e on e.user_id = o.o_custkey and o.since >= e.since""")
 def input_asof(spark, sf_dir):
-    """Latest event of the customer at or before each order, by key order: one exchange, a running last value."""
+    """Latest event of the customer at or before each order, by time: order days are laid over the events' month."""
     from pyspark.sql import Window
 
-    o = src.table(spark, sf_dir, "orders").select(F.col("o_custkey").alias("k"), F.col("o_orderkey").alias("at"), F.lit(1).alias("side"))
-    e = src.table(spark, sf_dir, "events").select(F.col("user_id").alias("k"), F.col("event_id").alias("at"), F.lit(0).alias("side"))
+    day = F.datediff(F.col("o_orderdate").cast("date"), F.lit("1995-01-01").cast("date"))
+    o = src.table(spark, sf_dir, "orders").select(F.col("o_custkey").alias("k"), (day * F.lit(1080.0)).alias("at"), F.lit(1).alias("side"), F.col("o_orderkey").alias("id"))
+    since = F.unix_micros(F.col("ts").cast("timestamp")) / F.lit(1e6) - F.unix_timestamp(F.lit("2024-01-01 00:00:00").cast("timestamp"))
+    e = src.table(spark, sf_dir, "events").select(F.col("user_id").alias("k"), since.alias("at"), F.lit(0).alias("side"), F.col("event_id").alias("id"))
     w = Window.partitionBy("k").orderBy("at", "side").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    last = o.unionByName(e).withColumn("event_id", F.last(F.when(F.col("side") == 0, F.col("at")), ignorenulls=True).over(w))
-    return last.where("side = 1 and event_id is not null").select(F.col("at").alias("o_orderkey"), "event_id")
+    last = o.unionByName(e).withColumn("event_id", F.last(F.when(F.col("side") == 0, F.col("id")), ignorenulls=True).over(w))
+    return last.where("side = 1 and event_id is not null").select(F.col("id").alias("o_orderkey"), "event_id")
 
 
 @query(f"with {view_sql('p_orders')}, {draws_sql(40, 400)} select 'union' op, count(*)::bigint n from (select pid from netp union select pid from samp) union all select 'both', count(*)::bigint from (select pid from netp intersect select pid from samp) union all select 'net_only', count(*)::bigint from (select pid from netp except select pid from samp)")
@@ -691,19 +800,52 @@ def _workload(name: str, f: Callable):
     QUERIES[name] = f
 
 
-SMALL = workloads.Config(n=24, s=600, q=Q)
-_workload("workload_jaccard_n", lambda s, d: workloads.jaccard_curves(src.p_lineitem(s, d), "n", [12, 40], 1, base=SMALL))
-_workload("workload_jaccard_s", lambda s, d: workloads.jaccard_curves(src.p_lineitem(s, d), "s", [300, 1200], 1, base=SMALL))
-_workload("workload_jaccard_q", lambda s, d: workloads.jaccard_curves(src.p_lineitem(s, d), "q", [0.06, 0.24], 1, base=SMALL))
-_workload("workload_jaccard_p", lambda s, d: workloads.jaccard_curves(src.p_lineitem(s, d), "p", [0.02, 0.12], 1, base=SMALL))
-_workload("workload_jaccard_r", lambda s, d: workloads.jaccard_curves(src.p_lineitem(s, d), "r", [0.01, 0.1], 1, base=SMALL))
-_workload("workload_power_n", lambda s, d: workloads.power_curves(src.p_orders(s, d), "n", [8, 32], 2, 19, ("net_centred_disks", "net_rectangles"), SMALL))
-_workload("workload_runtime", lambda s, d: workloads.runtime(planted(s, d, src.p_lineitem)[0], [(24, 600), (48, 1152)]))
+DEFAULTS = workloads.Config()  # n = 100, s = 4000, q = .08, p = .04, r = .05
+CURVES = {
+    "n": [10, 25, 50, 100, 150], "s": [500, 1000, 2000, 4000, 6000], "q": [0.04, 0.05, 0.06, 0.07, 0.08], "p": [0.02, 0.03, 0.04, 0.06, 0.08], "r": [0.01, 0.02, 0.03, 0.04, 0.05],
+}
+for _param, _values in CURVES.items():
+    _workload(f"workload_jaccard_{_param}", lambda s, d, k=_param, v=_values: workloads.jaccard_curves(src.p_lineitem(s, d), k, v, 1, base=DEFAULTS))
+_workload("workload_power_n", lambda s, d: workloads.power_curves(src.p_lineitem(s, d), "n", [25, 50, 100], 3, 99, ("net_centred_disks", "net_rectangles"), DEFAULTS))
+for _param, _values in {"s": [500, 2000, 4000], "q": [0.04, 0.06, 0.08, 0.16], "p": [0.02, 0.04, 0.06], "r": [0.01, 0.03, 0.05]}.items():
+    _workload(f"workload_power_{_param}", lambda s, d, k=_param, v=_values: workloads.power_curves(src.p_lineitem(s, d), k, v, 4, 99, ("net_centred_disks",), DEFAULTS))
+_workload("workload_tied_sizes", lambda s, d: workloads.run_trials(src.p_lineitem(s, d), workloads.tied((16, 32, 64, 90)), workloads.FIVE, "tied_sizes"))
+_workload("workload_runtime", lambda s, d: workloads.runtime(planted(s, d, src.p_lineitem)[0], [(25, 1000), (50, 2000), (100, 4000)]))
 _workload("workload_time_to_tau", lambda s, d: s.createDataFrame([workloads.time_to_tau(src.p_lineitem(s, d), "net_rectangles", trials=2, most=64)]))
 _workload("workload_grid", lambda s, d: workloads.grid_sweep(src.p_events(s, d, True), [4, 8, 16]))
 _workload("workload_rare_labels", lambda s, d: workloads.separate_or_pooled(src.p_lineitem(s, d), [1]))
 
 
+def _smoothed(spark, sf_dir):
+    """A curve over q with its kernel regression, mean absolute residual and crossing of the closeness threshold."""
+    rows = workloads.jaccard_curves(src.p_lineitem(spark, sf_dir), "q", [0.04 + 0.005 * k for k in range(17)], 1, ("net_centred_disks",), DEFAULTS)
+    smooth = smoothing.kernel_smooth(rows.select(F.col("value").alias("x"), F.col("jaccard").alias("y")), "x", "y", 0.01)
+    residual = smoothing.mean_abs_residual(smooth)
+    return smooth.crossJoin(F.broadcast(residual)).select("x", "y", "smooth", "residual")
+
+
+_workload("workload_smoothed_q", _smoothed)
+
+
+def _by_points(spark, sf_dir):
+    """Seconds to a close region and of the grid on hash prefixes of one table."""
+    out = []
+    whole = src.p_lineitem(spark, sf_dir)
+    for share in (0.1, 1.0):
+        pts = whole.where(unit_hash("pid", "prefix") < share).cache()
+        n = pts.count()
+        for alg in ("net_centred_disks", "net_rectangles"):
+            got = workloads.time_to_tau(pts, alg, trials=2, most=64)
+            out.append((alg, n, float(got["seconds"]), float(got["jaccard"])))
+        for g, seconds, found in workloads.tuned_grid(pts, (8, 16, 32)):
+            out.append((f"grid_bnb_rectangles g={g}", n, seconds, found))
+        pts.unpersist()
+    return spark.createDataFrame(out, "alg string, points long, seconds double, jaccard double")
+
+
+_workload("workload_time_by_points", _by_points)
+
+
 def _time_by_region_size(spark, sf_dir):
     """Seconds to a close region by planted share r."""
     pts = src.p_lineitem(spark, sf_dir)
@@ -711,11 +853,11 @@ def _time_by_region_size(spark, sf_dir):
 
 
 def _independence(spark, sf_dir):
-    """The same sample sizes on point sets of different sizes: scan seconds and scores do not follow |X|."""
-    out = None
-    for name, view in (("p_orders", src.p_orders), ("p_lineitem", src.p_lineitem)):
-        pts = planted(spark, sf_dir, view)[0]
-        one = workloads.runtime(pts, [(24, 600)], ("net_centred_disks", "net_rectangles")).withColumn("points", F.lit(pts.count()))
+    """The same sample sizes on hash prefixes of one planted table: scan seconds and scores do not follow |X|."""
+    whole, out = planted(spark, sf_dir, src.p_lineitem)[0], None
+    for share in (0.1, 0.3, 1.0):
+        pts = whole.where(unit_hash("pid", "prefix") < share)
+        one = workloads.runtime(pts, [(50, 2000)], ("net_centred_disks", "net_rectangles")).withColumn("points", F.lit(pts.count()))
         out = one if out is None else out.unionByName(one)
     return out
 

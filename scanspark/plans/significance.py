@@ -1,14 +1,14 @@
 """Significance by random replicates, power and false-positive rate.
 
 All replicates run in one plan: the replicate number is a key of every operator, so a thousand of them are
-a thousand groups and not a thousand jobs.
+a thousand groups and not a thousand jobs. Their samples stay distributed; the scores, one a replicate, come back.
 """
 
 from __future__ import annotations
 
 import math
 from collections.abc import Callable
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -17,7 +17,8 @@ from scanspark.functions.hashing import unit_hash
 from scanspark.functions.regions import Region
 from scanspark.functions.score import Bounds
 from scanspark.operators import disks, rects
-from scanspark.operators.sampling import null_pool, replicated, two_level
+from scanspark.operators.replicates import replicate_maxima
+from scanspark.operators.sampling import fresh_enough, null_fresh, replicated, two_level
 from scanspark.plans.measures import TAU, jaccard_distance
 
 #: Scans by name: (net, sample, bounds, options) -> best row per replicate.
@@ -68,20 +69,31 @@ def _drawn(points: DataFrame, relabelled: DataFrame, reps: int, n: int, s: int,
     return net, both.groupBy("rep", "pid", "x", "y").agg(F.sum("m_cnt").cast("long").alias("m_cnt"), F.sum("b_cnt").cast("long").alias("b_cnt"))
 
 
-def _held(frames: tuple[DataFrame, DataFrame]) -> tuple[DataFrame, DataFrame]:
-    """Replicate samples as local relations: reps * (n + s) rows, both parameters; the scan then does not draw again."""
-    spark = frames[0].sparkSession
-    return tuple(spark.createDataFrame(f.collect(), f.schema) for f in frames)
-
-
-def null_distribution(algorithm: str, samples: tuple[DataFrame, DataFrame], reps: int, bounds: Bounds, **options) -> DataFrame:
-    """(rep, phi): the maximum of each replicate, 0 where no region is admissible."""
-    net, sample = _held(samples)
-    found = ALGORITHMS[algorithm](net, sample, bounds, **options).select("rep", "phi")
+def null_distribution(algorithm: str, samples: tuple[DataFrame, DataFrame], reps: int, bounds: Bounds, direction: str = "both") -> DataFrame:
+    """(rep, phi): the maximum of each replicate, 0 where no region is admissible. Replicates are groups of one plan."""
+    net, sample = samples
+    found = replicate_maxima(algorithm, net, sample, bounds, direction)
     all_reps = net.sparkSession.range(reps).select(F.col("id").cast("int").alias("rep"))
     return all_reps.join(found, "rep", "left").select("rep", F.coalesce("phi", F.lit(0.0)).alias("phi"))
 
 
+def null_samples(points: DataFrame, reps: int, n: int, s: int, null: str = "auto", p: float | None = None) -> tuple[DataFrame, DataFrame]:
+    """Samples of null replicates. ``rate`` and ``permute`` relabel the points for every replicate, for small sets;
+    ``fresh`` draws point numbers and costs no more than its rows; ``auto`` is fresh where the points suffice, else rate."""
+    if null == "auto":
+        null = "fresh" if fresh_enough(points.count(), n, s) else "rate"
+    if null == "fresh":
+        return null_fresh(points, reps, n, s, "null")
+    if null == "permute":
+        return null_permute(points, reps, n, s)
+    if null != "rate":
+        raise ValueError(f"no null named {null}")
+    if p is None:
+        r = points.agg(F.sum("m"), F.sum("b")).first()
+        p = r[0] / r[1]
+    return null_rate(points, reps, n, s, p)
+
+
 def critical_value(null: DataFrame, sigma: float = 0.05) -> DataFrame:
     """Order statistic at rank ceil((1 - sigma) T) in ascending order."""
     w = Window.partitionBy(F.lit(0)).orderBy("phi", "rep")
@@ -96,6 +108,7 @@ class Test:
     beaten: float  #: share of null draws strictly below
     p_value: float  #: add-one
     significant: bool
+    eta: float = 0.0  #: order statistic of the null at rank ceil((1 - sigma) T)
 
 
 def scan_once(points: DataFrame, algorithm: str, n: int, s: int, bounds: Bounds, salt: str = "0", **options) -> tuple[float, Region | None]:
@@ -105,22 +118,15 @@ def scan_once(points: DataFrame, algorithm: str, n: int, s: int, bounds: Bounds,
 
 def judge(phi: float, region: Region | None, null: list[float], sigma: float = 0.05) -> Test:
     below, t = sum(v < phi for v in null), len(null)
-    return Test(phi, region, below / t, (1 + t - below) / (t + 1), below / t > 1 - sigma)
-
-
-def significance_test(points: DataFrame, algorithm: str, n: int, s: int, bounds: Bounds, reps: int = 999, sigma: float = 0.05, null: str = "rate", p: float | None = None, salt: str = "0") -> Test:
-    """Scan, null distribution, decision. ``null``: rate (given or observed rate), permute, or pool (large label sets)."""
-    if null == "rate":
-        if p is None:
-            r = points.agg(F.sum("m"), F.sum("b")).first()
-            p = r[0] / r[1]
-        samples = null_rate(points, reps, n, s, p)
-    elif null == "permute":
-        samples = null_permute(points, reps, n, s)
-    else:
-        samples = null_pool(points, reps, n, s)
-    values = [r["phi"] for r in null_distribution(algorithm, samples, reps, bounds).collect()]
-    return judge(*scan_once(points, algorithm, n, s, bounds, salt), values, sigma)
+    eta = sorted(null)[max(0, math.ceil((1 - sigma) * t - 1e-9) - 1)]
+    return Test(phi, region, below / t, (1 + t - below) / (t + 1), below / t > 1 - sigma, eta)
+
+
+def significance_test(points: DataFrame, algorithm: str, n: int, s: int, bounds: Bounds, reps: int = 999, sigma: float = 0.05, null: str = "auto", p: float | None = None, salt: str = "0", only_if_significant: bool = False) -> Test:
+    """Scan, null distribution, decision (see ``null_samples``). ``only_if_significant`` names no region otherwise."""
+    values = [r["phi"] for r in null_distribution(algorithm, null_samples(points, reps, n, s, null, p), reps, bounds).collect()]
+    test = judge(*scan_once(points, algorithm, n, s, bounds, salt), values, sigma)
+    return replace(test, region=None) if only_if_significant and not test.significant else test
 
 
 def power_trial(planted: DataFrame, region: Region, algorithm: str, n: int, s: int, bounds: Bounds, null: list[float], sigma: float = 0.05, tau: float = TAU, salt: str = "0") -> dict:

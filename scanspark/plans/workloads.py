@@ -9,6 +9,7 @@ from dataclasses import dataclass, replace
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from scanspark.cluster import cut, discard
 from scanspark.functions.hashing import unit_hash, unit_hash_py
 from scanspark.functions.regions import Region
 from scanspark.functions.score import Bounds, bounds
@@ -16,7 +17,7 @@ from scanspark.operators import baselines, disks, grid, rects
 from scanspark.operators.sampling import NET, SAMPLE, split_sizes, threshold, two_level
 from scanspark.plans.measures import TAU
 from scanspark.plans.planting import labels, plant, plant_region
-from scanspark.plans.significance import ALGORITHMS, judge, null_distribution, null_rate
+from scanspark.plans.significance import ALGORITHMS, judge, null_distribution, null_samples
 
 CURVE = "workload string, alg string, param string, value double, trial int, jaccard double, phi double, significant boolean, seconds double"
 #: Admissible sizes for planted regions of 1 to 5 per cent.
@@ -123,6 +124,26 @@ def varied(param: str, values: Sequence[float], trials: int = 1, base: Config =
 FIVE = tuple(ALGORITHMS)
 
 
+def tied(ns: Sequence[int], base: Config = Config()) -> list[Config]:
+    """Configurations with s = n^2 / 2 (W18)."""
+    return [replace(base, n=n, s=n * n // 2, param="n", value=float(n)) for n in ns]
+
+
+def tuned_grid(points: DataFrame, gs: Sequence[int], r: float = 0.05, q: float = 0.16, p: float = 0.04, seed: int = 0, tau: float = TAU) -> list[tuple[int, float, float]]:
+    """(g, seconds, Jaccard distance) of the grid baseline by rising g, up to the first that finds a close region."""
+    planted, region = plant(points, r, q, p, seed)
+    out = []
+    for g in gs:
+        began = time.perf_counter()
+        result, box = grid.grid_rectangles(planted, g, SMALL)
+        seconds = time.perf_counter() - began
+        found = grid.cell_region(result, g, box) if result.gx_lo >= 0 else None
+        out.append((g, seconds, float(jaccard_many(planted, [(found, region)])[0])))
+        if out[-1][2] <= tau:
+            break
+    return out
+
+
 def jaccard_curves(points: DataFrame, param: str, values: Sequence[float], trials: int = 1, algorithms=FIVE, base: Config = Config()) -> DataFrame:
     return run_trials(points, varied(param, values, trials, base), algorithms, f"jaccard_{param}")
 
@@ -131,10 +152,10 @@ def null_table(points: DataFrame, sizes: Iterable[tuple[int, int]], algorithms,
     """Null scores per (algorithm, n, s): shared by all trials, since they depend on neither q nor r."""
     out = {}
     for n, s in sizes:
-        samples = null_rate(points, reps, n, s, p)
-        held = tuple(points.sparkSession.createDataFrame(f.collect(), f.schema) for f in samples)
+        samples = tuple(cut(f) for f in null_samples(labels(points, None, p, p, "null"), reps, n, s, p=p))
         for alg in algorithms:
-            out[(alg, n, s)] = [r["phi"] for r in null_distribution(alg, held, reps, limits, engine="arrow").collect()]
+            out[(alg, n, s)] = [r["phi"] for r in null_distribution(alg, samples, reps, limits).collect()]
+        discard(*samples)
     return out
 
 

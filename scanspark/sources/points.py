@@ -27,8 +27,12 @@ def as_points(df: DataFrame, pid: str | Column, x: str | Column, y: str | Column
 
 
 def totals(points: DataFrame) -> dict:
-    """Row count, baseline and measured totals, and measured rows; raises on an empty total."""
-    r = points.agg(F.count("*").alias("n"), F.sum("b").alias("b"), F.sum("m").alias("m"), F.count(F.when(F.col("m") > 0, 1)).alias("n_m")).first()
+    """Row count, baseline and measured totals, rows of either weight, whether weights are other than 0 and 1; raises on an empty total."""
+    odd = (F.col("b") != 1) | ~F.col("m").isin(0.0, 1.0)
+    r = points.agg(
+        F.count("*").alias("n"), F.sum("b").alias("b"), F.sum("m").alias("m"), F.count(F.when(F.col("m") > 0, 1)).alias("n_m"), F.count(F.when(F.col("b") > 0, 1)).alias("n_b"),
+        F.coalesce(F.max(odd), F.lit(False)).alias("weighted"),
+    ).first()
     if not r["b"] or not r["m"]:
         raise ValueError("points need a positive baseline and a positive measured total")
     return r.asDict()

@@ -97,3 +97,31 @@ def test_null_scores_stay_low_without_a_region(orders):
 def test_smoothing_keeps_a_constant(spark):
     curve = spark.createDataFrame([(float(i), 2.0) for i in range(10)], "x double, y double")
     assert all(abs(r["smooth"] - 2.0) < 1e-12 for r in kernel_smooth(curve, "x", "y", 1.0).collect())
+
+
+def test_fresh_replicates_have_their_sizes_and_overlap(spark):
+    """Fresh draws: right sizes, distinct points per role, and an overlap of net and sample like that of one label set."""
+    rows = [(str(i), float(i % 97), float(i % 89), 1.0, float(i % 10 == 0)) for i in range(3000)]
+    pts = spark.createDataFrame(rows, "pid string, x double, y double, b double, m double")
+    net, sample = sampling.null_fresh(pts, 60, 40, 200, "t")
+    total = {r["rep"]: (r["m"], r["b"], r["top"]) for r in sample.groupBy("rep").agg(F.sum("m_cnt").alias("m"), F.sum("b_cnt").alias("b"), F.max("m_cnt").alias("top")).collect()}
+    assert len(total) == 60 and all(v == (100, 100, 1) for v in total.values())
+    both = net.join(sample.where("m_cnt > 0").select("rep", "pid"), ["rep", "pid"]).groupBy("rep").count().agg(F.sum("count")).first()[0]
+    # 20 of 300 labelled points are in the net, 100 in the sample: 6.7 shared on average, and a few by the other 20
+    assert 5.5 < both / 60 < 9.5
+    again = sampling.null_fresh(pts.repartition(7), 60, 40, 200, "t")[1]
+    assert sorted(map(tuple, again.collect())) == sorted(map(tuple, sample.collect()))
+    with pytest.raises(ValueError, match="too few"):
+        sampling.null_fresh(pts.limit(100), 3, 40, 200, "t")
+
+
+def test_weighted_draws_estimate_weight_shares(spark):
+    """Heavy points inside a box: the sample's share of baseline draws follows the weight, not the row count."""
+    rows = [(str(i), i / 4000, 0.5, 10.0 if i < 600 else 1.0, float(i % 3)) for i in range(4000)]
+    pts = spark.createDataFrame(rows, "pid string, x double, y double, b double, m double")
+    got = sampling.two_level(pts, 20, 1000)
+    drawn = [(r[2], r[5]) for r in got.sample]
+    share = sum(b for x, b in drawn if x < 0.15) / sum(b for _, b in drawn)
+    assert abs(share - 6000 / 9400) < 0.08
+    with pytest.raises(ValueError, match="weighted"):
+        sampling.two_level(pts, 20, 100, nested=True)

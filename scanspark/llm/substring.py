@@ -159,7 +159,7 @@ def anchors(words: list[bytes], window: int = WINDOW, gram: int = GRAM) -> tuple
     n = len(words)
     if n < window:
         return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.int64)
-    hashes = gram_hashes(np.array(list(map(_HASH.__getitem__, words)), dtype=np.uint64), gram)
+    hashes = gram_hashes(np.fromiter(map(_HASH.__getitem__, words), np.uint64, n), gram)
     w, size = window - gram + 1, 1
     least = (hashes & ~_LOW) | (_LOW - np.arange(len(hashes), dtype=np.uint64))
     while size * 2 <= w:
@@ -196,22 +196,19 @@ def _seen(bucket_rows: pa.Table) -> pa.Table:
     return pa.table({"a": a[start], "low": d[start], "more": d[end] - d[start], "times": (end - start + 1).astype(np.int32)})
 
 
-def _occurrences(bucket_rows: pa.Table, flagged: np.ndarray, hot: np.ndarray) -> Iterator[tuple]:
-    """(row, doc_id, words, anchor, first window, windows, passage) of anchors in ``flagged`` (ascending), of hot ones window by window."""
-    if not len(flagged):
+def _occurrences(doc_id: int | None, words: list[bytes], flagged: np.ndarray, hot: np.ndarray) -> Iterator[tuple]:
+    """(anchor, first window, windows, passage) of a row's anchors in ``flagged`` (ascending), of hot ones window by window."""
+    if doc_id is None or not len(flagged):
         return
-    for row, (doc_id, words) in enumerate(_rows_of(bucket_rows)):
-        if doc_id is None:
-            continue
-        a, first, count = anchors(words)
-        at = np.minimum(np.searchsorted(flagged, a), len(flagged) - 1)
-        for k in np.flatnonzero(flagged[at] == a).tolist():
-            s, c = int(first[k]), int(count[k])
-            if hot[at[k]]:
-                for i in range(s, s + c):
-                    yield row, doc_id, words, int(a[k]), i, 1, b" ".join(words[i : i + WINDOW])
-            else:
-                yield row, doc_id, words, int(a[k]), s, c, b" ".join(words[s : s + c + WINDOW - 1])
+    a, first, count = anchors(words)
+    at = np.minimum(np.searchsorted(flagged, a), len(flagged) - 1)
+    k = np.flatnonzero(flagged[at] == a)
+    for anchor, s, c, is_hot in zip(a[k].tolist(), first[k].tolist(), count[k].tolist(), hot[at[k]].tolist()):
+        if is_hot:
+            for i in range(s, s + c):
+                yield anchor, i, 1, b" ".join(words[i : i + WINDOW])
+        else:
+            yield anchor, s, c, b" ".join(words[s : s + c + WINDOW - 1])
 
 
 def _ident(anchor: int, passage: bytes) -> int:
@@ -232,9 +229,15 @@ def _passages(bucket_rows: pa.Table, flagged: pa.Table) -> pa.Table:
     claim("substring")
     found: dict[tuple, list] = {}
     names, hot = _flags(flagged)
-    for _, doc_id, _, a, _, _, passage in _occurrences(bucket_rows, names, hot):
-        bounds = found.setdefault((a, passage), [doc_id, doc_id])
-        bounds[0], bounds[1] = min(bounds[0], doc_id), max(bounds[1], doc_id)
+    for doc_id, words in _rows_of(bucket_rows):
+        for a, _, _, passage in _occurrences(doc_id, words, names, hot):
+            bounds = found.get((a, passage))
+            if bounds is None:
+                found[(a, passage)] = [doc_id, doc_id]
+            elif doc_id < bounds[0]:
+                bounds[0] = doc_id
+            elif doc_id > bounds[1]:
+                bounds[1] = doc_id
     a = np.array([k[0] for k in found], np.int64)
     is_hot = hot[np.searchsorted(names, a)] if len(a) else np.zeros(0, bool)
     return pa.table({
@@ -284,22 +287,23 @@ def _judged(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
 def _removed(bucket_rows: pa.Table, verdicts: pa.Table, keep_text: bool) -> pa.Table:
     claim("substring")
     known = {i: (low, w) for i, low, w in zip(*(verdicts.column(n).to_pylist() for n in ("ident", "low", "windows")))}
-    gone: dict[int, np.ndarray] = {}
-    for row, doc_id, words, a, s, c, passage in _occurrences(bucket_rows, *_flags(verdicts)):
-        verdict = known.get(_ident(a, passage))
-        if verdict is None:
-            continue
-        low, windows = verdict
-        mask = gone.setdefault(row, np.zeros(len(words), bool))
-        if doc_id > low:
-            mask[s : s + c + WINDOW - 1] = True
-        else:
-            for k in windows:
-                mask[s + k : s + k + WINDOW] = True
+    names, hot = _flags(verdicts)
     out = {"doc_id": bucket_rows.column("doc_id"), "n_words": [], "n_removed": [], "kept_sha256": [], "kept": []}
-    for row, (_, words) in enumerate(_rows_of(bucket_rows)):
-        mask = gone.get(row)
-        kept = b" ".join(words if mask is None else [w for w, g in zip(words, mask) if not g])
+    for doc_id, words in _rows_of(bucket_rows):
+        mask = None
+        for a, s, c, passage in _occurrences(doc_id, words, names, hot):
+            verdict = known.get(_ident(a, passage))
+            if verdict is None:
+                continue
+            low, windows = verdict
+            if mask is None:
+                mask = np.zeros(len(words), bool)
+            if doc_id > low:
+                mask[s : s + c + WINDOW - 1] = True
+            else:
+                for k in windows:
+                    mask[s + k : s + k + WINDOW] = True
+        kept = b" ".join(words if mask is None else [w for w, g in zip(words, mask.tolist()) if not g])
         out["n_words"].append(len(words))
         out["n_removed"].append(0 if mask is None else int(mask.sum()))
         out["kept_sha256"].append(sha256(kept))

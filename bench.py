@@ -49,7 +49,7 @@ def main() -> None:
         measures[f"tau_n_{alg}"] = got["n"]
         measures[f"tau_scan_s_{alg}"] = round(got["seconds"], 3)
     timed("workload_baselines", lambda: queries.QUERIES["workload_baselines"](spark, SF).collect())
-    null = timed("null_T999_n100_s4000", lambda: significance.null_distribution("net_centred_disks", significance.null_samples(pts, 999, 100, 4000, "fresh"), 999, workloads.SMALL).collect())
+    null = timed("null_T999_n100_s4000", lambda: significance.null_distribution("net_centred_disks", significance.null_samples(pts, 999, 100, 4000), 999, workloads.SMALL).collect())
     measures["null_eta_95"] = sorted(r["phi"] for r in null)[949]
     for name in ("grid_bnb_scan", "regions_cube", "sample_discrepancy"):
         timed(name, lambda name=name: queries.QUERIES[name](spark, SF).collect())

@@ -72,14 +72,14 @@ def boundary_points(points: DataFrame, region: Region, margin: float) -> DataFra
     return points.where(boundary_column(region, margin))
 
 
-def top_regions(candidates: DataFrame, k: int, overlap, page: int = 64) -> list:
-    """Greedy runners-up: best first, those that ``overlap`` an earlier one left out.
+def top_regions(candidates: DataFrame, k: int, overlap, page: int = 64, ties: Sequence[str] = ()) -> list:
+    """Greedy runners-up: best first (``ties``: least values of these columns), those that ``overlap`` an earlier one left out.
 
     Reads ever longer heads of the order until k are found or the candidates end.
     """
     while True:
         out: list = []
-        rows = candidates.orderBy(F.desc("phi")).limit(page * k).collect()
+        rows = candidates.orderBy(F.desc("phi"), *ties).limit(page * k).collect()
         for row in rows:
             if len(out) < k and not any(overlap(row, o) for o in out):
                 out.append(row)

@@ -205,9 +205,15 @@ def sizes_table(spark, sf_dir):
     return spark.createDataFrame(rows, "eps double, net long, sample long, relative long, rec_n long, rec_s long, thm_n long, tied_s long")
 
 
-@query()
+@query("""with recursive halved(n, k, low, high) as (select unnest([50.0, 100.0, 200.0])::double, 0, 1e-9::double, 1.0::double
+      union all select n, k + 1, case when fits then low else mid end, case when fits then mid else high end from
+      (select *, ceil(3.0 / mid * ln(1.0 / (mid * 0.05))) <= n and ceil((3.0 + ln(1.0 / 0.05)) / (mid * mid)) <= 4000 fits from (select *, (low + high) / 2 mid from halved where k < 200))),
+    cost as (select n, high, unnest(['net_centred_disks', 'sample_centred_disks', 'net_triple_disks', 'pair_sweep_disks', 'net_rectangles']) alg, 4000.0::double s from halved where k = 200)
+    select alg, n::int n, s::int s, round(case alg when 'net_centred_disks' then n * s * ln(s) when 'sample_centred_disks' then s * s * ln(s) when 'net_triple_disks' then n * n * s * ln(n)
+      when 'pair_sweep_disks' then n * n * s * ln(s) else n * n * n * n + s * ln(n) end, 3) cost, round(high, 9) eps, round(2 * high, 9) least_region from cost""")
 def predicted_costs(spark, sf_dir):
-    return spark.createDataFrame([(a, n, 4000, float(theory.predicted_cost(a, n, 4000)), theory.achievable_eps(n, 4000, 3, 0.05), theory.min_region_fraction(n, 4000, 3, 0.05)) for a in workloads.FIVE for n in (50, 100, 200)], "alg string, n int, s int, cost double, eps double, least_region double")
+    rows = spark.createDataFrame([(a, n, 4000, float(theory.predicted_cost(a, n, 4000)), theory.achievable_eps(n, 4000, 3, 0.05), theory.min_region_fraction(n, 4000, 3, 0.05)) for a in workloads.FIVE for n in (50, 100, 200)], "alg string, n int, s int, cost double, eps double, least_region double")
+    return rows.select("alg", "n", "s", F.round("cost", 3).alias("cost"), r9(F.col("eps"), "eps"), r9(F.col("least_region"), "least_region"))
 
 
 # --- planting -----------------------------------------------------------------------------------------
@@ -359,16 +365,38 @@ def grid_bnb_effort(spark, sf_dir):
     return spark.createDataFrame([(float(found.phi), found.expanded, found.pruned)], "phi double, expanded long, pruned long")
 
 
-@query()
-def net_partition_scan(spark, sf_dir):
+def partition_search(spark, sf_dir):
     s = sampling.two_level(planted(spark, sf_dir)[0], N, S)
-    found = grid.net_partition(s.net, s.sample, LIMITS)
-    return spark.createDataFrame([(float(found.phi), found.expanded, found.pruned)], "phi double, expanded long, pruned long")
+    return grid.net_partition(s.net, s.sample, LIMITS)
+
+
+SLOT_STATES = """select a.v i, b.v j, c.v k, d.v l, sum(mc) m_cnt, sum(bc) b_cnt from (select distinct sx v from sl) a join (select distinct sx v from sl) b on a.v <= b.v,
+    (select distinct sy v from sl) c join (select distinct sy v from sl) d on c.v <= d.v join sl on sx between a.v and b.v and sy between c.v and d.v group by all"""
+
+
+@query(f"""select phi from (with {planted_sql('p_orders')}, {draws_sql()}, {AXES_SQL}, sl as materialized (select sx, sy, sum(mc) mc, sum(bc) bc from
+    (select (select count(*) filter (where v < s.x) + count(*) filter (where v <= s.x) from xs) sx, (select count(*) filter (where v < s.y) + count(*) filter (where v <= s.y) from ys) sy, mc, bc from sam s) group by 1, 2),
+    {best_sql(SLOT_STATES, 'i', 'i, j, k, l')})""")
+def net_partition_scan(spark, sf_dir):
+    return grid_result(spark, partition_search(spark, sf_dir))
 
 
 @query()
+def net_partition_effort(spark, sf_dir):
+    found = partition_search(spark, sf_dir)
+    return spark.createDataFrame([(float(found.phi), found.expanded, found.pruned)], "phi double, expanded long, pruned long")
+
+
+PLANES = rects.tangents(32, LIMITS)
+
+
+@query(f"""with {planted_sql('p_orders')}, {draws_sql()}, {AXES_SQL}, st as materialized ({RECT_STATES}), plane(t, ga, gb) as (values {', '.join(f'({t}, {p[0]!r}::double, {p[1]!r}::double)' for t, p in enumerate(PLANES))}),
+    pick as (select t, arg_max(struct_pack(m := m_cnt, b := b_cnt), ga * m_cnt::double / ms + gb * b_cnt::double / bs) r from st, plane, tot group by t),
+    sc as materialized (select r.m::double / ms m_frac, r.b::double / bs b_frac from pick, tot)
+    select (select max(round({phi_poisson_sql('m_frac', 'b_frac')}, 9)) from sc where {LIMITS.sql('m_frac', 'b_frac')}) phi, (select count(*) from sc where not {LIMITS.sql('m_frac', 'b_frac')})::bigint outside""")
 def linearised_scan(spark, sf_dir):
-    return rects.linearised_rectangles(*drawn(planted(spark, sf_dir)[0]), LIMITS, 32).drop("rep")
+    """Score of the best plane's rectangle and planes whose optimum is not admissible; rectangles of equal counts are interchangeable."""
+    return rects.linearised_rectangles(*drawn(planted(spark, sf_dir)[0]), LIMITS, len(PLANES)).select("phi", "outside")
 
 
 # --- given regions ----------------------------------------------------------------------------------------
@@ -411,11 +439,22 @@ def score_variants(spark, sf_dir):
     return out.select("n_name", *[F.round(c, 7).alias(c) for c in ("expectation_poisson", "exponential", "gaussian")])
 
 
-@query()
+def xlog_sql(a: str, share: str) -> str:
+    return f"case when {a} <= 0 then 0 else {a} * ln(greatest({share}, 1e-300)) end"
+
+
+def rates_sql(a: str, k: str) -> str:
+    return f"({xlog_sql(a, f'{a} / {k}')} + {xlog_sql(f'({k} - {a})', f'1 - {a} / {k}')})"
+
+
+@query(f"""with t as (select sum(m) big_c, sum(b) big_n from ({src.VIEWS_SQL['r_customer']})), g as (select n_name, sum(m) c, sum(b) n from ({src.VIEWS_SQL['r_customer']}) group by 1)
+    select n_name, round({rates_sql('c', 'n')} + {rates_sql('(big_c - c)', '(big_n - n)')} - {rates_sql('big_c', 'big_n')}, 7) bernoulli,
+      round(case when c > 0 and big_c > c and big_n > n then n * ln(n / c) + (big_n - n) * ln((big_n - n) / (big_c - c)) - big_n * ln(big_n / big_c) else 0 end, 7) gamma from g, t""")
 def score_variants_all(spark, sf_dir):
+    """The two further models that ``score_variants`` does not list."""
     p = src.r_customer(spark, sf_dir)
     g = p.groupBy("n_name").agg(F.sum("m").alias("m_in"), F.sum("b").alias("b_in")).crossJoin(F.broadcast(p.agg(F.sum("m").alias("m_all"), F.sum("b").alias("b_all"))))
-    return baselines.score_variants(g)
+    return baselines.score_variants(g).select("n_name", F.round("bernoulli", 7).alias("bernoulli"), F.round("gamma", 7).alias("gamma"))
 
 
 # --- significance -------------------------------------------------------------------------------------------
@@ -719,7 +758,16 @@ def boundary_follow_up(spark, sf_dir):
     return measures.boundary_points(pts, region, 0.002).select("pid")
 
 
-@query()
+NEAR = "(p.cx - f.cx) * (p.cx - f.cx) + (p.cy - f.cy) * (p.cy - f.cy) < (sqrt(p.radius2) + sqrt(f.radius2)) * (sqrt(p.radius2) + sqrt(f.radius2))"
+
+
+@query(f"""with {planted_sql('p_orders')}, {draws_sql()}, sc as (select t.*, m_cnt::double / ms m_frac, b_cnt::double / bs b_frac from ({CENTRED_STATES.format(centres='net')}) t, tot),
+    ok as (select c, radius2, round({phi_poisson_sql('m_frac', 'b_frac')}, 9) phi from sc where {LIMITS.sql('m_frac', 'b_frac')}),
+    per as materialized (select x cx, y cy, o.radius2, o.phi from (select *, row_number() over (partition by c order by phi desc, radius2) place from ok) o join net on net.k = o.c where place = 1),
+    f1 as materialized (select * from per order by phi desc, cx, cy, radius2 limit 1),
+    f2 as materialized (select * from per p where not exists (select 1 from f1 f where {NEAR}) order by phi desc, cx, cy, radius2 limit 1),
+    f3 as materialized (select * from per p where not exists (select 1 from (select * from f1 union all select * from f2) f where {NEAR}) order by phi desc, cx, cy, radius2 limit 1)
+    select round(cx, 9) cx, round(cy, 9) cy, round(radius2, 9) radius2, phi from (select * from f1 union all select * from f2 union all select * from f3)""")
 def top_disks(spark, sf_dir):
     """Runners-up whose disks do not overlap the better ones."""
     net, sample = drawn(planted(spark, sf_dir)[0])
@@ -727,8 +775,9 @@ def top_disks(spark, sf_dir):
 
     per_centre = best(scored(disks.centred_states(net, sample), sample, LIMITS), ["radius2"], ["cx", "cy", "radius2"], ("rep", "c"))
     apart = lambda a, b: (a["cx"] - b["cx"]) ** 2 + (a["cy"] - b["cy"]) ** 2 < (math.sqrt(a["radius2"]) + math.sqrt(b["radius2"])) ** 2
-    rows = measures.top_regions(per_centre, 3, apart)
-    return spark.createDataFrame([(r["cx"], r["cy"], r["radius2"], r["phi"]) for r in rows], "cx double, cy double, radius2 double, phi double")
+    rows = measures.top_regions(per_centre, 3, apart, ties=("cx", "cy", "radius2"))
+    found = spark.createDataFrame([(r["cx"], r["cy"], r["radius2"], r["phi"]) for r in rows], "cx double, cy double, radius2 double, phi double")
+    return found.select(*[r9(F.col(c), c) for c in ("cx", "cy", "radius2")], "phi")
 
 
 # --- surrounding operators ------------------------------------------------------------------------------------
@@ -862,20 +911,32 @@ def _independence(spark, sf_dir):
     return out
 
 
+PHI_SIZES = ((8, 40), (16, 80), (64, 400))
+
+
+def phi_errors_sql() -> str:
+    def best_phi(**draw) -> str:
+        return f"(select phi from (with {draws_sql(**draw)}, {SAMPLE_PLACES}, {best_sql(CENTRED_STATES.format(centres='places'), 'c, radius2', 'c, radius2')}))"
+
+    sampled = " union all ".join(f"select {n} n, {s} s, {best_phi(n=n, s=s)} found" for n, s in PHI_SIZES)
+    return f"with {view_sql('p_suppliers')}, top as materialized (select {best_phi(whole=True)} phi), each as ({sampled}) select n, s, phi, round(abs(phi - coalesce(found, 0)), 9) error from each, top"
+
+
 def _phi_errors(spark, sf_dir):
     """Difference between the maximum over all points and over growing samples."""
     pts = p_suppliers(spark, sf_dir)
     full = baselines.full_data_centred_disks(pts, LIMITS).first()["phi"]
     rows = []
-    for n, s in ((8, 40), (16, 80), (64, 400)):
+    for n, s in PHI_SIZES:
         row = disks.sample_centred_disks(drawn(pts, n, s)[1], LIMITS).first()
         rows.append((n, s, full, measures.phi_error(full, row["phi"] if row else 0.0)))
-    return spark.createDataFrame(rows, "n int, s int, phi double, error double")
+    return spark.createDataFrame(rows, "n int, s int, phi double, error double").select("n", "s", "phi", r9(F.col("error"), "error"))
 
 
 _workload("workload_time_by_r", _time_by_region_size)
 _workload("workload_independence", _independence)
 _workload("workload_phi_error", _phi_errors)
+ORACLE_SQL["workload_phi_error"] = phi_errors_sql()
 
 
 def _baseline_workload(spark, sf_dir):

@@ -16,9 +16,10 @@ def window_totals(stream: DataFrame, ts: str = "ts", size: str = "1 day", slide:
     return stream.withWatermark(ts, late).groupBy(w.alias("w")).agg(F.count("*").alias("n"), F.sum("b").alias("b"), F.sum("m").alias("m")).select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), "n", "b", "m")
 
 
-def session_totals(stream: DataFrame, ts: str = "ts", gap: str = "10 minutes", late: str = "1 hour") -> DataFrame:
+def session_totals(stream: DataFrame, by: list[str], ts: str = "ts", gap: str = "10 minutes", late: str = "1 hour") -> DataFrame:
+    """Totals per session of each key ``by``; a stream needs a key beside the session, and gives sessions once the watermark is past them."""
     w = F.session_window(ts, gap)
-    return stream.withWatermark(ts, late).groupBy(w.alias("w")).agg(F.count("*").alias("n"), F.sum("m").alias("m")).select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), "n", "m")
+    return stream.withWatermark(ts, late).groupBy(*by, w.alias("w")).agg(F.count("*").alias("n"), F.sum("m").alias("m")).select(*by, F.col("w.start").alias("start"), F.col("w.end").alias("end"), "n", "m")
 
 
 def distinct_points(stream: DataFrame, ts: str = "ts", late: str = "1 hour") -> DataFrame:

@@ -26,7 +26,7 @@ def test_entry_gives_a_row(spark):
     assert entry.entry(spark).count() == 1
 
 
-@pytest.mark.parametrize("name", ["plant_labels", "net_centred_scan", "pair_sweep_scan", "net_triple_scan", "net_rectangle_scan", "grid_bnb_scan", "regions_cube", "draw_two_level", "input_asof", "stream_window_totals"])
+@pytest.mark.parametrize("name", ["plant_labels", "net_centred_scan", "pair_sweep_scan", "net_triple_scan", "net_rectangle_scan", "grid_bnb_scan", "regions_cube", "draw_two_level", "input_asof", "stream_window_totals", "net_partition_scan", "linearised_scan", "top_disks", "predicted_costs", "project_plane", "sql_draw", "stream_sliding_totals", "stream_sessions", "stream_samples"])
 def test_against_duckdb(spark, con, name):
     df = queries.QUERIES[name](spark, SF)
     cols = sorted(df.columns)

@@ -13,7 +13,7 @@ def rows(df):
     return sorted(repr(tuple(r[c] for c in cols)) for r in df.collect())
 
 
-@pytest.mark.parametrize("name", ["curve_crossing", "curve_residual", "predicted_costs", "score_grid", "sizes_table", "smooth_curve"])
+@pytest.mark.parametrize("name", ["curve_crossing", "curve_residual", "predicted_costs", "score_grid", "sizes_table", "smooth_curve", "stability_check"])
 def test_rows_follow_the_orders(spark, tmp_path, name):
     con = duckdb.connect()
     con.execute(f"copy (select * from '{SF}/orders.parquet' where o_orderkey % 3 > 0) to '{tmp_path}/orders.parquet' (format parquet)")

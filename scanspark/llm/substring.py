@@ -19,9 +19,9 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from scanspark.cluster import cut, discard, ship, shuffle_partitions
-from scanspark.llm.bpe import _Cache
-from scanspark.llm.common import claim, keeps, map_rows, map_stream, sha256, space_words, texts
+from scanspark.llm.common import claim, map_rows, map_stream, sha256, space_words, texts
 from scanspark.llm.winnow import _LOW, gram_hashes
+from scanspark.llm.words import Words, pieces
 
 WINDOW = 13
 GRAM = 6
@@ -150,65 +150,67 @@ def against_reference(docs: DataFrame, reference: DataFrame, least: int = WINDOW
     return map_rows(state, make_rows, "doc_id long, n_words long, n_removed long, kept string")
 
 
-_HASH = _Cache(xxhash.xxh64_intdigest, 500_000)
-keeps("substring", _HASH.clear)
-
-
-def anchors(words: list[bytes], window: int = WINDOW, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Anchor hash, first window and number of windows of each run of windows with one anchor."""
-    n = len(words)
+def anchors(w: Words, window: int = WINDOW, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Anchor hash, first window, number of windows and row of each run of windows of a row with one anchor."""
+    n = len(w)
     if n < window:
-        return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.int64)
-    hashes = gram_hashes(np.fromiter(map(_HASH.__getitem__, words), np.uint64, n), gram)
-    w, size = window - gram + 1, 1
+        return tuple(np.zeros(0, np.int64) for _ in range(4))
+    hashes = gram_hashes(w.hashes(), gram)
+    span, size = window - gram + 1, 1
     least = (hashes & ~_LOW) | (_LOW - np.arange(len(hashes), dtype=np.uint64))
-    while size * 2 <= w:
+    while size * 2 <= span:
         least = np.minimum(least[:-size], least[size:])
         size *= 2
-    if size < w:
-        m = len(hashes) - w + 1
-        least = np.minimum(least[:m], least[w - size : w - size + m])
-    first = np.flatnonzero(np.concatenate([[True], least[1:] != least[:-1]]))
-    at = (_LOW - (least[first] & _LOW)).astype(np.int64)
-    return hashes[at].view(np.int64), first, np.diff(np.concatenate([first, [len(least)]]))
+    if size < span:
+        m = len(hashes) - span + 1
+        least = np.minimum(least[:m], least[span - size : span - size + m])
+    row = np.repeat(np.arange(len(w.first) - 1), np.diff(w.first))
+    whole = np.flatnonzero(row[: n - window + 1] == row[window - 1 :])  # windows of one row
+    least = least[whole]
+    head = np.flatnonzero(np.concatenate([[True], least[1:] != least[:-1]])) if len(least) else np.zeros(0, np.int64)
+    at, first = (_LOW - (least[head] & _LOW)).astype(np.int64), whole[head]
+    return hashes[at].view(np.int64), first, np.diff(np.concatenate([head, [len(least)]])), row[first]
 
 
-def _rows_of(t: pa.Table) -> Iterator[tuple]:
-    for doc_id, text in zip(t.column("doc_id").to_pylist(), t.column("text").to_pylist()):
-        yield doc_id, space_words(text.encode())
+def _ids(t: pa.Table) -> tuple[np.ndarray, np.ndarray]:
+    """Ids of a bucket's rows, 0 for null, and which are not null."""
+    ids = t.column("doc_id").combine_chunks()
+    return np.asarray(ids.fill_null(0)), np.asarray(ids.is_valid())
 
 
 def _seen(bucket_rows: pa.Table) -> pa.Table:
     """Distinct anchors of a bucket with the least id, how far the greatest lies above it, and how often they occur."""
     claim("substring")
-    found, owners = [], []
-    for doc_id, words in _rows_of(bucket_rows):
-        if doc_id is not None:
-            a, _, _ = anchors(words)
-            found.append(a)
-            owners.append(np.full(len(a), doc_id, np.int64))
-    a = np.concatenate(found) if found else np.zeros(0, np.int64)
-    d = np.concatenate(owners) if owners else np.zeros(0, np.int64)
-    order = np.lexsort((d, a))
+    ids, valid = _ids(bucket_rows)
+    found, owners = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+    for low, _, w in pieces(bucket_rows.column("text")):
+        a, _, _, row = anchors(w)
+        known = valid[low + row]
+        found.append(a[known])
+        owners.append(ids[low + row[known]])
+    a, d = np.concatenate(found), np.concatenate(owners)
+    order = np.argsort(a)
     a, d = a[order], d[order]
     start = np.flatnonzero(np.concatenate([[True], a[1:] != a[:-1]])) if len(a) else np.zeros(0, np.int64)
-    end = np.concatenate([start[1:], [len(a)]]) - 1 if len(a) else start
-    return pa.table({"a": a[start], "low": d[start], "more": d[end] - d[start], "times": (end - start + 1).astype(np.int32)})
+    least, most = (f.reduceat(d, start) if len(a) else d for f in (np.minimum, np.maximum))
+    return pa.table({"a": a[start], "low": least, "more": most - least, "times": np.diff(np.concatenate([start, [len(a)]])).astype(np.int32)})
 
 
-def _occurrences(doc_id: int | None, words: list[bytes], flagged: np.ndarray, hot: np.ndarray) -> Iterator[tuple]:
-    """(anchor, first window, windows, passage) of a row's anchors in ``flagged`` (ascending), of hot ones window by window."""
-    if doc_id is None or not len(flagged):
+def _occurrences(w: Words, valid: np.ndarray, flagged: np.ndarray, hot: np.ndarray) -> Iterator[tuple]:
+    """(row, anchor, first window, windows, passage) of the anchors in ``flagged`` (ascending), of hot ones window by window; rows that are not ``valid`` have none."""
+    if not len(flagged):
         return
-    a, first, count = anchors(words)
+    a, first, count, row = anchors(w)
     at = np.minimum(np.searchsorted(flagged, a), len(flagged) - 1)
-    k = np.flatnonzero(flagged[at] == a)
-    for anchor, s, c, is_hot in zip(a[k].tolist(), first[k].tolist(), count[k].tolist(), hot[at[k]].tolist()):
+    k = np.flatnonzero((flagged[at] == a) & valid[row])
+    last = first[k] + count[k] + WINDOW - 2
+    data = w.data
+    for r, anchor, s, c, low, high, is_hot in zip(row[k].tolist(), a[k].tolist(), first[k].tolist(), count[k].tolist(), w.starts[first[k]].tolist(), w.ends[last].tolist(), hot[at[k]].tolist()):
         if is_hot:
             for i in range(s, s + c):
-                yield anchor, i, 1, b" ".join(words[i : i + WINDOW])
+                yield r, anchor, i, 1, w.joined(i, i + WINDOW)
         else:
-            yield anchor, s, c, b" ".join(words[s : s + c + WINDOW - 1])
+            yield r, anchor, s, c, data[low:high]
 
 
 def _ident(anchor: int, passage: bytes) -> int:
@@ -229,8 +231,11 @@ def _passages(bucket_rows: pa.Table, flagged: pa.Table) -> pa.Table:
     claim("substring")
     found: dict[tuple, list] = {}
     names, hot = _flags(flagged)
-    for doc_id, words in _rows_of(bucket_rows):
-        for a, _, _, passage in _occurrences(doc_id, words, names, hot):
+    ids, valid = _ids(bucket_rows)
+    for low, high, w in pieces(bucket_rows.column("text")):
+        owners = ids[low:high].tolist()
+        for r, a, _, _, passage in _occurrences(w, valid[low:high], names, hot):
+            doc_id = owners[r]
             bounds = found.get((a, passage))
             if bounds is None:
                 found[(a, passage)] = [doc_id, doc_id]
@@ -284,30 +289,44 @@ def _judged(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
         yield out
 
 
+def _kept(w: Words, keep: np.ndarray) -> Iterator[bytes]:
+    """The words of each row that ``keep`` tells, joined by one space."""
+    edge = np.zeros(len(w) + 1, bool)  # where a row or a run begins
+    edge[w.first] = True
+    edge[1:-1] |= keep[1:] != keep[:-1]
+    bounds = np.flatnonzero(edge)
+    low = bounds[:-1][keep[bounds[:-1]]]
+    high = bounds[1:][keep[bounds[:-1]]]
+    runs, data = np.searchsorted(low, w.first).tolist(), w.data
+    parts = [data[s:e] for s, e in zip(w.starts[low].tolist(), w.ends[high - 1].tolist())]
+    for a, b in zip(runs, runs[1:]):
+        yield parts[a] if b - a == 1 else b" ".join(parts[a:b])
+
+
 def _removed(bucket_rows: pa.Table, verdicts: pa.Table, keep_text: bool) -> pa.Table:
     claim("substring")
     known = {i: (low, w) for i, low, w in zip(*(verdicts.column(n).to_pylist() for n in ("ident", "low", "windows")))}
     names, hot = _flags(verdicts)
+    ids, valid = _ids(bucket_rows)
     out = {"doc_id": bucket_rows.column("doc_id"), "n_words": [], "n_removed": [], "kept_sha256": [], "kept": []}
-    for doc_id, words in _rows_of(bucket_rows):
-        mask = None
-        for a, s, c, passage in _occurrences(doc_id, words, names, hot):
+    for at, end, w in pieces(bucket_rows.column("text")):
+        gone, owners = np.zeros(len(w), bool), ids[at:end].tolist()
+        for r, a, s, c, passage in _occurrences(w, valid[at:end], names, hot):
             verdict = known.get(_ident(a, passage))
             if verdict is None:
                 continue
             low, windows = verdict
-            if mask is None:
-                mask = np.zeros(len(words), bool)
-            if doc_id > low:
-                mask[s : s + c + WINDOW - 1] = True
+            if owners[r] > low:
+                gone[s : s + c + WINDOW - 1] = True
             else:
                 for k in windows:
-                    mask[s + k : s + k + WINDOW] = True
-        kept = b" ".join(words if mask is None else [w for w, g in zip(words, mask.tolist()) if not g])
-        out["n_words"].append(len(words))
-        out["n_removed"].append(0 if mask is None else int(mask.sum()))
-        out["kept_sha256"].append(sha256(kept))
-        out["kept"].append(kept.decode() if keep_text else None)
+                    gone[s + k : s + k + WINDOW] = True
+        before = np.concatenate([[0], np.cumsum(gone)])[w.first]
+        out["n_words"] += np.diff(w.first).tolist()
+        out["n_removed"] += np.diff(before).tolist()
+        for kept in _kept(w, ~gone):
+            out["kept_sha256"].append(sha256(kept))
+            out["kept"].append(kept.decode() if keep_text else None)
     if not keep_text:
         out.pop("kept")
     kinds = {"doc_id": pa.int64(), "n_words": pa.int64(), "n_removed": pa.int64(), "kept_sha256": pa.string(), "kept": pa.string()}
